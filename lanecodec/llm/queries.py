@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from . import host_rules, mixing, secrets
+from . import host_rules, html_blocks, mixing, personal_data, secrets
 from .common import read
 
 
@@ -43,4 +43,32 @@ def op3_host_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
-QUERIES = {"op1_mixing": op1_mixing, "op2_secrets": op2_secrets, "op3_host_rules": op3_host_rules}
+def op9_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = personal_data.scan(read(spark, sf_dir, "documents"))
+
+    def listing(spans):
+        name = lambda s: F.element_at(F.array(*[F.lit(k) for k in personal_data.KINDS]), s["kind"] + 1)
+        return F.array_join(F.transform(spans, lambda s: F.concat_ws(":", name(s), s["start"].cast("string"), s["end"].cast("string"))), ",")
+
+    def count(kind: int):
+        return F.size(F.filter("pii_base", lambda s: s["kind"] == kind)).cast("long")
+
+    return found.select(
+        "doc_id",
+        *[count(i).alias(f"n_{k}") for i, k in enumerate(personal_data.KINDS)],
+        F.sha2(listing(F.col("pii_base")), 256).alias("base_sha256"),
+        listing(F.col("pii_spans")).alias("spans"),
+    )
+
+
+def op10_html_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_blocks.extract(read(spark, sf_dir, "pages"))
+
+
+QUERIES = {
+    "op1_mixing": op1_mixing,
+    "op2_secrets": op2_secrets,
+    "op3_host_rules": op3_host_rules,
+    "op9_personal_data": op9_personal_data,
+    "op10_html_blocks": op10_html_blocks,
+}
