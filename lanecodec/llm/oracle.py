@@ -111,3 +111,25 @@ verdicts AS (SELECT h.source, (h.f + p.m * p.strength) / (h.n + p.strength) > 0.
 SELECT m.doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, NOT base_failed AND NOT v.rejected AS kept
 FROM measures m JOIN verdicts v ON m.source IS NOT DISTINCT FROM v.source
 """
+
+ORACLE_SQL["op6_jaccard_join"] = r"""
+WITH RECURSIVE docs AS (
+  SELECT row_number() OVER () AS row, doc_id,
+    regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS ws
+  FROM documents),
+shingled AS (
+  SELECT row, doc_id, CASE WHEN len(ws) = 0 THEN CAST([] AS VARCHAR[]) WHEN len(ws) < 3 THEN [array_to_string(ws, ' ')]
+    ELSE list_distinct(list_transform(range(1, len(ws) - 1), lambda i: array_to_string(ws[i:i + 2], ' '))) END AS s FROM docs),
+sets AS (SELECT row, doc_id, len(s) AS n, md5(array_to_string(list_sort(s), chr(10))) AS set_key, s FROM shingled),
+uniq AS (SELECT set_key, any_value(n) AS n, any_value(s) AS s, min(doc_id) AS least FROM sets WHERE n > 0 GROUP BY set_key),
+items AS (SELECT set_key, n, unnest(s) AS g FROM uniq),
+pairs AS (
+  SELECT x.set_key AS u, y.set_key AS v FROM items x JOIN items y ON x.g = y.g AND x.set_key < y.set_key AND 100 * least(x.n, y.n) >= 90 * greatest(x.n, y.n)
+  GROUP BY x.set_key, y.set_key, x.n, y.n HAVING 100 * count(*) >= 90 * (x.n + y.n - count(*))),
+links AS (SELECT u, v FROM pairs UNION ALL SELECT v, u FROM pairs),
+reach(u, v) AS (SELECT DISTINCT u, u FROM links UNION SELECT r.u, l.v FROM reach r JOIN links l ON l.u = r.v),
+component AS (SELECT r.u AS set_key, min(q.least) AS component_id FROM reach r JOIN uniq q ON q.set_key = r.v GROUP BY r.u)
+SELECT s.doc_id, CAST(s.n AS BIGINT) AS n_shingles,
+  CASE WHEN s.n = 0 THEN s.doc_id ELSE coalesce(c.component_id, q.least) END AS component_id
+FROM sets s LEFT JOIN uniq q ON q.set_key = s.set_key AND s.n > 0 LEFT JOIN component c ON c.set_key = s.set_key AND s.n > 0
+"""

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from . import host_rules, html_blocks, mixing, personal_data, secrets
+from . import host_rules, html_blocks, jaccard_join, mixing, personal_data, secrets
 from .common import read
 
 
@@ -43,6 +43,10 @@ def op3_host_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op6_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_join.classes(read(spark, sf_dir, "documents")).select("doc_id", "n_shingles", "component_id")
+
+
 def op9_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = personal_data.scan(read(spark, sf_dir, "documents"))
 
@@ -69,6 +73,7 @@ QUERIES = {
     "op1_mixing": op1_mixing,
     "op2_secrets": op2_secrets,
     "op3_host_rules": op3_host_rules,
+    "op6_jaccard_join": op6_jaccard_join,
     "op9_personal_data": op9_personal_data,
     "op10_html_blocks": op10_html_blocks,
 }
