@@ -133,3 +133,46 @@ SELECT s.doc_id, CAST(s.n AS BIGINT) AS n_shingles,
   CASE WHEN s.n = 0 THEN s.doc_id ELSE coalesce(c.component_id, q.least) END AS component_id
 FROM sets s LEFT JOIN uniq q ON q.set_key = s.set_key AND s.n > 0 LEFT JOIN component c ON c.set_key = s.set_key AND s.n > 0
 """
+
+ORACLE_SQL["op7_contamination"] = r"""
+WITH texts AS (
+  SELECT row_number() OVER () AS row, doc_id AS id,
+    regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS ws
+  FROM documents),
+tests AS (
+  SELECT row_number() OVER () AS row, item_id AS id,
+    regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS ws
+  FROM (SELECT DISTINCT item_id, text FROM benchmark)),
+item_sets AS (SELECT row, id, unnest(list_distinct(list_transform(range(1, greatest(len(ws) - 3, 2)), lambda i: array_to_string(ws[i:i + 4], ' ')))) AS g
+  FROM tests WHERE len(ws) > 0),
+text_sets AS (SELECT row, id, unnest(list_distinct(list_transform(range(1, greatest(len(ws) - 3, 2)), lambda i: array_to_string(ws[i:i + 4], ' ')))) AS g
+  FROM texts WHERE len(ws) > 0),
+sizes AS (SELECT row, count(*) AS n FROM item_sets GROUP BY row)
+SELECT t.id AS doc_id, i.id AS item_id, s.n AS n_shingles, count(*) AS n_common, count(*) / s.n AS containment
+FROM text_sets t JOIN item_sets i ON t.g = i.g JOIN sizes s ON s.row = i.row
+GROUP BY t.row, t.id, i.row, i.id, s.n HAVING 100 * count(*) >= 80 * s.n
+"""
+
+ORACLE_SQL["op4_preference"] = r"""
+WITH turns AS (
+  SELECT conv_id // 2 AS pair_id, conv_id % 2 = 0 AS is_chosen, turn, role, text,
+    '<|' || coalesce(role, '') || '|>' || chr(10) AS head, coalesce(text, '') || '<|end|>' || chr(10) AS body,
+    row_number() OVER (PARTITION BY conv_id ORDER BY turn NULLS LAST, role NULLS FIRST, text NULLS FIRST) AS i
+  FROM conversations WHERE conv_id IS NOT NULL),
+sizes AS (SELECT pair_id, count(*) FILTER (is_chosen) AS nc, count(*) FILTER (NOT is_chosen) AS nr FROM turns GROUP BY pair_id),
+first_difference AS (
+  SELECT c.pair_id, min(c.i) AS i FROM turns c JOIN turns r ON c.pair_id = r.pair_id AND c.i = r.i AND c.is_chosen AND NOT r.is_chosen
+  WHERE c.role IS DISTINCT FROM r.role OR c.text IS DISTINCT FROM r.text GROUP BY c.pair_id),
+common AS (SELECT s.pair_id, nc > 0 AND nr > 0 AS paired, coalesce(d.i - 1, least(nc, nr)) AS k FROM sizes s LEFT JOIN first_difference d USING (pair_id)),
+placed AS (
+  SELECT t.pair_id, t.is_chosen, t.i, t.role, head, body, k, paired,
+    CAST(sum(CASE WHEN t.i > k THEN len(head) + len(body) ELSE 0 END) OVER (PARTITION BY t.pair_id, t.is_chosen ORDER BY t.i) AS BIGINT) AS stop
+  FROM turns t JOIN common USING (pair_id))
+SELECT pair_id, any_value(paired) AS paired, any_value(k) AS n_common_turns,
+  coalesce(string_agg(head || body, '' ORDER BY i) FILTER (is_chosen AND i <= k), '') AS prompt,
+  coalesce(string_agg(head || body, '' ORDER BY i) FILTER (is_chosen AND i > k), '') AS chosen,
+  coalesce(string_agg((stop - len(body)) || ':' || (stop - 1), ',' ORDER BY i) FILTER (is_chosen AND i > k AND role = 'assistant'), '') AS chosen_spans,
+  coalesce(string_agg(head || body, '' ORDER BY i) FILTER (NOT is_chosen AND i > k), '') AS rejected,
+  coalesce(string_agg((stop - len(body)) || ':' || (stop - 1), ',' ORDER BY i) FILTER (NOT is_chosen AND i > k AND role = 'assistant'), '') AS rejected_spans
+FROM placed GROUP BY pair_id
+"""

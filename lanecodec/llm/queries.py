@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from . import host_rules, html_blocks, jaccard_join, mixing, personal_data, secrets
+from . import contamination, host_rules, html_blocks, jaccard_join, mixing, personal_data, preference, secrets
 from .common import read
 
 
@@ -43,10 +43,19 @@ def op3_host_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op4_preference(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return preference.format_pairs(preference.pair_by_parity(read(spark, sf_dir, "conversations")))
+
+
 def op6_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_join.classes(read(spark, sf_dir, "documents")).select("doc_id", "n_shingles", "component_id")
 
 
+def op7_contamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = contamination.search(read(spark, sf_dir, "documents"), read(spark, sf_dir, "benchmark"))
+    return found.select("doc_id", "item_id", "n_shingles", "n_common", "containment")
+
+
 def op9_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = personal_data.scan(read(spark, sf_dir, "documents"))
 
@@ -73,7 +82,9 @@ QUERIES = {
     "op1_mixing": op1_mixing,
     "op2_secrets": op2_secrets,
     "op3_host_rules": op3_host_rules,
+    "op4_preference": op4_preference,
     "op6_jaccard_join": op6_jaccard_join,
+    "op7_contamination": op7_contamination,
     "op9_personal_data": op9_personal_data,
     "op10_html_blocks": op10_html_blocks,
 }

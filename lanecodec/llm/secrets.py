@@ -14,7 +14,7 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, functions as F
 
-from .common import let
+from .common import let, offsets
 
 
 def any_case(pattern: str) -> str:
@@ -38,33 +38,9 @@ COMPLEMENTS = {"ident": ("assign", "hex", "blob"), "blob": ("access", "ident"),
 SCOPE = 200
 #: Starts of parts within SCOPE on one side: SCOPE over the least length of each kind (12, 20, 24, 9, 32, 6), summed.
 NEIGHBOURS = 96
-_BLOCK = 64
 MARK = "[SECRET]"
 
 
-def _offsets(lengths: Column) -> Column:
-    """Exclusive prefix sums of an integer array, by sums of blocks, so that long arrays stay cheap."""
-    total = lambda a, x: a + x
-    zero = F.lit(0)
-
-    def over(values: Column) -> Column:
-        last = F.floor((F.size(values) - 1) / _BLOCK).cast("int")
-        blocks = F.transform(F.sequence(zero, last), lambda b: F.aggregate(F.slice(values, b * _BLOCK + 1, _BLOCK), zero, total))
-
-        def at(sums: Column) -> Column:
-            def one(_, i: Column) -> Column:
-                b = F.floor(i / _BLOCK).cast("int")
-                return F.aggregate(F.slice(sums, 1, b), zero, total) + F.aggregate(
-                    F.slice(values, b * _BLOCK + 1, i - b * _BLOCK), zero, total
-                )
-
-            return F.transform(values, one)
-
-        return let(blocks, at)
-
-    return let(lengths, over)
-
-
 def locate(text: Column, found: Column, pattern: str, kind: int) -> Column:
     """Spans of the matches ``found``: the pieces between them come from splitting at the same pattern."""
     empty = F.expr("cast(array() as array<struct<start:int,kind:int,end:int,value:string>>)")
@@ -79,7 +55,7 @@ def locate(text: Column, found: Column, pattern: str, kind: int) -> Column:
 
             return F.transform(found, one)
 
-        return let(_offsets(lengths), build)
+        return let(offsets(lengths), build)
 
     return F.when(F.size(found) > 0, let(F.split(text, pattern, -1), spans)).otherwise(empty)
 
