@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from . import contamination, host_rules, html_blocks, jaccard_join, mixing, personal_data, preference, secrets
+from . import contamination, host_rules, html_blocks, jaccard_join, mixing, personal_data, preference, secrets, toxicity
 from .common import read
 
 
@@ -56,6 +56,17 @@ def op7_contamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "item_id", "n_shingles", "n_common", "containment")
 
 
+def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = read(spark, sf_dir, "documents").select("doc_id", "text")
+    scored = toxicity.score(docs, toxicity.train(docs, read(spark, sf_dir, "labels"))).withColumnRenamed("toxic_score", "score")
+    return scored.select(
+        "doc_id",
+        F.coalesce(toxicity.fold(F.col("doc_id")) == 0, F.lit(False)).alias("held_out"),
+        "score",
+        (F.col("score") >= 0.5).cast("int").alias("predicted"),
+    )
+
+
 def op9_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = personal_data.scan(read(spark, sf_dir, "documents"))
 
@@ -85,6 +96,7 @@ QUERIES = {
     "op4_preference": op4_preference,
     "op6_jaccard_join": op6_jaccard_join,
     "op7_contamination": op7_contamination,
+    "op8_toxicity": op8_toxicity,
     "op9_personal_data": op9_personal_data,
     "op10_html_blocks": op10_html_blocks,
 }
