@@ -1,4 +1,4 @@
-"""Connected components of an edge table, by least labels and pointer jumping."""
+"""Connected components of an edge table, by contracting every node into its least neighbour."""
 
 from __future__ import annotations
 
@@ -8,20 +8,27 @@ from .common import materialize
 
 
 def components(edges: DataFrame) -> DataFrame:
-    """(node, root) for every node of the (u, v) edges; root is the least node of its component.
+    """(node, root) for every node of the (u, v) edges; nodes of one component share a root, which is one of them.
 
-    Each round takes the least label among a node and its neighbours, then the label of that label; the labels are written
-    to the checkpoint folder, so no lineage grows. Rounds grow with the logarithm of the longest path, not its length.
+    Each round maps every node to the least of itself and its neighbours and keeps the edges between different images, so
+    the edges shrink from round to round: stars are gone after two, and as the nodes are hashes, which come in no order along
+    a path, long paths shrink by a constant factor. Every table is written to the checkpoint folder, so no lineage grows.
     """
-    both = materialize(edges.select("u", "v").union(edges.select(F.col("v"), F.col("u"))).where("u <> v").distinct())
-    labels = materialize(both.groupBy("u").agg(F.min("v").alias("l")).select(F.col("u").alias("node"), F.least("u", "l").alias("root")))
+    edges = materialize(edges.where("u <> v").select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct())
+    rounds: list[DataFrame] = []
     while True:
-        near = both.join(labels.withColumnRenamed("node", "v"), "v").groupBy("u").agg(F.min("root").alias("near"))
-        lower = labels.join(near.withColumnRenamed("u", "node"), "node").select(
-            "node", F.col("root").alias("before"), F.least("root", "near").alias("low")
-        )
-        jump = labels.select(F.col("node").alias("low"), F.col("root").alias("jump"))
-        after = materialize(lower.join(jump, "low").select("node", "before", F.least("low", "jump").alias("root")))
-        labels = after.select("node", "root")
-        if after.where("before <> root").isEmpty():
-            return labels
+        ends = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
+        near = ends.groupBy("u").agg(F.min("v").alias("near"))
+        image = materialize(near.select(F.col("u").alias("node"), F.least("u", "near").alias("root")))
+        rounds.append(image)
+        u = image.select(F.col("node").alias("u"), F.col("root").alias("a"))
+        v = image.select(F.col("node").alias("v"), F.col("root").alias("b"))
+        left = edges.join(u, "u").join(v, "v").where("a <> b")
+        edges = materialize(left.select(F.least("a", "b").alias("u"), F.greatest("a", "b").alias("v")).distinct())
+        if edges.isEmpty():
+            break
+    found = rounds.pop()
+    while rounds:
+        later = found.select(F.col("node").alias("root"), F.col("root").alias("last"))
+        found = rounds.pop().join(later, "root", "left").select("node", F.coalesce("last", "root").alias("root"))
+    return materialize(found)
