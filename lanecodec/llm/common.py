@@ -38,6 +38,11 @@ def materialize(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def pack(docs: DataFrame) -> Column:
+    """All columns as one struct named row, out of the way of names that an operator uses; ``row.*`` brings them back."""
+    return F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")
+
+
 def let(value: Column, body) -> Column:
     """Evaluate ``value`` once and pass it to ``body``."""
     return F.element_at(F.transform(F.array(value), body), 1)

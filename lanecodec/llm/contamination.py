@@ -16,7 +16,7 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, functions as F
 
-from .common import BLANKS, join_small, materialize
+from .common import BLANKS, join_small, materialize, pack
 
 WIDTH = 5
 #: Containment, in hundredths.
@@ -62,10 +62,9 @@ def sketches(items: DataFrame, need: int = NEED) -> DataFrame:
     )
 
 
-def _keyed(docs: DataFrame) -> DataFrame:
-    """Rows with a key of id and text in which nulls are equal."""
-    text = F.col("text").cast("string")
-    return docs.withColumn("row_key", F.struct(F.col("doc_id").cast("long").alias("i"), F.xxhash64(text).alias("t")))
+def _row_key() -> Column:
+    """A key of id and text in which nulls are equal."""
+    return F.struct(F.col("doc_id").cast("long").alias("i"), F.xxhash64(F.col("text").cast("string")).alias("t")).alias("row_key")
 
 
 def search(docs: DataFrame, benchmark: DataFrame, need: int = NEED) -> DataFrame:
@@ -73,7 +72,7 @@ def search(docs: DataFrame, benchmark: DataFrame, need: int = NEED) -> DataFrame
     items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("item_text"))
     items = materialize(items.distinct().withColumn("item_key", F.struct("item_id", F.xxhash64("item_text").alias("t"))))
     index = materialize(sketches(items, need))
-    texts = _keyed(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")))
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), _row_key())
 
     held = F.size("hashes")
     cut = F.lit(None).cast("long")
@@ -104,4 +103,4 @@ def search(docs: DataFrame, benchmark: DataFrame, need: int = NEED) -> DataFrame
 def decontaminate(docs: DataFrame, benchmark: DataFrame, need: int = NEED) -> DataFrame:
     """The documents that contain no item, with all their columns."""
     dirty = materialize(search(docs, benchmark, need).select("row_key").distinct())
-    return join_small(_keyed(docs), dirty, "row_key", "left_anti").select(*docs.columns)
+    return join_small(docs.select(pack(docs), _row_key()), dirty, "row_key", "left_anti").select("row.*")

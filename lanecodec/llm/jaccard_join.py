@@ -25,7 +25,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
-from .common import join_small, materialize
+from .common import join_small, materialize, pack
 from .components import components
 from .shingles import mix, set_fingerprint, shingle_sets
 
@@ -304,10 +304,11 @@ def deduplicate(docs: DataFrame, **limits) -> DataFrame:
     first = F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "text_key")).alias("keeper")
     keepers = found.groupBy("root").agg(first).select(_id_key("keeper.doc_id", "keeper.text_key").alias("id_key"))
     dropped = materialize(found.join(keepers, "id_key", "left_anti").select("id_key").distinct())
-    keyed = docs.withColumn("id_key", F.struct(F.col("doc_id").cast("long").alias("k0"), F.xxhash64(F.col("text").cast("string")).alias("k1")))
+    key = F.struct(F.col("doc_id").cast("long").alias("k0"), F.xxhash64(F.col("text").cast("string")).alias("k1"))
+    keyed = docs.select(pack(docs), key.alias("id_key"))
     kept = join_small(keyed, dropped, "id_key", "left_anti")
     again = materialize(found.join(keepers, "id_key", "left_semi").groupBy("id_key").count().where("count > 1").select("id_key"))
     if not again.isEmpty():  # the same row several times
         once = join_small(kept, again, "id_key", "left_semi").dropDuplicates(["id_key"])
         kept = join_small(kept, again, "id_key", "left_anti").unionByName(once)
-    return kept.select(*docs.columns)
+    return kept.select("row.*")

@@ -6,15 +6,15 @@ drawn from a hash of its id with the fractional part as probability.
 
 Defined results: a null text has size 0; a null source is a source of its own, ordered last; a source
 without words has target and rate 0; rows with equal ids share one draw, so repeated rows are repeated alike,
-and null ids draw as the id "null"; an empty table gives no rows. Columns that the mix adds are chosen by the
-caller through ``docs.select``; clashing names in the input are not read by position.
+and null ids draw as the id "null"; an empty table gives no rows; an input column named like one that the mix adds is
+replaced by it.
 """
 
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, Window, functions as F
 
-from .common import join_small, materialize, word_count
+from .common import join_small, materialize, pack, word_count
 
 #: Weights given to the sources in code point order, repeating.
 WEIGHTS = (5, 2, 1)
@@ -54,8 +54,9 @@ def targets(sizes: DataFrame, weights=WEIGHTS, budget: float = 1.5, max_repeats:
         .withColumn("weight_left", F.sum("weight").over(after))
         .withColumn("level", (F.col("wanted") - F.col("capped_before")) / F.col("weight_left"))
     )
-    free = F.when(F.col("level") <= F.col("ratio"), F.col("level"))
-    level = F.coalesce(F.min(free).over(everything), F.max("ratio").over(everything))
+    # The first level that its own source can take; the levels after it count sources as capped that are not.
+    free = F.when(F.col("level") <= F.col("ratio"), F.struct("ratio", "place", "level"))
+    level = F.coalesce(F.min(free).over(everything)["level"], F.max("ratio").over(everything))
     return (
         ranked.withColumn("target", F.least(F.col("weight") * level, F.col("cap")))
         .withColumn("rate", F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0)))
@@ -64,7 +65,7 @@ def targets(sizes: DataFrame, weights=WEIGHTS, budget: float = 1.5, max_repeats:
 
 
 def plan(docs: DataFrame, weights=WEIGHTS, budget: float = 1.5, max_repeats: float = 2.0, seed: str = SEED) -> DataFrame:
-    """The documents' own columns plus mix_size, mix_source_size, mix_target and mix_copies."""
+    """(row, mix_size, mix_source_size, mix_target, mix_copies): the document as a struct, and its part of the plan."""
     goal = materialize(targets(source_sizes(docs), weights, budget, max_repeats))
     goal = goal.select(
         F.struct(F.col("source").alias("s")).alias("mix_key"),
@@ -72,9 +73,9 @@ def plan(docs: DataFrame, weights=WEIGHTS, budget: float = 1.5, max_repeats: flo
         F.col("target").alias("mix_target"),
         F.col("rate").alias("mix_rate"),
     )
-    rows = docs.withColumn("mix_size", word_count(F.col("text"))).withColumn("mix_key", F.struct(F.col("source").alias("s")))
+    rows = docs.select(pack(docs), word_count(F.col("text")).alias("mix_size"), F.struct(F.col("source").alias("s")).alias("mix_key"))
     whole = F.floor("mix_rate")
-    extra = (draw(F.col("doc_id"), seed) < F.col("mix_rate") - whole).cast("long")
+    extra = (draw(F.col("row.doc_id"), seed) < F.col("mix_rate") - whole).cast("long")
     return join_small(rows, goal, "mix_key").withColumn("mix_copies", whole + extra).drop("mix_key", "mix_rate")
 
 
@@ -86,4 +87,5 @@ def emit(planned: DataFrame) -> DataFrame:
 
 def mix(docs: DataFrame, **options) -> DataFrame:
     """The mixed corpus: the input columns and mix_copy."""
-    return emit(plan(docs, **options)).select(*docs.columns, "mix_copy")
+    own = [F.col(f"row.`{c}`") for c in docs.columns if c != "mix_copy"]
+    return emit(plan(docs, **options)).select(*own, "mix_copy")

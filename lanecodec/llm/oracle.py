@@ -16,11 +16,11 @@ ranked AS (
         FROM docs GROUP BY source)),
 total AS (SELECT CAST(sum(source_size) AS BIGINT) * 1.5::DOUBLE AS wanted FROM ranked),
 fill AS (
-  SELECT r.source, r.source_size, r.cap, r.weight, r.cap / r.weight AS ratio,
+  SELECT r.source, r.source_size, r.cap, r.weight, r.cap / r.weight AS ratio, row_number() OVER (ORDER BY cap / weight, place) AS step,
     (t.wanted - coalesce(sum(cap) OVER (ORDER BY cap / weight, place ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0.0::DOUBLE))
       / sum(weight) OVER (ORDER BY cap / weight, place ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS level
   FROM ranked r, total t),
-best AS (SELECT coalesce(min(level) FILTER (level <= ratio), max(ratio)) AS level FROM fill),
+best AS (SELECT coalesce(arg_min(level, step) FILTER (level <= ratio), max(ratio)) AS level FROM fill),
 goal AS (
   SELECT f.source, f.source_size, least(f.weight * b.level, f.cap) AS target,
     CASE WHEN f.source_size > 0 THEN least(f.weight * b.level, f.cap) / f.source_size ELSE 0.0::DOUBLE END AS rate

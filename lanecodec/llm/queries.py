@@ -4,14 +4,14 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from . import contamination, host_rules, html_blocks, jaccard_join, mixing, personal_data, preference, secrets, toxicity
+from . import contamination, host_rules, html_blocks, jaccard_join, masked_lm, mixing, personal_data, preference, secrets, toxicity
 from .common import read
 
 
 def op1_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     planned = mixing.plan(read(spark, sf_dir, "documents").select("doc_id", "source", "text"))
     return planned.select(
-        "doc_id",
+        "row.doc_id",
         F.col("mix_size").alias("size"),
         F.col("mix_source_size").alias("source_size"),
         F.col("mix_target").alias("target"),
@@ -29,7 +29,7 @@ def op2_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
         return F.size(F.filter(spans, lambda s: s["kind"] == kind)).cast("long")
 
     return found.select(
-        "doc_id",
+        "row.doc_id",
         *[count(i).alias(f"n_{k}") for i, k in enumerate(secrets.KINDS)],
         F.sha2(secrets.listing(base), 256).alias("base_sha256"),
         secrets.listing(spans).alias("spans"),
@@ -47,6 +47,10 @@ def op4_preference(spark: SparkSession, sf_dir: str) -> DataFrame:
     return preference.format_pairs(preference.pair_by_parity(read(spark, sf_dir, "conversations")))
 
 
+def op5_masked_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return masked_lm.score_corpus(read(spark, sf_dir, "documents"))
+
+
 def op6_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_join.classes(read(spark, sf_dir, "documents")).select("doc_id", "n_shingles", "component_id")
 
@@ -58,7 +62,7 @@ def op7_contamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read(spark, sf_dir, "documents").select("doc_id", "text")
-    scored = toxicity.score(docs, toxicity.train(docs, read(spark, sf_dir, "labels"))).withColumnRenamed("toxic_score", "score")
+    scored = toxicity.score(docs, toxicity.train(docs, read(spark, sf_dir, "labels"))).select("row.doc_id", "score")
     return scored.select(
         "doc_id",
         F.coalesce(toxicity.fold(F.col("doc_id")) == 0, F.lit(False)).alias("held_out"),
@@ -94,6 +98,7 @@ QUERIES = {
     "op2_secrets": op2_secrets,
     "op3_host_rules": op3_host_rules,
     "op4_preference": op4_preference,
+    "op5_masked_lm": op5_masked_lm,
     "op6_jaccard_join": op6_jaccard_join,
     "op7_contamination": op7_contamination,
     "op8_toxicity": op8_toxicity,

@@ -14,7 +14,7 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, functions as F
 
-from .common import let, offsets
+from .common import let, offsets, pack
 
 
 def any_case(pattern: str) -> str:
@@ -61,10 +61,11 @@ def locate(text: Column, found: Column, pattern: str, kind: int) -> Column:
 
 
 def scan(docs: DataFrame, text: str = "text", scope: int = SCOPE) -> DataFrame:
-    """The input columns and secret_spans: array of (start, kind, end), by start and then by kind as listed in KINDS."""
+    """(row, secret_spans): the document as a struct, and an array of (start, kind, end), by start and then by kind as listed in KINDS."""
     names = list(KINDS)
-    body = F.coalesce(F.col(text), F.lit(""))
-    rows = docs.withColumns({f"secret_found_{k}": F.regexp_extract_all(body, F.lit(p), F.lit(0)) for k, p in KINDS.items()})
+    body = F.coalesce(F.col(text).cast("string"), F.lit(""))
+    rows = docs.select(pack(docs), *[F.regexp_extract_all(body, F.lit(p), F.lit(0)).alias(f"secret_found_{k}") for k, p in KINDS.items()])
+    body = F.coalesce(F.col(f"row.{text}").cast("string"), F.lit(""))
     passes = {
         "assign": lambda x: F.length(F.regexp_extract(x["value"], ASSIGN, 2)) >= 6,
         "blob": lambda x: x["value"].rlike("[0-9]") & x["value"].rlike("[A-Z]") & x["value"].rlike("[a-z]"),
@@ -95,21 +96,30 @@ def scan(docs: DataFrame, text: str = "text", scope: int = SCOPE) -> DataFrame:
     return rows.withColumn("secret_spans", F.filter(found, linked)).drop("secret_parts")
 
 
-def redact(scanned: DataFrame, text: str = "text", mark: str = MARK) -> DataFrame:
-    """Replace every maximal run of overlapping secret spans in the text by ``mark``; texts without spans stay as they are."""
-    spans = F.col("secret_spans")
+def redact(docs: DataFrame, text: str = "text", mark: str = MARK, size: str = "n_chars") -> DataFrame:
+    """The documents with every maximal run of overlapping secret spans replaced by ``mark``; others stay as they are.
+
+    A column named as in ``size``, if there is one, follows the length of a changed text.
+    """
+    scanned = scan(docs, text)
+    spans, whole = F.col("secret_spans"), F.col(f"row.{text}")
     ends = F.transform(spans, lambda s: s["end"])
 
     def clean(stops: Column) -> Column:
         def piece(s: Column, i: Column) -> Column:
             done = F.when(i == 0, F.lit(0)).otherwise(F.array_max(F.slice(stops, 1, F.greatest(i, F.lit(1)))))
-            gap = F.col(text).substr(done + 1, s["start"] - done)
+            gap = whole.substr(done + 1, s["start"] - done)
             return F.when((i == 0) | (s["start"] >= done), F.concat(gap, F.lit(mark))).otherwise(F.lit(""))
 
-        tail = F.col(text).substr(F.array_max(stops) + 1, F.length(text))
+        tail = whole.substr(F.array_max(stops) + 1, F.length(whole))
         return F.concat(F.array_join(F.transform(spans, piece), ""), tail)
 
-    return scanned.withColumn(text, F.when(F.size(spans) > 0, let(ends, clean)).otherwise(F.col(text)))
+    scanned = scanned.withColumn("clean", F.when(F.size(spans) > 0, let(ends, clean)).otherwise(whole))
+    changed = {text: F.col("clean")}
+    if size in docs.columns:
+        kind = docs.schema[size].dataType
+        changed[size] = F.when(F.size(spans) > 0, F.length("clean").cast(kind)).otherwise(F.col(f"row.{size}"))
+    return scanned.select(*[changed.get(c, F.col(f"row.`{c}`")).alias(c) for c in docs.columns])
 
 
 def listing(spans: Column) -> Column:

@@ -29,7 +29,7 @@ def _table(name: str, base: int, n: int) -> np.ndarray:
     return have
 
 
-def _words(data: bytes) -> tuple[np.ndarray, np.ndarray]:
+def word_fingerprints(data: bytes) -> tuple[np.ndarray, np.ndarray]:
     """(fingerprint, start) of each word of ASCII-lower-cased bytes; a fingerprint depends on the word's bytes alone."""
     raw = np.frombuffer(data, np.uint8)
     raw = raw + ((raw >= 65) & (raw <= 90)).astype(np.uint8) * np.uint8(32)
@@ -44,7 +44,7 @@ def _words(data: bytes) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _shingle_chunk(texts: list[bytes], k: int) -> list[np.ndarray]:
-    hashes, start = _words(b" ".join(texts))
+    hashes, start = word_fingerprints(b" ".join(texts))
     ends = np.cumsum([len(t) + 1 for t in texts])
     last = np.searchsorted(start, ends, "left")
     first = np.concatenate([[0], last[:-1]])

@@ -18,9 +18,10 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, functions as F
 
-from .common import join_small, materialize
+from .common import materialize, pack
 
 #: Labelled documents the model is fitted on at most, taken by a hash of their ids; a documented bound on the fit alone.
 FIT_ROWS = 20_000
@@ -179,22 +180,20 @@ def train(docs: DataFrame, labels: DataFrame, fairness: float = FAIRNESS, fit_ro
     return Model({f: float(v) for f, v in zip(names, w) if v}, b)
 
 
-def score(docs: DataFrame, model: Model, text: str = "text", name: str = "toxic_score") -> DataFrame:
-    """The input columns and the score of the whole text."""
-    weights, bias = model.weights, model.bias
+def score(docs: DataFrame, model: Model, text: str = "text") -> DataFrame:
+    """(row, score): the document as a struct and the score of its whole text."""
+    weights, bias, at = model.weights, model.bias, docs.columns.index(text)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         local = Model(weights, bias)
         for batch in batches:
-            at = batch.schema.get_field_index(text)
-            scores = [local.score(t) for t in batch.column(at).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(scores, pa.float64())], names=[*batch.schema.names, name])
+            scores = [local.score(t) for t in pc.struct_field(batch.column(0), [at]).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(scores, pa.float64())], names=["row", "score"])
 
-    schema = type(docs.schema)([*docs.schema.fields]).add(name, "double")
-    return docs.mapInArrow(run, schema)
+    rows = docs.select(pack(docs))
+    return rows.mapInArrow(run, type(rows.schema)([*rows.schema.fields]).add("score", "double"))
 
 
 def remove_toxic(docs: DataFrame, labels: DataFrame, cut: float = 0.5, **options) -> DataFrame:
     """The documents that score below ``cut``, with all their columns."""
-    model = train(docs, labels, **options)
-    return score(docs, model).where(F.col("toxic_score") < cut).select(*docs.columns)
+    return score(docs, train(docs, labels, **options)).where(F.col("score") < cut).select("row.*")
