@@ -16,7 +16,7 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, functions as F
 
-from .common import BLANKS, join_small, materialize, pack
+from .common import BLANKS, join_small, let, materialize, pack
 
 WIDTH = 5
 #: Containment, in hundredths.
@@ -45,8 +45,7 @@ def shingles(listed: Column) -> Column:
 
 
 def _hashed(rows: DataFrame, text: str) -> DataFrame:
-    rows = rows.withColumn("word_hashes", F.transform(words(F.col(text)), lambda w: F.xxhash64(w)))
-    return rows.withColumn("hashes", shingle_hashes(F.col("word_hashes"))).drop("word_hashes")
+    return rows.withColumn("hashes", let(F.transform(words(F.col(text)), lambda w: F.xxhash64(w)), shingle_hashes))
 
 
 def sketches(items: DataFrame, need: int = NEED) -> DataFrame:
@@ -87,8 +86,8 @@ def search(docs: DataFrame, benchmark: DataFrame, need: int = NEED) -> DataFrame
     found = join_small(probes, index.select("hash", "item_key", "least"), "hash", "inner").where("held >= least")
     candidates = materialize(found.select("row_key", "item_key").distinct())
 
-    pairs = join_small(texts, candidates, "row_key", "inner").withColumn("text_shingles", shingles(words(F.col("text"))))
-    wanted = items.select("item_key", "item_id", shingles(words(F.col("item_text"))).alias("item_shingles"))
+    pairs = join_small(texts, candidates, "row_key", "inner").withColumn("text_shingles", let(words(F.col("text")), shingles))
+    wanted = items.select("item_key", "item_id", let(words(F.col("item_text")), shingles).alias("item_shingles"))
     pairs = join_small(pairs, wanted, "item_key", "inner")
     counted = pairs.select(
         "doc_id",
