@@ -16,7 +16,7 @@ from collections.abc import Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
-from .common import join_small, materialize
+from .common import join_small, materialize, slices
 
 SYMBOLS = b"#*$%&|<>"
 BLANK_BYTES = b"\t\n\x0b\x0c\r "
@@ -48,7 +48,7 @@ def measure_text(text: bytes) -> tuple[int, int, int, int, int]:
 
 
 def _measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in slices(batches):
         found = [measure_text(t or b"") for t in batch.column(2).cast(pa.binary()).to_pylist()]
         columns = zip(*found) if found else [[]] * 5
         yield pa.RecordBatch.from_arrays(

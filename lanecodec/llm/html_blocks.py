@@ -19,6 +19,8 @@ from functools import lru_cache
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
+from .common import slices
+
 # Fixed lists of HTML element names.
 RAW = frozenset("script style noscript template svg iframe textarea title math object".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -142,6 +144,7 @@ LABELLED = (
     (7, 0.0, 6, 0.0, 0, 0.0, 0, 0, 0, 0), (20, 0.9, 2, 1.0, 20, 0.9, 0, 0, 0, 0), (3, 0.0, 0, 0.0, 2, 1.0, 0, 0, 1, 0), (25, 0.7, 80, 0.0, 3, 1.0, 0, 0, 0, 0),
     (40, 0.0, 35, 0.0, 50, 0.0, 0, 0, 0, 1), (80, 0.05, 3, 1.0, 60, 0.0, 0, 0, 0, 1), (22, 0.0, 45, 0.0, 40, 0.0, 0, 0, 0, 1), (6, 0.0, 50, 0.0, 60, 0.0, 0, 0, 0, 1),
     (5, 0.0, 2, 1.0, 70, 0.0, 0, 0, 1, 1), (8, 0.0, 60, 0.0, 55, 0.0, 0, 0, 1, 1), (150, 0.1, 20, 0.0, 4, 1.0, 0, 0, 0, 1), (35, 0.2, 90, 0.0, 5, 0.5, 0, 0, 0, 1),
+    (41, 0.0, 40, 0.0, 2, 1.0, 0, 0, 0, 1), (38, 0.0, 2, 1.0, 40, 0.0, 0, 0, 0, 1), (30, 0.0, 25, 0.0, 1, 1.0, 0, 0, 0, 1), (24, 0.0, 3, 1.0, 2, 1.0, 0, 0, 0, 1),
     (28, 0.0, 0, 0.0, 0, 0.0, 0, 0, 0, 1), (18, 0.0, 70, 0.0, 3, 0.0, 0, 0, 0, 1), (2, 0.0, 60, 0.0, 40, 0.0, 0, 0, 0, 1), (11, 0.0, 4, 0.0, 48, 0.0, 0, 0, 1, 1),
 )
 
@@ -201,7 +204,7 @@ def extract(pages: DataFrame, source: str = "html", keep=("page_id", "url")) ->
     rows = pages.select(*keep, F.col(source).cast("string").alias("html_source"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             texts = [main_text(t, model) for t in batch.column(batch.num_columns - 1).to_pylist()]
             columns = [pa.array(texts, pa.string()), pa.array(map(len, texts), pa.int64())]
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], *columns], names=[*batch.schema.names[:-1], "text", "n_chars"])

@@ -25,7 +25,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
-from .common import join_small, materialize, pack
+from .common import join_small, materialize, pack, slices
 from .components import components
 from .shingles import mix, set_fingerprint, shingle_sets
 
@@ -93,7 +93,7 @@ def part_keys(s: np.ndarray) -> np.ndarray:
 
 def _summaries(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     seen: set[int] = set()  # equal sets of a task send their keys once
-    for batch in batches:
+    for batch in slices(batches):
         sets = shingle_sets(batch.column(1).cast(pa.binary()).to_pylist())
         ids = [set_fingerprint(s) for s in sets]
         keys: list[np.ndarray] = []
@@ -110,7 +110,7 @@ def _summaries(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _whole_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in slices(batches):
         sets = shingle_sets(batch.column(0).cast(pa.binary()).to_pylist())
         yield pa.RecordBatch.from_arrays(
             [
@@ -174,7 +174,7 @@ def _join_regions(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
         )
 
     region, ids, items = None, [], []
-    for batch in batches:
+    for batch in slices(batches):
         for r, i, x in zip(*(batch.column(c).to_pylist() for c in range(3))):
             if r != region:
                 if ids:
@@ -204,7 +204,7 @@ def _voronoi(rows: DataFrame, level: int, pivots: int) -> DataFrame | None:
     sent = rows.sparkSession.sparkContext.broadcast(table)
 
     def assign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             regions, take = [], []
             for row, (region, items) in enumerate(zip(batch.column(0).to_pylist(), batch.column(3).to_pylist())):
                 s = np.frombuffer(items, _U)

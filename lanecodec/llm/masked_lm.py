@@ -21,7 +21,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
-from .common import materialize
+from .common import materialize, slices
 from .shingles import word_fingerprints
 
 DEPTH = 10
@@ -135,7 +135,7 @@ def _tokens(texts: list[bytes | None]) -> Iterator[tuple[int, np.ndarray, np.nda
 
 
 def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in slices(batches):
         for _, words, _ in _tokens(batch.column(0).cast(pa.binary()).to_pylist()):
             distinct, n = np.unique(words.view(np.int64), return_counts=True)
             yield pa.RecordBatch.from_arrays([pa.array(distinct), pa.array(n)], names=["word", "n"])
@@ -178,7 +178,7 @@ def train(docs: DataFrame, words: Vocabulary) -> dict[str, np.ndarray]:
         model = {k: v.copy() for k, v in start.items()}
         memory = {k: np.full_like(v, 1e-2) for k, v in start.items()}
         seen = 0
-        for batch in batches:
+        for batch in slices(batches):
             for _, tokens, first in _tokens(batch.column(0).cast(pa.binary()).to_pylist()):
                 codes = words.codes(tokens.view(np.int64))
                 bounds = np.repeat(np.stack([first[:-1], first[1:]], 1), np.diff(first), 0)
@@ -214,7 +214,7 @@ def score(docs: DataFrame, words: Vocabulary, model: dict[str, np.ndarray]) -> D
     """(doc_id, n_tokens, log_probability, mean_log_probability) over every token of the whole text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             n, total = np.zeros(batch.num_rows, np.int64), np.zeros(batch.num_rows)
             for at, tokens, first in _tokens(batch.column(1).cast(pa.binary()).to_pylist()):
                 codes = words.codes(tokens.view(np.int64))

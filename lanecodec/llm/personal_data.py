@@ -20,6 +20,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
+from .common import slices
+
 KINDS = ("email", "ip", "card", "phone")
 LABELS = ("other", *KINDS)
 _N = len(LABELS)
@@ -271,7 +273,7 @@ def scan(docs: DataFrame, text: str = "text", keep=("doc_id",)) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         as_rows = lambda spans: [{"kind": k, "start": s, "end": e} for k, s, e in spans]
-        for batch in batches:
+        for batch in slices(batches):
             found = [find(t, model) for t in batch.column(batch.num_columns - 1).to_pylist()]
             columns = [pa.array([as_rows(f[i]) for f in found], kind) for i in (0, 1)]
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], *columns], names=[*batch.schema.names[:-1], "pii_base", "pii_spans"])

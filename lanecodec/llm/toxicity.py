@@ -21,7 +21,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, functions as F
 
-from .common import materialize, pack
+from .common import materialize, pack, slices
 
 #: Labelled documents the model is fitted on at most, taken by a hash of their ids; a documented bound on the fit alone.
 FIT_ROWS = 20_000
@@ -84,7 +84,7 @@ def _feature_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
         counts.clear()
         return pa.RecordBatch.from_arrays([pa.array(names, pa.string()), *both], names=["feature", "n0", "n1"])
 
-    for batch in batches:
+    for batch in slices(batches):
         for text, y in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
             for f in features_of(words_of(text)):
                 counts.setdefault(f, [0, 0])[y] += 1
@@ -165,7 +165,7 @@ def train(docs: DataFrame, labels: DataFrame, fairness: float = FAIRNESS, fit_ro
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         code = lambda ws: sorted(place[f] for f in features_of(ws) if f in place)
-        for batch in batches:
+        for batch in slices(batches):
             words = [words_of(t) for t in batch.column(0).to_pylist()]
             others = [swapped(w) for w in words]
             ints = pa.list_(pa.int32())
@@ -186,7 +186,7 @@ def score(docs: DataFrame, model: Model, text: str = "text") -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         local = Model(weights, bias)
-        for batch in batches:
+        for batch in slices(batches):
             scores = [local.score(t) for t in pc.struct_field(batch.column(0), [at]).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(scores, pa.float64())], names=["row", "score"])
 
