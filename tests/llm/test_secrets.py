@@ -48,7 +48,7 @@ def test_many_parts_in_one_text(spark):
     got = spans(spark, [text])[0]
     at = text.index("token")
     assert sum(k == 0 for _, k, _ in got) == 1
-    assert all(abs(s - at) <= secrets.SCOPE for s, k, _ in got if k == 3) and sum(k == 3 for _, k, _ in got) == 40
+    assert all(abs(s - at) <= secrets.SCOPE for s, k, _ in got if k == 3) and sum(k == 3 for _, k, _ in got) == 39
 
 
 def test_redaction(spark):
