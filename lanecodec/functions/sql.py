@@ -53,6 +53,16 @@ def decode_block(payload: pa.Array, n: pa.Array, codec: pa.Array) -> pa.Array:
     return pa.array(out, pa.list_(pa.int64()))
 
 
+@arrow_udf(T.BinaryType())
+def encode_agg(pos: pa.Array, value: pa.Array) -> bytes:
+    """Aggregate: the lane_byte_trim payload of a group's values in order of pos; a group must fit a task, so group by chunk."""
+    order = np.argsort(pos.to_numpy(zero_copy_only=False), kind="stable")
+    codec = Codec("lane_byte_trim")
+    x = value.to_numpy(zero_copy_only=False).astype(np.int64)[order]
+    kernels.check_domain(x, codec)
+    return kernels.encode(x, codec)
+
+
 @udtf(returnType="pos: bigint, value: bigint")
 class DecodeChunk:
     """Rows of one payload for LATERAL joins; convenient, but row by row: bulk reads go through decode()."""
@@ -67,5 +77,6 @@ def register_sql(spark: SparkSession) -> None:
         spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {name}({args}) RETURNS {kind} RETURN {body}")
     spark.udf.register("encode_block", encode_block)
     spark.udf.register("decode_block", decode_block)
+    spark.udf.register("encode_agg", encode_agg)
     spark.udtf.register("decode_chunk", DecodeChunk)
 

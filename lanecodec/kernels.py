@@ -17,7 +17,9 @@ _U = np.uint64
 
 
 def bit_lengths(x: np.ndarray) -> np.ndarray:
-    """Effective bits of non-negative integers, 0 for 0, by integer steps only."""
+    """Effective bits of non-negative integers, 0 for 0: the exponent where doubles are exact, integer steps beyond; no logarithms."""
+    if not x.size or int(x.max()) < 1 << 53:
+        return np.frexp(x.astype(np.float64))[1].astype(np.int64)
     x = x.astype(_U)
     out = np.zeros(x.shape, np.int64)
     for step in (32, 16, 8, 4, 2, 1):
@@ -28,7 +30,13 @@ def bit_lengths(x: np.ndarray) -> np.ndarray:
 
 
 def byte_lengths(x: np.ndarray) -> np.ndarray:
-    return np.maximum((bit_lengths(x) + 7) // 8, 1)
+    """Effective bytes, at least one."""
+    out = np.ones(x.shape, np.int64)
+    top = int(x.max()) if x.size else 0
+    for size in range(1, 8):
+        if top >> (8 * size):
+            out += x >= 1 << (8 * size)
+    return out
 
 
 def _blocks(x: np.ndarray, k: int) -> np.ndarray:
@@ -89,9 +97,10 @@ def _unpack_words(words: np.ndarray, bits: np.ndarray, at: np.ndarray) -> np.nda
     """The inverse: (rows, lanes) as int64. ``words`` has a guard row at its end."""
     word = at >> 5
     both = (words[word] << _U(32)) | words[np.minimum(word + 1, len(words) - 1)]
-    moved = both >> (64 - (at & 31) - bits).astype(_U)[:, None] if len(word) else both
-    mask = (_U(1) << bits.astype(_U)) - _U(1)
-    return np.where(bits[:, None] > 0, moved & mask[:, None], _U(0)).astype(np.int64)
+    mask = (_U(1) << bits.astype(_U)) - _U(1)  # no bits: 0
+    both >>= np.minimum(64 - (at & 31) - bits, 63).astype(_U)[:, None]
+    both &= mask[:, None]
+    return both.view(np.int64)
 
 
 def _guarded(raw: bytes, lanes: int) -> np.ndarray:
@@ -123,10 +132,10 @@ def _kept_bytes(x: np.ndarray, fields: np.ndarray, size: int, k: int) -> np.ndar
     bits = field_bits(size * 8)
     if k * bits <= LARGEST and len(x) % k == 0:
         weight = 1 << (bits * np.arange(k - 1, -1, -1))
-        order = perm_lut(k, size * 8, "pack")[fields.reshape(-1, k) @ weight]
-        rows = np.concatenate([raw.reshape(-1, k * size), np.zeros((len(x) // k, 1), np.uint8)], 1)
-        moved = np.take_along_axis(rows, np.where(order == ZERO, k * size, order).astype(np.int64), 1)
-        return moved[order != ZERO]
+        mask = fields.reshape(-1, k) @ weight
+        order = perm_lut(k, size * 8, "pack")[mask]
+        first = np.repeat(np.arange(len(mask)) * (k * size), len_lut(k, size * 8)[mask])
+        return raw.ravel()[order[order != ZERO] + first]
     return raw[np.arange(size) >= fields[:, None]]
 
 
@@ -250,17 +259,13 @@ def _elias_encode(x: np.ndarray) -> bytes:
 
 
 def _elias_decode(payload: bytes, n: int) -> np.ndarray:
-    bits = np.unpackbits(np.frombuffer(payload, np.uint8))
-    ones = np.flatnonzero(bits)
-    if n and not len(ones):
-        raise ValueError("payload ends inside a codeword")
-    next_one = np.repeat(ones, np.diff(ones, prepend=-1)).tolist()
-    firsts, at = [0] * n, 0
-    starts = [0] * n
+    bits = np.unpackbits(np.frombuffer(payload, np.uint8)).tobytes()
+    firsts, starts, at = [0] * n, [0] * n, 0
+    find = bits.find
     for i in range(n):  # each start depends on the codeword before it
-        if at >= len(next_one):
+        one = find(1, at)
+        if one < 0:
             raise ValueError("payload ends inside a codeword")
-        one = next_one[at]
         starts[i], firsts[i] = at, one
         at = 2 * one - at + 1
     first = np.array(firsts, np.int64)

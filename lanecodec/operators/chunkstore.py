@@ -7,7 +7,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, functions as F
+from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
 from .. import kernels
 from ..codec import Codec
@@ -177,6 +177,21 @@ def sum_encoded(chunks: DataFrame, engine: str = "vector", low: int | None = Non
     return parts.groupBy("seq_id").agg(F.sum("n").alias("n"), F.sum(F.col("total").cast("decimal(38,0)")).cast("decimal(38,0)").alias("total"))
 
 
+def write_chunks(chunks: DataFrame, path: str, buckets: int = 16, mode: str = "errorifexists") -> None:
+    """A chunk table in Parquet, in folders by a hash bucket of seq_id, so that many short sequences don't make many folders."""
+    placed = chunks.withColumn("bucket", F.pmod(F.xxhash64("seq_id"), F.lit(buckets)).cast("int"))
+    placed.sortWithinPartitions("bucket", "seq_id", "chunk_id").write.mode(mode).partitionBy("bucket").parquet(path)
+
+
+def read_chunks(spark: SparkSession, path: str, seq_id: str | None = None, buckets: int = 16) -> DataFrame:
+    """A chunk table; for one sequence only its folder is listed and its rows are found by their statistics."""
+    rows = spark.read.schema(CHUNK_SCHEMA + ", bucket int").parquet(path)
+    if seq_id is not None:
+        bucket = spark.range(1).select(F.pmod(F.xxhash64(F.lit(seq_id)), F.lit(buckets)).cast("int")).first()[0]
+        rows = rows.where((F.col("bucket") == bucket) & (F.col("seq_id") == seq_id))
+    return rows.drop("bucket")
+
+
 def stored_bits(chunks: DataFrame) -> DataFrame:
     """(seq_id, n, code_bits, payload_bits): exact code length and bits stored with padding."""
     return chunks.groupBy("seq_id").agg(

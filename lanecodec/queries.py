@@ -14,6 +14,7 @@ from .functions.codewords import block_codewords, codeword
 from .functions.sql import register_sql
 from .luts import lut_table
 from .operators import bitmaps, chunkstore, cost, postings
+from .operators.joins import asof_chunk, range_join
 from .operators.order import block_arrays, with_chunks, with_position
 from .plans.planner import CompressedTable, chunk_filter, choose_codec, metadata_only
 from .sources import chunks as chunk_source
@@ -89,6 +90,12 @@ def query(name: str, sql: str | None = None):
     return add
 
 
+def _folder(spark: SparkSession, name: str) -> str:
+    """A new folder beside the checkpoints, which all executors share."""
+    ensure_checkpoint_dir(spark)
+    return f"{spark.sparkContext._jsc.sc().getCheckpointDir().get()}/{name}-{uuid.uuid4().hex}"
+
+
 EFF = "length(bin(value))"
 EFF_BYTES = "(length(bin(value)) + 7) // 8"
 
@@ -595,6 +602,59 @@ def moving_ratio(spark, sf_dir):
     return rows.select("block_id", F.sum("bits").over(w).alias("bits"))
 
 
+@query(
+    "code_length_quantiles",
+    f"SELECT quantile_cont(bits, 0.5) AS median, quantile_cont(bits, 0.9) AS p90, max(bits) AS most FROM (SELECT CAST(2 * length(bin(value + 1)) - 1 AS BIGINT) AS bits FROM ({seq_sql('cents')}))",
+)
+def code_length_quantiles(spark, sf_dir):
+    rows = unplaced(spark, sf_dir, "cents").select(B.value_bits(F.col("value"), BIT_CODECS["elias_gamma"]).alias("bits"))
+    return rows.agg(F.percentile("bits", F.lit(0.5)).alias("median"), F.percentile("bits", F.lit(0.9)).alias("p90"), F.max("bits").alias("most"))
+
+
+@query("approx_distinct_values")
+def approx_distinct_values(spark, sf_dir):
+    rows = reduce(DataFrame.unionByName, [unplaced(spark, sf_dir, n) for n in ("partkey", "custkey", "cents")])
+    return rows.groupBy("seq_id").agg(F.approx_count_distinct("value").alias("about"), F.percentile_approx("value", 0.5).alias("median"))
+
+
+@query(
+    "report_rollup",
+    f"SELECT flag, status, CAST(sum(5 * length(bin(top))) AS BIGINT) AS bits FROM (SELECT l_returnflag AS flag, l_linestatus AS status, bit_or(l_partkey) AS top FROM lineitem GROUP BY l_orderkey, l_returnflag, l_linestatus) GROUP BY ROLLUP (flag, status)",
+)
+def report_rollup(spark, sf_dir):
+    blocks = load(spark, sf_dir, "lineitem").groupBy("l_orderkey", F.col("l_returnflag").alias("flag"), F.col("l_linestatus").alias("status")).agg(F.bit_or("l_partkey").alias("top"))
+    return blocks.rollup("flag", "status").agg(F.sum((B.eff_bits(F.col("top")) * 5).cast("long")).alias("bits"))
+
+
+@query(
+    "range_join_chunks",
+    f"WITH c AS (SELECT pos // 512 AS chunk_id, min(pos) AS first_pos, count(*) AS n FROM ({seq_sql('total')}) GROUP BY 1), r AS (SELECT range AS range_id, range * 300 AS low, range * 300 + 450 AS high FROM range(20)) "
+    "SELECT range_id, chunk_id FROM c JOIN r ON first_pos < high AND first_pos + n > low",
+)
+def range_join_chunks(spark, sf_dir):
+    chunks = chunkstore.encode(sequence(spark, sf_dir, "total"), Codec("shared_gamma"), chunk_values=512).select("seq_id", "chunk_id", "first_pos", "n")
+    ranges = spark.range(20).select(F.col("id").alias("range_id"), F.lit("total").alias("seq_id"), (F.col("id") * 300).alias("low"), (F.col("id") * 300 + 450).alias("high"))
+    return range_join(chunks, ranges, 512).select("range_id", "chunk_id")
+
+
+@query(
+    "asof_chunk",
+    f"WITH c AS (SELECT pos // 512 AS chunk_id, min(pos) AS first_pos FROM ({seq_sql('total')}) WHERE pos >= 512 GROUP BY 1), p AS (SELECT range * 77 AS \"at\" FROM range(40)) SELECT \"at\", chunk_id, first_pos FROM p ASOF LEFT JOIN c ON p.\"at\" >= c.first_pos",
+)
+def asof(spark, sf_dir):
+    chunks = chunkstore.encode(sequence(spark, sf_dir, "total"), Codec("shared_gamma"), chunk_values=512).where("chunk_id > 0")
+    points = spark.range(40).select(F.lit("total").alias("seq_id"), (F.col("id") * 77).alias("at"))
+    return asof_chunk(chunks, points).drop("seq_id")
+
+
+@query("chunk_table_scan", f"SELECT seq_id, pos, value FROM ({seq_sql('custkey')})")
+def chunk_table_scan(spark, sf_dir):
+    """A chunk table written by buckets of sequences and read back for one of them."""
+    folder = _folder(spark, "chunk-table")
+    chunkstore.write_chunks(chunkstore.encode(sequences(spark, sf_dir, _TRIPS), Codec("shared_gamma"), chunk_values=1024), folder)
+    return chunkstore.decode(chunkstore.read_chunks(spark, folder, "custkey"))
+
+
 # ---------------------------------------------------------------- lists and bitmaps
 
 _POSTINGS = r"""lists AS (SELECT DISTINCT unnest(regexp_split_to_array(lower(text), '[ \t\n\r]+')) AS term, doc_id FROM documents),
@@ -672,11 +732,6 @@ def json_props(spark, sf_dir):
 # ---------------------------------------------------------------- streams
 
 
-def _folder(spark: SparkSession, name: str) -> str:
-    ensure_checkpoint_dir(spark)
-    return f"{spark.sparkContext._jsc.sc().getCheckpointDir().get()}/{name}-{uuid.uuid4().hex}"
-
-
 _EVENT_BITS = "SELECT user_id, ts, 2 * length(bin(greatest(CAST(round(value * 100) AS BIGINT), 0) + 1)) - 1 AS bits FROM events"
 _STREAM_CODEC = Codec("elias_gamma", transform="plus_one")
 
@@ -704,6 +759,15 @@ s AS (SELECT *, sum(CASE WHEN t - before < 1800000000 THEN 0 ELSE 1 END) OVER (P
 SELECT user_id, min(t) AS start, max(t) + 1800000000 AS "end", count(*) AS n, CAST(sum(bits) AS BIGINT) AS bits FROM s GROUP BY user_id, g"""
 
 
+@query("stream_distinct_events", "SELECT count(*) AS n, count(DISTINCT event_id) AS ids FROM events")
+def stream_distinct_events(spark, sf_dir):
+    """The events read twice in one stream, with repeats dropped by the state."""
+    folder = _folder(spark, "stream-distinct")
+    events = windows.read_events(spark, f"{sf_dir}/events.parque[t]").select("event_id", "ts")
+    windows.run_available(windows.distinct_events(events.union(events)), folder)
+    return spark.read.parquet(f"{folder}/out").agg(F.count(F.lit(1)).alias("n"), F.count_distinct("event_id").alias("ids"))
+
+
 @query("stream_chunks_sum", "SELECT CAST(user_id % 8 AS VARCHAR) AS seq_id, count(*) AS n, CAST(sum(greatest(CAST(round(value * 100) AS BIGINT), 0)) AS BIGINT) AS total FROM events GROUP BY 1")
 def stream_chunks_sum(spark, sf_dir):
     """Chunks built by a stateful processor from the stream, then summed; the timer flushes what is pending."""
@@ -733,6 +797,17 @@ def sql_functions(spark, sf_dir):
     )
 
 
+@query("udaf_encode", f"SELECT pos, value FROM ({seq_sql('custkey')})")
+def udaf_encode(spark, sf_dir):
+    register_sql(spark)
+    with_chunks(sequence(spark, sf_dir, "custkey"), 1024).createOrReplaceTempView("lanecodec_values")
+    return spark.sql(
+        "SELECT c.first_pos + d.pos AS pos, d.value FROM (SELECT n.first_pos, n.n, p.payload FROM "
+        "(SELECT chunk_id, min(pos) AS first_pos, CAST(count(*) AS INT) AS n FROM lanecodec_values GROUP BY chunk_id) n JOIN "
+        "(SELECT chunk_id, encode_agg(pos, value) AS payload FROM lanecodec_values GROUP BY chunk_id) p ON n.chunk_id = p.chunk_id) c, LATERAL decode_chunk(c.payload, c.n, 'lane_byte_trim') d"
+    )
+
+
 @query("udf_encode", f"SELECT pos // 64 AS part, pos % 64 AS i, value FROM ({seq_sql('custkey')})")
 def udf_encode(spark, sf_dir):
     register_sql(spark)

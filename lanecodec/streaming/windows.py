@@ -40,6 +40,11 @@ def window_cost(events: DataFrame, codec: Codec, kind: str = "tumbling", delay:
     return rows.groupBy(window.alias("w")).agg(*sums).select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), "n", "bits")
 
 
+def distinct_events(events: DataFrame, delay: str = "1 hour") -> DataFrame:
+    """Events without repeats of event_id that arrive within the watermark; the state forgets ids after it."""
+    return events.withWatermark("ts", delay).dropDuplicatesWithinWatermark(["event_id"])
+
+
 class ChunkBuilder(StatefulProcessor):
     """Keeps fewer than chunk_values pending values per key; a full buffer becomes a chunk, and a timer flushes a quiet one."""
 
