@@ -19,11 +19,12 @@ ROCKS = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvide
 
 
 def read_events(spark: SparkSession, folder: str, max_files: int | None = None) -> DataFrame:
-    """A file stream of event rows in Parquet; ts as a timestamp of the session's zone."""
+    """A file stream of event rows in Parquet; ts is read as UTC, whatever the session's zone."""
     reader = spark.readStream.schema(SCHEMAS["events"])
     if max_files:
         reader = reader.option("maxFilesPerTrigger", max_files)
-    return reader.parquet(folder).withColumn("ts", F.col("ts").cast("timestamp"))
+    micros = F.expr("timestampdiff(MICROSECOND, TIMESTAMP_NTZ'1970-01-01 00:00:00', ts)")
+    return reader.parquet(folder).withColumn("ts", F.timestamp_micros(micros))
 
 
 def window_cost(events: DataFrame, codec: Codec, kind: str = "tumbling", delay: str = "1 hour") -> DataFrame:
