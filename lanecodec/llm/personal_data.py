@@ -36,6 +36,7 @@ _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 _WORD = re.compile(r"[^\x20\x09-\x0D]++")
 _MARKED = re.compile(r"[0-9@]")
 _DIGIT = re.compile(r"[0-9]")
+_LOCAL_NUMBER = re.compile(r"[0-9]{3}-[0-9]{4}\Z")
 _EDGE_JUNK = "!\"#$%&'()*,./:;<=>?[\\]^_`{|}~-"
 
 
@@ -103,10 +104,20 @@ def _nodes(text: str, base: list[tuple[int, int, int]]) -> list[tuple[int, int,
     return out
 
 
-_FEATURES = 20
+_FEATURES = 29
 
 
-def _features(core: str, before: str, label: int) -> list[float]:
+def _shape(core: str, before: str) -> int:
+    """1 for a plus and digits, 2 for three digits in brackets, 3 for three and four digits, else 0."""
+    if core[0] == "+" and core[1:].isdigit():
+        return 1
+    if before == "(" and len(core) == 3 and core.isdigit():
+        return 2
+    return 3 if _LOCAL_NUMBER.match(core) else 0
+
+
+def _features(core: str, before: str, label: int, near: tuple[int, int]) -> list[float]:
+    """near: shapes of the words before and after if they are nodes too."""
     d = _digits(core)
     n = len(d)
     letters = any(c.isalpha() for c in core)
@@ -117,7 +128,9 @@ def _features(core: str, before: str, label: int) -> list[float]:
     return [
         1.0, float(label == 1), float(label == 2), float(label == 3), float(label == 4), float("@" in core and "." in core.rpartition("@")[2]),
         float("@" in core), float(quad), float(card), float(plain and 13 <= n <= 19 and not card), float(n == 0), float(1 <= n <= 4),
-        float(5 <= n <= 8), float(9 <= n <= 12), float(n > 19), float(letters), float(plain), float(before == "+"), float(core.count(".") == 3), float(core.count("-") >= 2),
+        float(5 <= n <= 8), float(9 <= n <= 12), float(n > 19), float(letters), float(plain), float(core.startswith("+")), float(core.count(".") == 3), float(core.count("-") >= 2),
+        float(before == "("), float(bool(_LOCAL_NUMBER.match(core))), float(n == 3),
+        *[float(shape == s) for shape in near for s in (1, 2, 3)],
     ]
 
 
@@ -145,11 +158,13 @@ def _edges(text: str, nodes: list[tuple[int, int, int, int]]) -> list[tuple[int,
 
 def graph(text: str, base: list[tuple[int, int, int]]):
     nodes = _nodes(text, base)
-    x = np.array([_features(text[s:e], text[s - 1 : s], k) for _, s, e, k in nodes], float).reshape(-1, _FEATURES)
+    shapes = {i: _shape(text[s:e], text[s - 1 : s]) for i, s, e, _ in nodes}
+    rows = [_features(text[s:e], text[s - 1 : s], k, (shapes.get(i - 1, 0), shapes.get(i + 1, 0))) for i, s, e, k in nodes]
+    x = np.array(rows, float).reshape(-1, _FEATURES)
     return nodes, x, np.array(_edges(text, nodes), int).reshape(-1, 3)
 
 
-def _training_texts(seed: int = 7, n: int = 240) -> list[tuple[str, list[tuple[int, int, int]]]]:
+def _training_texts(seed: int = 7, n: int = 500) -> list[tuple[str, list[tuple[int, int, int]]]]:
     """Seeded sequences with true spans: values alone, repeated, side by side, written without their marks, and numbers that are none."""
     rng = np.random.default_rng(seed)
     pick = lambda k: "".join(map(str, rng.integers(0, 10, k)))
@@ -165,7 +180,7 @@ def _training_texts(seed: int = 7, n: int = 240) -> list[tuple[str, list[tuple[i
             return ".".join(str(v) for v in rng.integers(1, 255, 4))
         if kind == 2:
             return card()
-        return f"+1{pick(10)}"
+        return f"+1{pick(10)}" if rng.random() < 0.4 else f"+1 ({pick(3)}) {pick(3)}-{pick(4)}"
 
     texts = []
     for _ in range(n):
@@ -176,11 +191,13 @@ def _training_texts(seed: int = 7, n: int = 240) -> list[tuple[str, list[tuple[i
             parts.append((v, kind))
             if kind == 2 and rng.random() < 0.4:
                 parts.append((card() if rng.random() < 0.5 else v, kind))
-            if kind == 3 and rng.random() < 0.4:
+            if kind == 3 and rng.random() < 0.6:
+                parts.append((card(), 2))
+            elif kind == 3 and " " not in v and rng.random() < 0.5:
                 parts += [("at", -1), (v[1:], kind)]
             parts.append((str(rng.choice(["of", "then", "was", "near"])), -1))
         for _ in range(int(rng.integers(0, 5))):
-            noise = [pick(int(rng.integers(1, 9))), pick(int(rng.integers(9, 13))), pick(int(rng.integers(20, 30))), "9" + pick(12) + "x7", f"v{pick(1)}.{pick(2)}", "1999", f"{pick(3)}.{pick(3)}", "@here", f"{pick(4)}-{pick(2)}-{pick(2)}"]
+            noise = [pick(int(rng.integers(1, 9))), pick(int(rng.integers(9, 13))), pick(int(rng.integers(20, 30))), "9" + pick(12) + "x7", f"v{pick(1)}.{pick(2)}", "1999", f"{pick(3)}.{pick(3)}", "@here", f"{pick(4)}-{pick(2)}-{pick(2)}", f"({pick(3)})", f"{pick(3)}-{pick(4)}", f"+{pick(1)}"]
             parts += [(noise[int(rng.integers(len(noise)))], -1), ("and", -1)]
         text, spans = "", []
         for w, k in parts:
@@ -192,7 +209,7 @@ def _training_texts(seed: int = 7, n: int = 240) -> list[tuple[str, list[tuple[i
 
 
 @lru_cache(maxsize=1)
-def fitted(steps: int = 400, rate: float = 0.5, decay: float = 1e-3) -> tuple[np.ndarray, np.ndarray]:
+def fitted(steps: int = 1000, rate: float = 1.0, decay: float = 2e-4) -> tuple[np.ndarray, np.ndarray]:
     """(unary weights, pair potentials by edge type) that maximise the pseudo-likelihood of the seeded sequences."""
     xs, ys, es, shift = [], [], [], 0
     for text, spans in _training_texts():
@@ -250,7 +267,19 @@ def added_spans(text: str, base: list[tuple[int, int, int]], w: np.ndarray, pair
         return []
     p = marginals(x, e, w, pair)
     best = p.argmax(1)
-    return [(int(best[n]) - 1, nodes[n][1], nodes[n][2]) for n in free if best[n] and p[n, best[n]] >= 0.5]
+    spans: list[list[int]] = []
+    words: list[int] = []
+    for n in free:
+        if not best[n] or p[n, best[n]] < 0.5:
+            continue
+        word, start, end, _ = nodes[n]
+        kind = int(best[n]) - 1
+        if KINDS[kind] == "phone" and spans and spans[-1][0] == kind and words[-1] == word - 1:
+            spans[-1][2], words[-1] = end, word  # a number written as several words
+            continue
+        spans.append([kind, start - (KINDS[kind] == "phone" and text[start - 1 : start] == "+"), end])
+        words.append(word)
+    return [(k, s, e) for k, s, e in spans if KINDS[k] != "phone" or 9 <= len(_digits(text[s:e])) <= 15]
 
 
 def find(text: str | None, model=None) -> tuple[list[tuple[int, int, int]], list[tuple[int, int, int]]]:

@@ -36,6 +36,13 @@ def test_repeated_values_are_found_where_patterns_fail():
     assert base == [] and spans == []
 
 
+def test_a_number_of_several_words_beside_a_card():
+    text = "call +1 (269) 555-3296 4785380592391139 an"  # the phone pattern runs on into the card, and both are dropped
+    base, spans = personal_data.find(text)
+    assert base == [] and [text[s:e] for _, s, e in spans] == ["4785380592391139", "+1 (269) 555-3296"]
+    assert personal_data.find("see (269) or 555-3296 and +1 or 12")[1] == []
+
+
 def test_skip_edges_carry_labels_over_any_distance():
     text = "call +14155551234 " + "word " * 500 + "or 14155551234 there"
     base, spans = personal_data.find(text)
