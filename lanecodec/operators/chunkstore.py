@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import zlib
-from collections.abc import Iterator
+from collections.abc import Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
@@ -11,7 +11,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
 from .. import kernels
 from ..codec import Codec
-from .order import with_chunks
+from .order import with_chunks, with_position
 
 CHUNK_VALUES = 65_536
 CHUNK_SCHEMA = (
@@ -66,8 +66,14 @@ def chunked(df: DataFrame, chunk_values: int) -> DataFrame:
     return rows.repartition("seq_id", "chunk_id").sortWithinPartitions("seq_id", "chunk_id", "pos").select("seq_id", "chunk_id", "pos", "value")
 
 
-def encode(df: DataFrame, codec: Codec, engine: str = "vector", chunk_values: int = CHUNK_VALUES) -> DataFrame:
-    """Chunk rows of (seq_id, pos, value); pos must count without gaps. Memory per task: the values of one chunk."""
+def encode(df: DataFrame, codec: Codec, engine: str = "vector", chunk_values: int = CHUNK_VALUES, order_by: Sequence[str] | None = None) -> DataFrame:
+    """Chunk rows of (seq_id, pos, value); pos must count without gaps. Memory per task: the values of one chunk.
+
+    order_by sorts each sequence anew before coding, for instance by value, which shortens shared prefixes; the old positions
+    are then lost unless they are coded as a second sequence.
+    """
+    if order_by:
+        df = with_position(df.drop("pos"), list(order_by), ["seq_id"])
     if codec.accounting != "separator":
         raise ValueError("prefixes without separators can't be stored apart from their codewords")
     if engine == "catalyst":

@@ -457,6 +457,29 @@ def roundtrip_nulls(spark, sf_dir):
     return chunkstore.decode(chunkstore.encode(df, Codec("shared_gamma"), chunk_values=1000)).select("pos", "value")
 
 
+@query(
+    "encode_sorted",
+    f"SELECT seq_id, count(*) AS n, CAST(sum(5 * length(bin(top))) AS BIGINT) AS code_bits FROM (SELECT seq_id, bit_or(value) AS top, pos // 4 AS b FROM ({seq_sql('partkey', True)}) GROUP BY seq_id, pos // 4) GROUP BY seq_id",
+)
+def encode_sorted(spark, sf_dir):
+    """Blocks written in sorted order cost what the sorted sequence costs."""
+    chunks = chunkstore.encode(sequence(spark, sf_dir, "partkey"), Codec("shared_gamma"), chunk_values=4096, order_by=["value"])
+    return chunkstore.stored_bits(chunks).select("seq_id", F.expr("CAST(ceil(n / 4) AS BIGINT)").alias("n"), "code_bits")
+
+
+@query(
+    "chunk_ntiles",
+    f"WITH c AS (SELECT pos // 1024 AS chunk_id, min(pos) AS first_pos, max(value) AS most FROM ({seq_sql('partkey')}) GROUP BY 1) "
+    "SELECT chunk_id, CAST(ntile(4) OVER (ORDER BY chunk_id) AS INT) AS quarter, first_value(first_pos) OVER (PARTITION BY chunk_id // 8 ORDER BY chunk_id) AS base, most FROM c",
+)
+def chunk_ntiles(spark, sf_dir):
+    """Quarters of a chunk table and the base of each group of eight chunks; the windows see chunk rows, not values."""
+    chunks = chunkstore.encode(sequence(spark, sf_dir, "partkey"), Codec("shared_gamma"), chunk_values=1024)
+    quarter = F.ntile(4).over(Window.orderBy("chunk_id")).alias("quarter")
+    base = F.first_value("first_pos").over(Window.partitionBy(F.expr("chunk_id div 8")).orderBy("chunk_id")).alias("base")
+    return chunks.select("chunk_id", quarter, base, F.col("max_value").alias("most"))
+
+
 @query("verify_roundtrip", "SELECT 0::BIGINT AS mismatches")
 def verify_roundtrip(spark, sf_dir):
     return chunkstore.verify_roundtrip(sequences(spark, sf_dir, _TRIPS), Codec("shared_gamma", k=8), chunk_values=1000).agg(F.count(F.lit(1)).alias("mismatches"))
