@@ -9,7 +9,7 @@ largest difference that a link of its size class allows; linked sets then agree
 are apart, and families of sets that share parts are the outer regions. Second, within a family distances vary, and pivots
 work: a family too large for one task is divided into Voronoi regions of pivots, a set is replicated to each region whose
 pivot is within twice the radius of its nearest one (the triangle inequality keeps every link inside some region), regions
-still too large are divided again and at last into pairs of blocks, and each region is joined exactly, where the windows
+still too large are divided again, or, where windows would replicate too much, into pairs of blocks, and each region is joined exactly, where the windows
 of the distances to earlier pivots skip comparisons, as do comparisons within one component.
 
 Defined results: texts without words, or null, link with nothing and are their own component; repeated rows and equal
@@ -34,8 +34,10 @@ _U = np.uint64
 NEED, OF = 90, 100
 RADIUS = 1 - NEED / OF
 #: A region joined in one task holds at most so many sets and fingerprints.
-REGION_SETS, REGION_ENTRIES = 4096, 4_000_000
+REGION_SETS, REGION_ENTRIES = 1024, 2_000_000
 PIVOTS = 8
+#: A division by pivots stays if it leaves at most this share of the comparisons within regions.
+WORTH = 0.7
 #: Bytes of pivots that may be sent to the executors; without pivots regions are divided into blocks at once.
 PIVOT_BYTES = 16_000_000
 
@@ -233,6 +235,11 @@ def _blocks(rows: DataFrame, large: DataFrame, max_sets: int, max_entries: int)
     return paired.select(region.alias("region"), "set_id", "n", "items")
 
 
+def _comparisons(rows: DataFrame) -> float:
+    held = rows.groupBy("region").agg(F.count(F.lit(1)).cast("double").alias("held"))
+    return held.agg(F.sum(F.col("held") * F.col("held"))).first()[0] or 0.0
+
+
 def divide(rows: DataFrame, max_sets: int = REGION_SETS, max_entries: int = REGION_ENTRIES, pivots: int = PIVOTS, levels: int = 2) -> DataFrame:
     """Rows (region, set_id, n, items) in regions that one task can join; linked sets meet in at least one of them."""
     done = None
@@ -244,10 +251,11 @@ def divide(rows: DataFrame, max_sets: int = REGION_SETS, max_entries: int = REGI
         done = small if done is None else done.unionByName(small)
         rest = materialize(join_small(rows, large.select("region"), "region", "left_semi"))
         split = _voronoi(rest, level, pivots) if level < levels else None
-        if split is None:
+        split = None if split is None else materialize(split)
+        if split is None or _comparisons(split) > WORTH * _comparisons(rest):
             rows = _blocks(rest, large, max_sets, max_entries)
             break
-        rows = materialize(split)
+        rows = split
     return rows if done is None else done.unionByName(rows)
 
 
