@@ -129,19 +129,32 @@ def decode(chunks: DataFrame, engine: str = "vector", positions: tuple[int, int]
     fields = ["seq_id", "chunk_id", "first_pos", "n", "codec", "k", "width", "mask_batch", "base", "transform", "null_count", "payload", "nulls", "crc"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[tuple[str, np.ndarray, np.ndarray, np.ndarray]] = []
+        size = 0
+
+        def flush() -> pa.RecordBatch:
+            names, pos, full, null = zip(*held)
+            index = np.repeat(np.arange(len(names), dtype=np.int32), [len(p) for p in pos])
+            ids = pa.DictionaryArray.from_arrays(pa.array(index), pa.array(names, pa.string())).dictionary_decode()
+            mask = np.concatenate(null)
+            value = pa.array(np.concatenate(full), pa.int64(), mask=mask if mask.any() else None)
+            return pa.RecordBatch.from_arrays([ids, pa.array(np.concatenate(pos)), value], names=["seq_id", "pos", "value"])
+
         for batch in batches:
-            for i in range(batch.num_rows):
-                row = {f: batch.column(j)[i].as_py() for j, f in enumerate(fields)}
-                values, valid = decode_chunk(row, engine)
-                pos = np.arange(row["n"]) + row["first_pos"]
-                if valid is None:
-                    out = pa.array(values, pa.int64())
-                else:
-                    full = np.zeros(len(valid), np.int64)
-                    full[valid] = values
-                    out = pa.array(full, pa.int64(), mask=~valid)
-                ids = pa.DictionaryArray.from_arrays(pa.array(np.zeros(len(pos), np.int32)), pa.array([row["seq_id"]], pa.string())).dictionary_decode()
-                yield pa.RecordBatch.from_arrays([ids, pa.array(pos), out], names=["seq_id", "pos", "value"])
+            for at in range(0, batch.num_rows, 1024):
+                for row in batch.slice(at, 1024).to_pylist():
+                    values, valid = decode_chunk(row, engine)
+                    full, null = values, np.zeros(row["n"], bool)
+                    if valid is not None:
+                        full, null = np.zeros(row["n"], np.int64), ~valid
+                        full[valid] = values
+                    held.append((row["seq_id"], np.arange(row["n"]) + row["first_pos"], full, null))
+                    size += row["n"]
+                    if size >= CHUNK_VALUES:  # many short chunks make one batch
+                        yield flush()
+                        held, size = [], 0
+        if held:
+            yield flush()
 
     rows = chunks.select(*fields).mapInArrow(run, "seq_id string, pos long, value long")
     return rows.where((F.col("pos") >= positions[0]) & (F.col("pos") < positions[1])) if positions else rows
@@ -162,8 +175,7 @@ def sum_encoded(chunks: DataFrame, engine: str = "vector", low: int | None = Non
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             sums: dict[str, list[int]] = {}
-            for i in range(batch.num_rows):
-                row = {f: batch.column(j)[i].as_py() for j, f in enumerate(fields)}
+            for row in (r for at in range(0, batch.num_rows, 1024) for r in batch.slice(at, 1024).to_pylist()):
                 values, _ = decode_chunk(row, engine)
                 if low is not None:
                     values = values[values >= low]

@@ -662,10 +662,10 @@ def range_join_chunks(spark, sf_dir):
 
 @query(
     "asof_chunk",
-    f"WITH c AS (SELECT pos // 512 AS chunk_id, min(pos) AS first_pos FROM ({seq_sql('total')}) WHERE pos >= 512 GROUP BY 1), p AS (SELECT range * 77 AS \"at\" FROM range(40)) SELECT \"at\", chunk_id, first_pos FROM p ASOF LEFT JOIN c ON p.\"at\" >= c.first_pos",
+    f"WITH c AS (SELECT pos // 512 AS chunk_id, min(pos) AS first_pos FROM ({seq_sql('total')}) GROUP BY 1), p AS (SELECT range * 77 AS \"at\" FROM range(40)) SELECT \"at\", chunk_id, first_pos FROM p ASOF LEFT JOIN c ON p.\"at\" >= c.first_pos",
 )
 def asof(spark, sf_dir):
-    chunks = chunkstore.encode(sequence(spark, sf_dir, "total"), Codec("shared_gamma"), chunk_values=512).where("chunk_id > 0")
+    chunks = chunkstore.encode(sequence(spark, sf_dir, "total"), Codec("shared_gamma"), chunk_values=512)
     points = spark.range(40).select(F.lit("total").alias("seq_id"), (F.col("id") * 77).alias("at"))
     return asof_chunk(chunks, points).drop("seq_id")
 
@@ -691,9 +691,9 @@ def postings_ratio(spark, sf_dir):
     return per_term.agg(F.count(F.lit(1)).alias("terms"), F.sum("n").alias("n"), F.sum("bits").alias("bits"))
 
 
-@query("postings_roundtrip", f"WITH {_POSTINGS} SELECT term AS seq_id, doc_id AS value FROM lists WHERE term IN ('the', 'der', 'que', 'les')")
+@query("postings_roundtrip", f"WITH {_POSTINGS} SELECT term AS seq_id, doc_id AS value FROM lists WHERE term <> ''")
 def postings_roundtrip(spark, sf_dir):
-    lists = postings.postings(load(spark, sf_dir, "documents")).where(F.col("term").isin("the", "der", "que", "les"))
+    lists = postings.postings(load(spark, sf_dir, "documents"))
     return chunkstore.decode(postings.encode_postings(lists, chunk_values=256)).select("seq_id", "value")
 
 
