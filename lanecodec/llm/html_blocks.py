@@ -46,12 +46,21 @@ _HINTED = re.compile(r"""(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]+
 _PIECES = re.compile(r"[A-Z]?[a-z]+|[A-Z]+")
 
 
-def _hinted(attributes: str) -> bool:
+#: Names that begin so tell of a page's layout, not of the element.
+_LAYOUT = ("has-", "with-", "no-", "without-", "is-")
+
+
+def _hinted(attributes: str, article: bool) -> bool:
+    """Whether class, id or role name furniture; a header inside an article holds its title and is none."""
     if not attributes or "=" not in attributes:
         return False
     for m in _HINTED.finditer(attributes):
-        if any(w.lower() in HINTS for w in _PIECES.findall(m[1] or m[2] or m[3] or "")):
-            return True
+        for name in (m[1] or m[2] or m[3] or "").split():
+            if name.lower().startswith(_LAYOUT):
+                continue
+            words = {w.lower() for w in _PIECES.findall(name)}
+            if words & HINTS - ({"header"} if article else set()):
+                return True
     return False
 
 
@@ -119,7 +128,7 @@ def blocks(page: str) -> list[tuple[str, int, int, bool, bool, bool]]:
         if name in BLOCK:
             _, article, furniture = stack[-1] if stack else ("", False, False)
             opens = name in ("article", "main")
-            furniture = furniture or (name in FURNITURE and not (article and name == "header")) or (name not in ("body", "html") and _hinted(m[3]))
+            furniture = furniture or (name in FURNITURE and not (article and name == "header")) or (name not in ("body", "html") and _hinted(m[3], article))
             stack.append((name, article or opens, furniture))
             heading += name in HEADINGS and name != "header"
     flush()

@@ -21,6 +21,12 @@ def test_pages_without_an_article():
     assert html_blocks.main_text(page) == f"{words}\n\n{words} end"
 
 
+def test_layout_names_are_no_furniture():
+    page = """<div class="page with-sidebar no-ads"><article><div class="entry-header"><h1>Title</h1></div><p>Text.</p>
+    <div class="entry-meta comment-link">3 comments</div></article></div><div class="header">Site</div>"""
+    assert html_blocks.main_text(page) == "Title\n\nText."
+
+
 def test_broken_markup():
     cases = {
         None: "", "": "", "<": "", "<article><p>a<!-- c": "a", '<article><p>un<a href="x>y': "uny", "<article><p title='a>b'>q": "q", "<article>a &am": "a &am", "<article><p>x<script>y": "x",
