@@ -60,17 +60,23 @@ def decode_chunk(row: dict, engine: str = "vector") -> tuple[np.ndarray, np.ndar
     return kernels.restore(x, row["transform"], row["base"]), valid
 
 
-def chunked(df: DataFrame, chunk_values: int) -> DataFrame:
-    """(seq_id, chunk_id, pos, value), chunks whole in a task and in order; one shuffle by sequence and chunk, so hot sequences spread."""
+def chunked(df: DataFrame, chunk_values: int, presorted: bool = False) -> DataFrame:
+    """(seq_id, chunk_id, pos, value), chunks whole in a task and in order; one shuffle by sequence and chunk, so hot sequences spread.
+
+    Presorted rows stay where they are.
+    """
     rows = with_chunks(df.select(F.col("seq_id").cast("string").alias("seq_id"), F.col("pos").cast("long").alias("pos"), F.col("value").cast("long").alias("value")), chunk_values)
+    if presorted:
+        return rows.select("seq_id", "chunk_id", "pos", "value")
     return rows.repartition("seq_id", "chunk_id").sortWithinPartitions("seq_id", "chunk_id", "pos").select("seq_id", "chunk_id", "pos", "value")
 
 
-def encode(df: DataFrame, codec: Codec, engine: str = "vector", chunk_values: int = CHUNK_VALUES, order_by: Sequence[str] | None = None) -> DataFrame:
+def encode(df: DataFrame, codec: Codec, engine: str = "vector", chunk_values: int = CHUNK_VALUES, order_by: Sequence[str] | None = None, presorted: bool = False) -> DataFrame:
     """Chunk rows of (seq_id, pos, value); pos must count without gaps. Memory per task: the values of one chunk.
 
     order_by sorts each sequence anew before coding, for instance by value, which shortens shared prefixes; the old positions
-    are then lost unless they are coded as a second sequence.
+    are then lost unless they are coded as a second sequence. presorted: each partition holds its rows by sequence and position
+    without gaps, so nothing is shuffled; a chunk cut by the end of a partition becomes two rows.
     """
     if order_by:
         df = with_position(df.drop("pos"), list(order_by), ["seq_id"])
@@ -114,7 +120,7 @@ def encode(df: DataFrame, codec: Codec, engine: str = "vector", chunk_values: in
         if held:
             yield _batch([finished()])
 
-    return chunked(df, chunk_values).mapInArrow(run, CHUNK_SCHEMA)
+    return chunked(df, chunk_values, presorted).mapInArrow(run, CHUNK_SCHEMA)
 
 
 def _batch(rows: list[tuple]) -> pa.RecordBatch:

@@ -65,15 +65,15 @@ def timed(action: Callable[[], None], repeats: int = 5) -> float:
     return median(out)
 
 
-def run_task(task: str, codec: Codec, engine: str, df: DataFrame, chunk_values: int = CHUNK_VALUES, repeats: int = 3) -> dict:
+def run_task(task: str, codec: Codec, engine: str, df: DataFrame, chunk_values: int = CHUNK_VALUES, repeats: int = 3, presorted: bool = False) -> dict:
     """{task, codec, engine, n, stored_bits, seconds, mb_per_s} for a cached (seq_id, pos, value); MB of 4-byte values."""
     if task not in TASKS:
         raise ValueError(f"task must be one of {TASKS}")
     n = df.count()
-    chunks = encode(df, codec, "vector" if engine == "catalyst" else engine, chunk_values).cache()
+    chunks = encode(df, codec, "vector" if engine == "catalyst" else engine, chunk_values, presorted=presorted).cache()
     bits = stored_bits(chunks).agg(F.sum("payload_bits")).first()[0]
     if task == "compress":
-        seconds = timed(lambda: _noop(encode(df, codec, engine, chunk_values)), repeats)
+        seconds = timed(lambda: _noop(encode(df, codec, engine, chunk_values, presorted=presorted)), repeats)
     elif task == "decompress":
         seconds = timed(lambda: _noop(decode(chunks, engine)), repeats)
     else:

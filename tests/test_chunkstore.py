@@ -30,6 +30,13 @@ def test_engines_write_the_same_chunks(custkey):
         assert rows[0] == rows[1] == rows[2]
 
 
+def test_presorted_rows_are_not_shuffled(spark):
+    df = spark.range(0, 1000, 1, 3).select(F.lit("s").alias("seq_id"), F.col("id").alias("pos"), (F.col("id") * 7 % 50).alias("value"))
+    chunks = C.encode(df, Codec("shared_gamma"), chunk_values=100, presorted=True)
+    assert "Exchange" not in chunks._jdf.queryExecution().executedPlan().toString()
+    assert C.decode(chunks).select("pos", "value").exceptAll(df.select("pos", "value")).isEmpty() and C.decode(chunks).count() == 1000
+
+
 def test_all_zero_chunk_and_partitions_do_not_matter(spark):
     df = spark.range(37).select(F.lit("z").alias("seq_id"), F.col("id").alias("pos"), F.lit(0).cast("long").alias("value"))
     rows = [sorted(map(tuple, C.encode(df.repartition(p), Codec("shared_gamma0"), e, 16).collect())) for p in (1, 5) for e in ("vector", "catalyst")]
