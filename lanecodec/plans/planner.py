@@ -9,7 +9,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, functions as F
 
 from ..codec import Codec
-from ..functions.bits import eff_bits, eff_bytes, value_bits
+from ..functions.bits import eff_bytes, value_bits
 from ..operators.chunkstore import CHUNK_VALUES, decode_chunk, encode
 from ..operators.cost import block_bits_of
 from ..operators.order import with_blocks
