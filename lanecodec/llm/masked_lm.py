@@ -5,9 +5,9 @@ corpus or one of a fixed number of buckets for the rest; the network sums one em
 tanh, and predicts the token's code along a balanced binary tree, so a prediction costs the logarithm of the vocabulary.
 Within a bucket all of its distinct words are equally likely. The summed log-probabilities of all tokens score a document.
 
-Vocabulary counts come from every word of the corpus. Every task trains the network on its own documents, visiting each
-STRIDE-th token of every whole text, and the tasks' weights are averaged by tokens in two levels of sums, so what is
-gathered grows with the input while no task or driver holds more than one network.
+Vocabulary counts come from every word of the corpus. Every task trains the network on all tokens of its documents, and the
+tasks' weights are averaged by tokens in two levels of sums, so what is gathered grows with the input while no task or driver
+holds more than one network.
 
 Defined results: null and empty texts have no tokens, score 0 and a null mean; repeated rows score alike; an empty table
 gives no rows; columns other than doc_id and text are not read.
@@ -30,7 +30,7 @@ BUCKETS = 128
 WORDS = CODES - BUCKETS
 WIDTH = 16
 PLACES = (-2, -1, 1, 2)
-STRIDE = 4
+BATCH = 2048
 SLICES = 16
 FANOUT = 64
 SEED = 11
@@ -182,11 +182,10 @@ def train(docs: DataFrame, words: Vocabulary) -> dict[str, np.ndarray]:
             for _, tokens, first in _tokens(batch.column(0).cast(pa.binary()).to_pylist()):
                 codes = words.codes(tokens.view(np.int64))
                 bounds = np.repeat(np.stack([first[:-1], first[1:]], 1), np.diff(first), 0)
-                at = np.arange(seen % STRIDE, len(codes), STRIDE)
-                for i in range(0, len(at), 1024):
-                    part = at[i : i + 1024]
+                for i in range(0, len(codes), BATCH):
+                    part = np.arange(i, min(i + BATCH, len(codes)))
                     train_step(model, memory, codes[part], _context(codes, bounds[part], part))
-                seen += len(at)
+                seen += len(codes)
         if seen:
             flat = _pack(model) * seen
             cut = np.array_split(flat, SLICES)
