@@ -73,6 +73,7 @@ def run_task(task: str, codec: Codec, engine: str, df: DataFrame, chunk_values:
     chunks = encode(df, codec, "vector" if engine == "catalyst" else engine, chunk_values, presorted=presorted).cache()
     bits = stored_bits(chunks).agg(F.sum("payload_bits")).first()[0]
     if task == "compress":
+        chunks.unpersist()  # nothing of it may answer the timed runs
         seconds = timed(lambda: _noop(encode(df, codec, engine, chunk_values, presorted=presorted)), repeats)
     elif task == "decompress":
         seconds = timed(lambda: _noop(decode(chunks, engine)), repeats)
