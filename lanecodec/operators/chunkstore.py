@@ -61,14 +61,14 @@ def decode_chunk(row: dict, engine: str = "vector") -> tuple[np.ndarray, np.ndar
 
 
 def chunked(df: DataFrame, chunk_values: int, presorted: bool = False) -> DataFrame:
-    """(seq_id, chunk_id, pos, value), chunks whole in a task and in order; one shuffle by sequence and chunk, so hot sequences spread.
+    """(seq_id, pos, value), chunks whole in a task and in order; one shuffle by sequence and chunk, so hot sequences spread.
 
     Presorted rows stay where they are.
     """
     rows = with_chunks(df.select(F.col("seq_id").cast("string").alias("seq_id"), F.col("pos").cast("long").alias("pos"), F.col("value").cast("long").alias("value")), chunk_values)
     if presorted:
-        return rows.select("seq_id", "chunk_id", "pos", "value")
-    return rows.repartition("seq_id", "chunk_id").sortWithinPartitions("seq_id", "chunk_id", "pos").select("seq_id", "chunk_id", "pos", "value")
+        return rows.select("seq_id", "pos", "value")
+    return rows.repartition("seq_id", "chunk_id").sortWithinPartitions("seq_id", "pos").select("seq_id", "pos", "value")
 
 
 def encode(df: DataFrame, codec: Codec, engine: str = "vector", chunk_values: int = CHUNK_VALUES, order_by: Sequence[str] | None = None, presorted: bool = False) -> DataFrame:
@@ -100,8 +100,8 @@ def encode(df: DataFrame, codec: Codec, engine: str = "vector", chunk_values: in
 
         for batch in batches:
             out = []
-            ids, chunks = batch.column(0), batch.column(1).to_numpy()
-            pos, value = batch.column(2).to_numpy(), batch.column(3)
+            ids, pos, value = batch.column(0), batch.column(1).to_numpy(), batch.column(2)
+            chunks = pos // chunk_values
             valid = np.asarray(value.is_valid())
             value = value.fill_null(0).to_numpy()
             names = ids.dictionary_encode().indices.to_numpy(zero_copy_only=False)
