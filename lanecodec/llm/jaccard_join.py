@@ -1,11 +1,12 @@
 """Exact Jaccard self-join of shingle sets, reported as connected components.
 
-Documents with equal sets collapse to one. Two different sets link when their Jaccard similarity is at least 0.9, that is,
-when 19 times the size of their symmetric difference is at most the sum of their sizes.
+Documents with equal sets collapse to one. Two different sets link when their Jaccard similarity is at least ``need`` percent
+(0.9 and three-word shingles unless told otherwise); for 90 that is when 19 times the size of their symmetric difference is at
+most the sum of their sizes. Size classes, parts, radius and windows all follow from ``need``.
 
 Nearly all pairs of documents have distances close to 1, where pivots alone cannot tell regions apart: every window would
-hold every document. So regions come in two exact steps. First, each set is cut by hash ranges into one part more than the
-largest difference that a link of its size class allows; linked sets then agree in a whole part, so sets that share no part
+hold every document. So regions come in two exact steps. First, each set is cut by hash ranges so that more of its parts hold
+elements than the largest difference of a link can touch; linked sets then agree in a whole part, so sets that share no part
 are apart, and families of sets that share parts are the outer regions. Second, within a family distances vary, and pivots
 work: a family too large for one task is divided into Voronoi regions of pivots, a set is replicated to each region whose
 pivot is within twice the radius of its nearest one (the triangle inequality keeps every link inside some region), regions
@@ -20,6 +21,7 @@ told apart by text; an empty table gives no rows; columns other than doc_id and
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -30,9 +32,9 @@ from .components import components
 from .shingles import mix, set_fingerprint, shingle_sets
 
 _U = np.uint64
-#: Similarity of a link, as a fraction.
+#: Usual similarity of a link, as a fraction, and words of a shingle.
 NEED, OF = 90, 100
-RADIUS = 1 - NEED / OF
+K = 3
 #: A region joined in one task holds at most so many sets and fingerprints.
 REGION_SETS, REGION_ENTRIES = 1024, 2_000_000
 PIVOTS = 8
@@ -42,40 +44,59 @@ WORTH = 0.7
 PIVOT_BYTES = 16_000_000
 
 
-def most_difference(total: int) -> int:
+def most_difference(total: int, need: int = NEED) -> int:
     """Largest symmetric difference of linked sets whose sizes sum to ``total``."""
-    return (OF - NEED) * total // (OF + NEED)
+    return (OF - need) * total // (OF + need)
 
 
-def size_classes(n: int) -> list[int]:
+def size_classes(n: int, need: int = NEED) -> list[int]:
     """Lower bounds of size classes up to n such that linked sets are in the same or in neighbouring classes."""
     bounds = [1]
     while bounds[-1] <= n:
-        bounds.append(max(bounds[-1] + 1, (bounds[-1] - 1) * OF // NEED + 1))
+        bounds.append(max(bounds[-1] + 1, (bounds[-1] - 1) * OF // need + 1))
     return bounds
 
 
-_bounds = np.array(size_classes(10_000_000))
+@lru_cache
+def _bounds(need: int) -> np.ndarray:
+    return np.array(size_classes(10_000_000, need))
 
 
-def _parts(size_class: int) -> int:
-    top = int(_bounds[size_class + 1]) - 1
-    return most_difference(top + top * OF // NEED) + 1
+@lru_cache(maxsize=None)
+def _parts(size_class: int, need: int) -> int:
+    """Parts for a size class: more than a link may touch, and enough that a set seldom has too few with elements."""
+    low, top = (int(b) for b in _bounds(need)[size_class : size_class + 2] - [0, 1])
+    m = most_difference(top + top * OF // need, need) + 1
+    if m == 1:
+        return m
 
+    def seldom_short(n: int) -> bool:
+        empty = np.exp(-n / m)
+        deviation = np.sqrt(m * empty * (1 - (1 + n / m) * empty))
+        return m * (1 - empty) - 2 * deviation > most_difference(n + n * OF // need, need)
 
-def part_keys(s: np.ndarray) -> np.ndarray:
+    while not (seldom_short(low) and seldom_short(top)) and m < 2 * top:
+        m += max(1, m // 64)
+    return m
+
+
+def part_keys(s: np.ndarray, need: int = NEED) -> np.ndarray:
     """Keys of the parts of a set: for its size class, and for the class below, as the larger of a pair.
 
-    Parts without elements give no key. Should two linked sets agree in empty parts only, both have an empty part, and sets
-    with one are cut again with another hash until no part is empty.
+    Parts without elements give no key. A set with more parts that hold elements than a link of its may touch agrees in one
+    of them with each linked set; a set with fewer is cut again with another hash until it has. So of two linked sets, the
+    one that stops first has enough parts in a cut that both have made. Of the keys of a cut, the least ones suffice, one more
+    than the touched: the least key that two linked sets share has only touched ones before it in either.
     """
     out = []
-    own = int(np.searchsorted(_bounds, len(s), "right")) - 1
+    bounds = _bounds(need)
+    own = int(np.searchsorted(bounds, len(s), "right")) - 1
     with np.errstate(over="ignore"):
         value = mix(s + _U(0x8EBC6AF09C88C6E3))
-        for c in (own, own - 1):
-            if c < 0 or (m := _parts(c)) == 1:
+        for c, partner in ((own, len(s) * OF // need), (own - 1, int(bounds[own]) - 1)):
+            if c < 0 or (m := _parts(c, need)) == 1:
                 continue
+            touched = most_difference(len(s) + partner, need)
             for salt in range(64):
                 h, v = s, value
                 if salt:
@@ -87,44 +108,64 @@ def part_keys(s: np.ndarray) -> np.ndarray:
                 starts = np.concatenate([[0], ends[:-1]])
                 full = np.flatnonzero(ends > starts)
                 place = mix(full.astype(_U) + _U(c << 40 | salt << 32))
-                out.append(mix(sums[ends[full]] - sums[starts[full]] + place))
-                if len(full) == m:
+                found = mix(sums[ends[full]] - sums[starts[full]] + place)
+                out.append(np.partition(found, touched)[: touched + 1] if len(found) > touched + 1 else found)
+                if len(full) > touched:
                     break
     return np.concatenate(out).view(np.int64) if out else np.zeros(0, np.int64)
 
 
-def _summaries(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    seen: set[int] = set()  # equal sets of a task send their keys once
+def _summaries(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]:
     for batch in slices(batches):
-        sets = shingle_sets(batch.column(1).cast(pa.binary()).to_pylist())
-        ids = [set_fingerprint(s) for s in sets]
-        keys: list[np.ndarray] = []
-        for s, i in zip(sets, ids):
-            new = len(s) and i not in seen
-            seen.add(i)
-            keys.append(part_keys(s) if new else np.zeros(0, np.int64))
-        offsets = np.concatenate([[0], np.cumsum([len(k) for k in keys])]).astype(np.int32)
-        lists = pa.ListArray.from_arrays(offsets, np.concatenate([np.zeros(0, np.int64), *keys]))
+        sets = shingle_sets(batch.column(1).cast(pa.binary()).to_pylist(), k)
         yield pa.RecordBatch.from_arrays(
-            [batch.column(0), batch.column(2), pa.array([len(s) for s in sets], pa.int64()), pa.array(ids, pa.int64()), lists],
-            names=["doc_id", "text_key", "n_shingles", "set_id", "keys"],
+            [batch.column(0), batch.column(2), pa.array([len(s) for s in sets], pa.int64()), pa.array([set_fingerprint(s) for s in sets], pa.int64())],
+            names=["doc_id", "text_key", "n_shingles", "set_id"],
         )
 
 
-def _whole_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _keyed(batches: Iterator[pa.RecordBatch], k: int, need: int) -> Iterator[pa.RecordBatch]:
+    seen: set[int] = set()  # equal sets of a task send their keys once
+    for batch in slices(batches):
+        ids, keys = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+        for s in shingle_sets(batch.column(0).cast(pa.binary()).to_pylist(), k):
+            if len(s) and (i := set_fingerprint(s)) not in seen:
+                seen.add(i)
+                keys.append(part_keys(s, need))
+                ids.append(np.full(len(keys[-1]), i, np.int64))
+        yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(ids)), pa.array(np.concatenate(keys))], names=["set_id", "key"])
+
+
+def _edges(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows come sorted by key; each set is tied to the first one of its key."""
+    last, held = None, 0
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        sets, keys = (batch.column(c).to_numpy() for c in range(2))
+        new = np.concatenate([[last is None or keys[0] != last], keys[1:] != keys[:-1]])
+        begin = np.flatnonzero(new)
+        first = np.concatenate([[held], sets[begin]])[np.cumsum(new)]
+        last, held = keys[-1], first[-1]
+        tied = np.flatnonzero(sets != first)
+        yield pa.RecordBatch.from_arrays([pa.array(sets[tied]), pa.array(first[tied])], names=["u", "v"])
+
+
+def _whole_sets(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]:
     for batch in slices(batches):
-        sets = shingle_sets(batch.column(0).cast(pa.binary()).to_pylist())
+        sets = shingle_sets(batch.column(1).cast(pa.binary()).to_pylist(), k)
         yield pa.RecordBatch.from_arrays(
             [
+                batch.column(0),
                 pa.array([set_fingerprint(s) for s in sets], pa.int64()),
                 pa.array([len(s) for s in sets], pa.int64()),
                 pa.array([s.tobytes() for s in sets], pa.binary()),
             ],
-            names=["set_id", "n", "items"],
+            names=["region", "set_id", "n", "items"],
         )
 
 
-def join_region(ids: np.ndarray, sets: list[np.ndarray], pivots: int = 4) -> np.ndarray:
+def join_region(ids: np.ndarray, sets: list[np.ndarray], pivots: int = 4, need: int = NEED) -> np.ndarray:
     """The least id of each set's component, by the exact links among the sets.
 
     Sets are visited by size. One visit counts the common fingerprints with all larger candidates at once through the
@@ -143,10 +184,10 @@ def join_region(ids: np.ndarray, sets: list[np.ndarray], pivots: int = 4) -> np.
     label = np.arange(len(sets))
     known: list[np.ndarray] = []
     for i in range(len(sets)):
-        stop = int(np.searchsorted(size, size[i] * OF // NEED, "right"))
+        stop = int(np.searchsorted(size, size[i] * OF // need, "right"))
         open_ = np.flatnonzero(label[i + 1 : stop] != label[i]) + i + 1
         for d in known:
-            open_ = open_[np.abs(d[open_] - d[i]) <= RADIUS + 1e-9]
+            open_ = open_[np.abs(d[open_] - d[i]) <= 1 - need / OF + 1e-9]
         if not len(open_):
             continue
         own = code[begin[i] : begin[i + 1]]
@@ -154,7 +195,7 @@ def join_region(ids: np.ndarray, sets: list[np.ndarray], pivots: int = 4) -> np.
         union = size + size[i] - common
         if len(known) < pivots:
             known.append(1 - common / union)
-        for j in open_[common[open_] * OF >= union[open_] * NEED]:
+        for j in open_[common[open_] * OF >= union[open_] * need]:
             low, high = sorted((label[i], label[j]))
             if low != high:
                 label[label == high] = low
@@ -165,11 +206,11 @@ def join_region(ids: np.ndarray, sets: list[np.ndarray], pivots: int = 4) -> np.
     return out
 
 
-def _join_regions(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _join_regions(batches: Iterator[pa.RecordBatch], need: int) -> Iterator[pa.RecordBatch]:
     """Rows come sorted by region; one region is held at a time."""
 
     def joined(ids: list[int], items: list[bytes]) -> pa.RecordBatch:
-        roots = join_region(np.array(ids, np.int64), [np.frombuffer(x, _U) for x in items]) if len(ids) > 1 else np.array(ids, np.int64)
+        roots = join_region(np.array(ids, np.int64), [np.frombuffer(x, _U) for x in items], need=need) if len(ids) > 1 else np.array(ids, np.int64)
         linked = np.flatnonzero(roots != np.array(ids, np.int64))
         return pa.RecordBatch.from_arrays(
             [pa.array([ids[i] for i in linked], pa.int64()), pa.array(roots[linked], pa.int64())], names=["u", "v"]
@@ -193,7 +234,7 @@ def _oversize(rows: DataFrame, max_sets: int, max_entries: int) -> DataFrame:
     return sizes.where((F.col("held") > max_sets) | (F.col("entries") > max_entries))
 
 
-def _voronoi(rows: DataFrame, level: int, pivots: int) -> DataFrame | None:
+def _voronoi(rows: DataFrame, level: int, pivots: int, need: int) -> DataFrame | None:
     """The rows with the regions of their nearest pivot and of the pivots within its window; None if the pivots are too large."""
     slot = F.pmod(F.xxhash64("set_id", F.lit(level)), F.lit(pivots))
     chosen = rows.groupBy("region", slot.alias("slot")).agg(F.min("set_id").alias("set_id"))
@@ -216,7 +257,7 @@ def _voronoi(rows: DataFrame, level: int, pivots: int) -> DataFrame | None:
                     common = int(np.isin(s, p, assume_unique=True).sum())
                     far.append(1 - common / (len(s) + len(p) - common))
                 for (c, _), d in zip(centres, far):
-                    if d <= min(far) + 2 * RADIUS + 1e-9:
+                    if d <= min(far) + 2 * (1 - need / OF) + 1e-9:
                         regions.append(f"{region}/{c}")
                         take.append(row)
             rest = batch.take(pa.array(take, pa.int64()))
@@ -240,7 +281,9 @@ def _comparisons(rows: DataFrame) -> float:
     return held.agg(F.sum(F.col("held") * F.col("held"))).first()[0] or 0.0
 
 
-def divide(rows: DataFrame, max_sets: int = REGION_SETS, max_entries: int = REGION_ENTRIES, pivots: int = PIVOTS, levels: int = 2) -> DataFrame:
+def divide(
+    rows: DataFrame, max_sets: int = REGION_SETS, max_entries: int = REGION_ENTRIES, pivots: int = PIVOTS, levels: int = 2, need: int = NEED
+) -> DataFrame:
     """Rows (region, set_id, n, items) in regions that one task can join; linked sets meet in at least one of them."""
     done = None
     for level in range(levels + 1):
@@ -250,7 +293,7 @@ def divide(rows: DataFrame, max_sets: int = REGION_SETS, max_entries: int = REGI
         small = join_small(rows, large.select("region"), "region", "left_anti")
         done = small if done is None else done.unionByName(small)
         rest = materialize(join_small(rows, large.select("region"), "region", "left_semi"))
-        split = _voronoi(rest, level, pivots) if level < levels else None
+        split = _voronoi(rest, level, pivots, need) if level < levels else None
         split = None if split is None else materialize(split)
         if split is None or _comparisons(split) > WORTH * _comparisons(rest):
             rows = _blocks(rest, large, max_sets, max_entries)
@@ -264,51 +307,50 @@ def _id_key(*columns: str):
     return F.struct(*[F.col(c).alias(f"k{i}") for i, c in enumerate(columns)])
 
 
-def _labelled(docs: DataFrame, **limits) -> DataFrame:
+def _labelled(docs: DataFrame, k: int = K, need: int = NEED, **limits) -> DataFrame:
     """(doc_id, text_key, n_shingles, set_id, root, component_id): one row per document; text_key is a hash of the text."""
     texts = docs.select(
         F.col("doc_id").cast("long").alias("doc_id"),
         F.col("text").cast("string").alias("text"),
         F.xxhash64(F.col("text").cast("string")).alias("text_key"),
     )
-    rows = materialize(texts.mapInArrow(_summaries, "doc_id long, text_key long, n_shingles long, set_id long, keys array<long>"))
+    rows = materialize(texts.mapInArrow(lambda b: _summaries(b, k), "doc_id long, text_key long, n_shingles long, set_id long"))
     owners = materialize(rows.where("n_shingles > 0").groupBy("set_id").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "text_key")).alias("owner")))
 
-    keyed = rows.select("set_id", F.explode("keys").alias("key")).repartition("key")
-    ends = keyed.groupBy("key").agg(F.min("set_id").alias("low"), F.max("set_id").alias("high")).where("low <> high")
-    shared = keyed.join(ends.select("key", "low"), "key").select(F.col("set_id").alias("u"), F.col("low").alias("v"))
-    families = components(shared.where("u <> v")).withColumnRenamed("node", "set_id")
-
-    wanted = families.join(owners, "set_id").select("owner.doc_id", "owner.text_key")
-    wanted = materialize(wanted.select(_id_key("doc_id", "text_key").alias("id_key")))
-    active = join_small(texts.withColumn("id_key", _id_key("doc_id", "text_key")), wanted, "id_key", "left_semi")
-    sets = active.select("text").mapInArrow(_whole_sets, "set_id long, n long, items binary")
-    sets = sets.dropDuplicates(["set_id"]).join(families, "set_id").select(F.col("root").cast("string").alias("region"), "set_id", "n", "items")
-    regions = divide(materialize(sets), **limits)
+    # computed from the texts again: stored keys would take as much disk as the texts; read once, as a second reader would
+    # shuffle them a second time
+    keyed = texts.select("text").mapInArrow(lambda b: _keyed(b, k, need), "set_id long, key long").repartition("key")
+    shared = keyed.sortWithinPartitions("key").mapInArrow(_edges, "u long, v long")
+    families = components(shared).withColumnRenamed("node", "set_id")
+
+    wanted = families.join(owners, "set_id").select("owner.doc_id", "owner.text_key", F.col("root").cast("string").alias("region"))
+    wanted = materialize(wanted.select(_id_key("doc_id", "text_key").alias("id_key"), "region"))
+    active = join_small(texts.withColumn("id_key", _id_key("doc_id", "text_key")), wanted, "id_key", "inner").dropDuplicates(["id_key"])
+    sets = active.select("region", "text").mapInArrow(lambda b: _whole_sets(b, k), "region string, set_id long, n long, items binary")
+    regions = divide(materialize(sets), need=need, **limits)
     links = regions.repartition("region").sortWithinPartitions("region").select("region", "set_id", "items")
-    roots = components(links.mapInArrow(_join_regions, "u long, v long"))
+    roots = components(links.mapInArrow(lambda b: _join_regions(b, need), "u long, v long"))
 
     merged = owners.join(roots.withColumnRenamed("node", "set_id"), "set_id", "left").withColumn("root", F.coalesce("root", "set_id"))
     least = merged.groupBy("root").agg(F.min("owner.doc_id").alias("component_id"))
     label = materialize(merged.join(least, "root").select("set_id", "root", "component_id"))
     return (
-        rows.drop("keys")
-        .join(label, "set_id", "left")
+        rows.join(label, "set_id", "left")
         .withColumn("component_id", F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id")))
     )
 
 
-def classes(docs: DataFrame, **limits) -> DataFrame:
-    """(doc_id, n_shingles, component_id): one row per document."""
-    return _labelled(docs, **limits).select("doc_id", "n_shingles", "component_id")
+def classes(docs: DataFrame, k: int = K, need: int = NEED, **limits) -> DataFrame:
+    """(doc_id, n_shingles, component_id): one row per document; links at ``need`` percent of k-word shingles."""
+    return _labelled(docs, k, need, **limits).select("doc_id", "n_shingles", "component_id")
 
 
-def deduplicate(docs: DataFrame, **limits) -> DataFrame:
+def deduplicate(docs: DataFrame, k: int = K, need: int = NEED, **limits) -> DataFrame:
     """One document of each component with all its columns: the one of least id, and of least text hash should ids repeat.
 
     Texts without words link with nothing, so all of them stay.
     """
-    found = materialize(_labelled(docs, **limits).where("n_shingles > 0").withColumn("id_key", _id_key("doc_id", "text_key")))
+    found = materialize(_labelled(docs, k, need, **limits).where("n_shingles > 0").withColumn("id_key", _id_key("doc_id", "text_key")))
     first = F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "text_key")).alias("keeper")
     keepers = found.groupBy("root").agg(first).select(_id_key("keeper.doc_id", "keeper.text_key").alias("id_key"))
     dropped = materialize(found.join(keepers, "id_key", "left_anti").select("id_key").distinct())

@@ -118,3 +118,60 @@ def test_odd_rows(spark):
     assert own_columns_kept(docs, out) and out.schema.names == docs.schema.names
     assert sorted(str(r.doc_id) for r in out.collect()) == sorted(["None", "None", "1", "2", "3", "4", "6", "8", "9", "10"])
     assert jaccard_join.classes(docs.where("false")).count() == 0 and jaccard_join.deduplicate(docs.where("false")).count() == 0
+
+
+def plain_groups(rows, k, need):
+    """Documents with words and the least id of their component, by all pairs."""
+    sets = {}
+    for d, t in rows:
+        w = re.findall(r"[^\x20\x09-\x0D]+", lower(t or ""))
+        if w:
+            sets[d] = {tuple(w[i : i + k]) for i in range(max(1, len(w) - k + 1))}
+    root = {d: d for d in sets}
+
+    def find(d):
+        while root[d] != d:
+            d = root[d]
+        return d
+
+    for a, b in combinations(sorted(sets), 2):
+        x, y = sets[a], sets[b]
+        if min(len(x), len(y)) * 100 >= max(len(x), len(y)) * need and 100 * len(x & y) >= need * len(x | y):
+            low, high = sorted((find(a), find(b)))
+            root[high] = low
+    return {d: find(d) for d in sets}
+
+
+@pytest.mark.parametrize("limits", [{}, {"max_sets": 6}, {"max_entries": 900}])
+@pytest.mark.parametrize("k, need", [(5, 80), (2, 70)])
+def test_other_widths_and_similarities_equal_brute_force(spark, k, need, limits):
+    rows = corpus(4)
+    got = jaccard_join.classes(spark.createDataFrame(rows, "doc_id long, text string"), k=k, need=need, **limits)
+    assert {r.doc_id: r.component_id for r in got.collect() if r.n_shingles} == plain_groups(rows, k, need)
+
+
+def test_linked_sets_share_a_key_at_lower_similarity():
+    rng = np.random.default_rng(6)
+    for n in [*range(4, 60), 100, 300, 611, 1500]:
+        for _ in range(5):
+            common = rng.integers(1, 2**63, 3 * n).astype(np.uint64)
+            total = n + int(rng.integers(0, n // 4 + 1))
+            d = jaccard_join.most_difference(n + total, 80)
+            d -= (n + total - d) % 2
+            shared = (n + total - d) // 2
+            if shared > n or d <= 0:
+                continue
+            sets = [np.unique(x) for x in (common[:n], np.concatenate([common[:shared], common[n : n + total - shared]]))]
+            keys = [jaccard_join.part_keys(x, 80) for x in sets]
+            assert set(keys[0].tolist()) & set(keys[1].tolist()), (n, total, d)
+            assert all(len(x) < 30 or len(y) <= 2 * len(x) for x, y in zip(sets, keys)), (n, total)
+
+
+def test_the_pipeline_drops_near_copies_at_five_words_and_four_fifths(spark, sf_dir):
+    import corpus_pipeline
+
+    rows = corpus(9)
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    kept = sorted(r.doc_id for r in dict(corpus_pipeline.STAGES)["near copies"](spark, docs, sf_dir).collect())
+    groups = plain_groups(rows, 5, 80)
+    assert kept == sorted({*groups.values(), 1, 2, 3}) and len(set(groups.values())) < len(set(plain_groups(rows, 3, 90).values()))
