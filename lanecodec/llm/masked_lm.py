@@ -1,13 +1,14 @@
 """Masked pseudo-likelihood scores from a bidirectional window network trained in NumPy.
 
-Every token is predicted from the two tokens before and the two after it. A word is one of the most frequent words of the
-corpus or one of a fixed number of buckets for the rest; the network sums one embedding per place of the window, applies
-tanh, and predicts the token's code along a balanced binary tree, so a prediction costs the logarithm of the vocabulary.
-Within a bucket all of its distinct words are equally likely. The summed log-probabilities of all tokens score a document.
+Every token is predicted from the two tokens before and the two after it. Every word that the corpus holds at least MIN_COUNT
+times has a code of its own, so the vocabulary, the depth of the tree and the tables of the network grow with the corpus; rarer
+words share a fixed number of buckets. The network sums one embedding per place of the window, applies tanh, and predicts the
+token's code along a balanced binary tree, so a prediction costs the logarithm of the vocabulary. Within a bucket all of its
+distinct words are equally likely. The summed log-probabilities of all tokens score a document.
 
-Vocabulary counts come from every word of the corpus. Every task trains the network on all tokens of its documents, and the
-tasks' weights are averaged by tokens in two levels of sums, so what is gathered grows with the input while no task or driver
-holds more than one network.
+Vocabulary counts come from every word of the corpus. Every task trains the network on all tokens of its documents and sends
+the changes of the rows of the tables that it used, in half precision; each row gets the mean of the tasks' changes weighted by
+their uses of it, summed by slices of the tables. A task and the driver hold one network, which grows with the vocabulary.
 
 Defined results: null and empty texts have no tokens, score 0 and a null mean; repeated rows score alike; an empty table
 gives no rows; columns other than doc_id and text are not read.
@@ -24,19 +25,19 @@ from pyspark.sql import DataFrame, functions as F
 from .common import materialize, slices
 from .shingles import word_fingerprints
 
+#: Least depth of the tree and its codes; more words make it deeper.
 DEPTH = 10
 CODES = 1 << DEPTH
 BUCKETS = 128
-WORDS = CODES - BUCKETS
+#: Words with fewer occurrences are in buckets.
+MIN_COUNT = 5
 WIDTH = 16
 PLACES = (-2, -1, 1, 2)
 BATCH = 2048
-SLICES = 16
-FANOUT = 64
+#: Rows of the tables in a slice.
+SLICE = 512
 SEED = 11
 
-_PATH_SHIFT = np.arange(DEPTH - 1, -1, -1)
-
 
 class Vocabulary:
     """Codes by word fingerprint; log of one over the distinct words of each code; share of each code in the corpus."""
@@ -45,43 +46,47 @@ class Vocabulary:
         self.frequent = np.sort(frequent)
         self.inside = -np.log(np.maximum(distinct, 1.0))
         self.counts = counts
+        self.size = len(counts)
 
     def codes(self, words: np.ndarray) -> np.ndarray:
-        bucket = (words.view(np.uint64) % np.uint64(BUCKETS)).astype(np.int64) + WORDS
+        bucket = (words.view(np.uint64) % np.uint64(BUCKETS)).astype(np.int64) + self.size - BUCKETS
         if not len(self.frequent):
             return bucket
         at = np.minimum(np.searchsorted(self.frequent, words), len(self.frequent) - 1)
         return np.where(self.frequent[at] == words, at, bucket)
 
 
-def _nodes(codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Tree nodes on the way to each code, and the turns taken there as +1 or -1."""
-    heap = codes + CODES
-    return (heap[:, None] >> (_PATH_SHIFT + 1)) - 1, 1.0 - 2.0 * ((heap[:, None] >> _PATH_SHIFT) & 1).astype(np.float32)
+def _nodes(codes: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
+    """Tree nodes on the way to each of ``size`` codes, and the turns taken there as +1 or -1."""
+    heap = codes + size
+    shift = np.arange(size.bit_length() - 2, -1, -1)
+    return (heap[:, None] >> (shift + 1)) - 1, 1.0 - 2.0 * ((heap[:, None] >> shift) & 1).astype(np.float32)
 
 
 def initial(vocabulary: Vocabulary) -> dict[str, np.ndarray]:
     """Small random embeddings and node biases that give each code its share of the corpus."""
-    rng = np.random.default_rng(SEED)
-    mass = np.zeros(2 * CODES)
-    mass[CODES:] = vocabulary.counts + 0.5
-    for i in range(CODES - 1, 0, -1):
-        mass[i] = mass[2 * i] + mass[2 * i + 1]
-    bias = np.log(mass[2 : 2 * CODES : 2] / mass[3 : 2 * CODES : 2])
+    rng, size = np.random.default_rng(SEED), vocabulary.size
+    mass = np.zeros(2 * size)
+    mass[size:] = vocabulary.counts + 0.5
+    level = size // 2
+    while level:
+        mass[level : 2 * level] = mass[2 * level : 4 * level : 2] + mass[2 * level + 1 : 4 * level : 2]
+        level //= 2
+    bias = np.log(mass[2 : 2 * size : 2] / mass[3 : 2 * size : 2])
     return {
-        "embed": rng.normal(0, 0.1, (len(PLACES), CODES + 1, WIDTH)).astype(np.float32),
-        "node": np.zeros((CODES, WIDTH), np.float32),
+        "embed": 0.1 * rng.standard_normal((len(PLACES), size + 1, WIDTH), np.float32),
+        "node": np.zeros((size, WIDTH), np.float32),
         "bias": np.append(bias, 0).astype(np.float32),
     }
 
 
-def _context(codes: np.ndarray, bounds: np.ndarray, at: np.ndarray) -> np.ndarray:
-    """Codes in the window around the tokens ``at``; CODES outside the token's own text. bounds: the text's first and last token + 1."""
+def _context(codes: np.ndarray, bounds: np.ndarray, at: np.ndarray, size: int) -> np.ndarray:
+    """Codes in the window around the tokens ``at``; ``size`` outside the token's own text. bounds: the text's first and last token + 1."""
     out = np.empty((len(at), len(PLACES)), np.int64)
     for i, p in enumerate(PLACES):
         near = at + p
         inside = (near >= bounds[:, 0]) & (near < bounds[:, 1])
-        out[:, i] = np.where(inside, codes[np.clip(near, 0, len(codes) - 1)], CODES)
+        out[:, i] = np.where(inside, codes[np.clip(near, 0, len(codes) - 1)], size)
     return out
 
 
@@ -93,32 +98,44 @@ def _hidden(model: dict, context: np.ndarray) -> np.ndarray:
 
 
 def log_probabilities(model: dict, codes: np.ndarray, context: np.ndarray) -> np.ndarray:
-    node, turn = _nodes(codes)
+    node, turn = _nodes(codes, len(model["node"]))
     h = _hidden(model, context)
     z = (np.einsum("td,tkd->tk", h, model["node"][node]) + model["bias"][node]) * turn
     return -np.logaddexp(np.float32(0), -z).sum(1)
 
 
-def train_step(model: dict, memory: dict, codes: np.ndarray, context: np.ndarray, rate: float = 0.1) -> None:
-    """One Adagrad step on a batch."""
-    node, turn = _nodes(codes)
+def train_step(model: dict, memory: dict, codes: np.ndarray, context: np.ndarray, rate: float = 0.1, uses: dict | None = None) -> None:
+    """One Adagrad step on a batch, on the rows that it touches; ``uses`` counts the uses of each row."""
+    size = len(model["node"])
+    node, turn = _nodes(codes, size)
     h = _hidden(model, context)
     w = model["node"][node]
     z = np.einsum("td,tkd->tk", h, w) + model["bias"][node]
     pull = (turn / (1 + np.exp(turn * z))).astype(np.float32)  # ascent
     back = np.einsum("tk,tkd->td", pull, w) * (1 - h * h)
-    flat = node.ravel()
-    gn = np.zeros_like(model["node"])
-    spread = np.repeat(h, DEPTH, 0) * pull.ravel()[:, None]
-    for d in range(WIDTH):
-        gn[:, d] = np.bincount(flat, spread[:, d], CODES)
-    grads = {"node": gn, "bias": np.bincount(flat, pull.ravel(), CODES).astype(np.float32), "embed": np.zeros_like(model["embed"])}
-    for i in range(len(PLACES)):
-        for d in range(WIDTH):
-            grads["embed"][i][:, d] = np.bincount(context[:, i], back[:, d], CODES + 1)
-    for k, g in grads.items():
-        memory[k] += g * g
-        model[k] += rate * g / (np.sqrt(memory[k]) + 1e-6)
+
+    def step(k: str, rows: np.ndarray, g: np.ndarray) -> None:
+        m, v = memory[k].reshape(-1, *g.shape[1:]), model[k].reshape(-1, *g.shape[1:])
+        grown = m[rows] + g * g
+        m[rows] = grown
+        v[rows] += rate * g / (np.sqrt(grown) + 1e-6)
+
+    def grouped(index: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        order = np.argsort(index)
+        at = index[order]
+        begin = np.flatnonzero(np.concatenate([[True], at[1:] != at[:-1]]))
+        return order, at[begin], begin, np.diff(np.append(begin, len(at)))
+
+    flat = pull.ravel()
+    order, rows, begin, n = grouped(node.ravel())
+    step("node", rows, np.add.reduceat(h[order // node.shape[1]] * flat[order, None], begin, axis=0))
+    step("bias", rows, np.add.reduceat(flat[order], begin))
+    if uses is not None:
+        uses["node"][rows] += n
+    order, rows, begin, n = grouped((context + np.arange(len(PLACES)) * (size + 1)).ravel())
+    step("embed", rows, np.add.reduceat(back[order // len(PLACES)], begin, axis=0))
+    if uses is not None:
+        uses["embed"][rows] += n
 
 
 def _tokens(texts: list[bytes | None]) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
@@ -142,77 +159,96 @@ def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def vocabulary(docs: DataFrame) -> Vocabulary:
-    """Counts of all words of all texts, by fingerprint; the driver gets the frequent words and one row per bucket."""
+    """Counts of all words of all texts, by fingerprint; the driver gets the words of MIN_COUNT and one row per bucket."""
     words = docs.select("text").mapInArrow(_count, "word long, n long")
     counts = materialize(words.groupBy("word").agg(F.sum("n").alias("n")))
-    top = counts.orderBy(F.col("n").desc(), "word").limit(WORDS).collect()
-    frequent = np.sort(np.array([r["word"] for r in top], np.int64))
-    share = dict((r["word"], r["n"]) for r in top)
-    distinct, totals = np.ones(CODES), np.zeros(CODES)
-    totals[: len(frequent)] = [share[w] for w in frequent.tolist()]
+    top = counts.where(F.col("n") >= MIN_COUNT).toArrow()
+    found, shares = top["word"].to_numpy(), top["n"].to_numpy()
+    order = np.argsort(found)
+    size = max(CODES, 1 << (len(found) + BUCKETS - 1).bit_length())
+    distinct, totals = np.ones(size), np.zeros(size)
+    totals[: len(found)] = shares[order]
     unsigned = F.pmod(F.col("word"), F.lit(BUCKETS)).cast("int")  # a power of two, so equal to the unsigned remainder
-    for r in counts.groupBy(unsigned.alias("b")).agg(F.count(F.lit(1)).alias("d"), F.sum("n").alias("n")).collect():
-        distinct[WORDS + r["b"]], totals[WORDS + r["b"]] = r["d"], r["n"]
-    inside = frequent.view(np.uint64) % np.uint64(BUCKETS)
-    for w, b in zip(frequent.tolist(), inside.astype(int).tolist()):
-        distinct[WORDS + b] -= 1
-        totals[WORDS + b] -= share[w]
-    return Vocabulary(frequent, distinct, np.maximum(totals, 0))
+    rare = counts.where(F.col("n") < MIN_COUNT).groupBy(unsigned.alias("b")).agg(F.count(F.lit(1)).alias("d"), F.sum("n").alias("n"))
+    for r in rare.collect():
+        distinct[size - BUCKETS + r["b"]], totals[size - BUCKETS + r["b"]] = r["d"], r["n"]
+    return Vocabulary(found[order], distinct, totals)
+
 
+def _rows(model: dict) -> np.ndarray:
+    """The tables as rows of WIDTH + 1 numbers: embeddings by place and code, with a zero, then nodes with their biases."""
+    embed = model["embed"].reshape(-1, WIDTH)
+    nodes = np.concatenate([model["node"], model["bias"][:, None]], 1)
+    return np.concatenate([np.concatenate([embed, np.zeros((len(embed), 1), np.float32)], 1), nodes])
 
-def _pack(model: dict) -> np.ndarray:
-    return np.concatenate([model[k].ravel() for k in ("embed", "node", "bias")]).astype(np.float64)
 
+_PART = np.dtype([("row", "<u2"), ("uses", "<f4"), ("change", "<f2", (WIDTH + 1,))])
 
-def _unpack(flat: np.ndarray) -> dict[str, np.ndarray]:
-    a, b = len(PLACES) * (CODES + 1) * WIDTH, CODES * WIDTH
-    shapes = (("embed", flat[:a], (len(PLACES), CODES + 1, WIDTH)), ("node", flat[a : a + b], (CODES, WIDTH)), ("bias", flat[a + b :], (CODES,)))
-    return {k: v.reshape(s).astype(np.float32) for k, v, s in shapes}
+
+def _mean(parts: list[bytes]) -> np.ndarray:
+    """Mean changes of the rows of a slice."""
+    uses, total = np.zeros((SLICE, 1)), np.zeros((SLICE, WIDTH + 1))
+    for part in parts:
+        x = np.frombuffer(part, _PART)
+        uses[x["row"], 0] += x["uses"]
+        total[x["row"]] += x["change"].astype(np.float64) * x["uses"][:, None]
+    return (total / np.maximum(uses, 1)).astype(np.float32)
 
 
 def train(docs: DataFrame, words: Vocabulary) -> dict[str, np.ndarray]:
-    """The token-weighted mean of the networks that the tasks trained on their documents."""
-    start = initial(words)
+    """Each row of the tables is the mean of what the tasks made of it on their documents, weighted by its uses."""
+    sent = docs.sparkSession.sparkContext.broadcast(words)
 
     def local(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        model = {k: v.copy() for k, v in start.items()}
-        memory = {k: np.full_like(v, 1e-2) for k, v in start.items()}
-        seen = 0
+        words, model = sent.value, None
         for batch in slices(batches):
             for _, tokens, first in _tokens(batch.column(0).cast(pa.binary()).to_pylist()):
+                if model is None:
+                    model = initial(words)
+                    memory = {k: np.full_like(v, 1e-2) for k, v in model.items()}
+                    uses = {k: np.zeros(model[k].size // WIDTH, np.int64) for k in ("embed", "node")}
                 codes = words.codes(tokens.view(np.int64))
                 bounds = np.repeat(np.stack([first[:-1], first[1:]], 1), np.diff(first), 0)
                 for i in range(0, len(codes), BATCH):
                     part = np.arange(i, min(i + BATCH, len(codes)))
-                    train_step(model, memory, codes[part], _context(codes, bounds[part], part))
-                seen += len(codes)
-        if seen:
-            flat = _pack(model) * seen
-            cut = np.array_split(flat, SLICES)
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(range(SLICES), pa.int32()), pa.array([float(seen)] * SLICES), pa.array([c.astype(np.float32).tobytes() for c in cut], pa.binary())],
-                names=["slice", "weight", "part"],
-            )
+                    train_step(model, memory, codes[part], _context(codes, bounds[part], part, words.size), uses=uses)
+        if model is None:
+            return
+        n, rows = np.concatenate([uses["embed"], uses["node"]]), _rows(model) - _rows(initial(words))
+        for at in range(0, len(n), SLICE):
+            some = np.flatnonzero(n[at : at + SLICE])
+            if len(some):
+                out = np.empty(len(some), _PART)
+                out["row"], out["uses"], out["change"] = some, n[at + some], rows[at + some]
+                yield pa.RecordBatch.from_arrays([pa.array([at // SLICE], pa.int32()), pa.array([out.tobytes()], pa.binary())], names=["slice", "part"])
 
     def add(table: pa.Table) -> pa.Table:
-        total = sum(np.frombuffer(x, np.float32).astype(np.float64) for x in table["part"].to_pylist())
-        return pa.table(
-            {"slice": table["slice"][:1], "weight": pa.array([sum(table["weight"].to_pylist())]), "part": pa.array([total.astype(np.float32).tobytes()], pa.binary())}
-        )
-
-    schema = "slice int, weight double, part binary"
-    parts = docs.select("text").mapInArrow(local, schema).withColumn("fan", F.pmod(F.spark_partition_id(), F.lit(FANOUT)))
-    sums = parts.groupBy("slice", "fan").applyInArrow(lambda t: add(t.drop_columns("fan")), schema).groupBy("slice").applyInArrow(add, schema)
-    rows = sorted(sums.collect(), key=lambda r: r["slice"])  # one network
-    if not rows:
-        return start
-    return _unpack(np.concatenate([np.frombuffer(r["part"], np.float32).astype(np.float64) / r["weight"] for r in rows]))
+        return pa.table({"slice": table["slice"][:1], "part": pa.array([_mean(table["part"].to_pylist()).tobytes()], pa.binary())})
+
+    schema = "slice int, part binary"
+    sums = docs.select("text").mapInArrow(local, schema).groupBy("slice").applyInArrow(add, schema)
+    model = initial(words)
+    embed, border = model["embed"].reshape(-1, WIDTH), len(PLACES) * (words.size + 1)
+    for r in sums.toLocalIterator():  # one network, added to in place
+        change = np.frombuffer(r["part"], np.float32).reshape(SLICE, -1)
+        at = r["slice"] * SLICE
+        inside = max(0, min(border - at, SLICE))  # a slice may hold the last embeddings and the first nodes
+        embed[at : at + inside] += change[:inside, :WIDTH]
+        node = at + inside - border
+        if inside < SLICE:
+            part = model["node"][node : node + SLICE - inside]
+            part += change[inside : inside + len(part), :WIDTH]
+            model["bias"][node : node + SLICE - inside] += change[inside : inside + len(part), WIDTH]
+    sent.unpersist()
+    return model
 
 
 def score(docs: DataFrame, words: Vocabulary, model: dict[str, np.ndarray]) -> DataFrame:
     """(doc_id, n_tokens, log_probability, mean_log_probability) over every token of the whole text."""
+    sent = docs.sparkSession.sparkContext.broadcast((words, model))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        words, model = sent.value
         for batch in slices(batches):
             n, total = np.zeros(batch.num_rows, np.int64), np.zeros(batch.num_rows)
             for at, tokens, first in _tokens(batch.column(1).cast(pa.binary()).to_pylist()):
@@ -222,7 +258,7 @@ def score(docs: DataFrame, words: Vocabulary, model: dict[str, np.ndarray]) -> D
                 bounds = np.stack([first[:-1], first[1:]], 1)
                 for i in range(0, len(codes), 8192):
                     part = np.arange(i, min(i + 8192, len(codes)))
-                    found = log_probabilities(model, codes[part], _context(codes, bounds[text[part]], part)) + words.inside[codes[part]]
+                    found = log_probabilities(model, codes[part], _context(codes, bounds[text[part]], part, words.size)) + words.inside[codes[part]]
                     total[at : at + len(size)] += np.bincount(text[part], found, len(size))
                 n[at : at + len(size)] = size
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n), pa.array(total)], names=["doc_id", "n_tokens", "log_probability"])

@@ -53,3 +53,17 @@ def test_odd_rows(spark):
     assert len(rows) == docs.count()
     assert all((r.mean_log_probability is None) == (r.n_tokens == 0) and r.log_probability <= 0 for r in rows)
     assert masked_lm.score_corpus(docs.where("false")).count() == 0
+
+
+def test_the_vocabulary_grows_with_the_corpus(spark):
+    """Beyond 1024 codes every word that is no rarity has its own, and two words of one former bucket get their own scores."""
+    rows = [(i, " ".join(f"w{(i * 40 + j) % 4000}" for j in range(40))) for i in range(600)] + [(9999, "once only")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    words = masked_lm.vocabulary(docs)
+    assert len(words.frequent) == 4000 and words.size == 8192
+    codes = words.codes(words.frequent)
+    assert len(set(codes.tolist())) == 4000 and (words.counts[codes] == 6).all() and words.counts.sum() == 24002
+    model = masked_lm.train(docs, words)
+    assert len(model["node"]) == 8192 and model["embed"].shape[1] == 8193
+    context = np.tile([[1, 2, 3, 4]], (8192, 1))
+    assert abs(np.exp(masked_lm.log_probabilities(model, np.arange(8192), context)).sum() - 1) < 1e-2
