@@ -1,14 +1,20 @@
-"""Shingle sets of whole texts as sorted arrays of 64-bit fingerprints, computed for many texts at once."""
+"""Shingle sets of whole texts as sorted arrays of 64-bit fingerprints, computed for many texts at once.
+
+A text costs about 30 bytes of NumPy arrays a byte while it is worked on, so a text of 100 MB needs a worker of some 3 GB.
+"""
 
 from __future__ import annotations
 
+from hashlib import blake2b
+
 import numpy as np
 
 _U = np.uint64
-_BASE = 0x9E3779B97F4A7C15 | 1
-_INVERSE = pow(_BASE, -1, 2**64)
 _CHUNK = 1 << 20
-_powers: dict[str, np.ndarray] = {}
+#: Words of more bytes are hashed one by one.
+_LONG_WORD = 256
+#: Low bytes of a 64-bit word, by their number.
+_LOW = np.array([(1 << (8 * i)) - 1 for i in range(9)], _U)
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -19,28 +25,31 @@ def mix(x: np.ndarray) -> np.ndarray:
         return x ^ (x >> _U(31))
 
 
-def _table(name: str, base: int, n: int) -> np.ndarray:
-    have = _powers.get(name)
-    if have is None or len(have) < n:
-        with np.errstate(over="ignore"):
-            table = np.full(max(n, _CHUNK), base, _U)
-            table[0] = 1
-            have = _powers[name] = np.multiply.accumulate(table)
-    return have
-
-
 def word_fingerprints(data: bytes) -> tuple[np.ndarray, np.ndarray]:
-    """(fingerprint, start) of each word of ASCII-lower-cased bytes; a fingerprint depends on the word's bytes alone."""
-    raw = np.frombuffer(data, np.uint8)
-    raw = raw + ((raw >= 65) & (raw <= 90)).astype(np.uint8) * np.uint8(32)
-    solid = ~((raw == 32) | ((raw >= 9) & (raw <= 13)))
+    """(fingerprint, start) of each word of ASCII-lower-cased bytes; a fingerprint depends on the word's bytes alone.
+
+    The bytes go in by eights, each through a mixer that isn't linear; very long words go through BLAKE2.
+    """
+    raw = np.zeros(len(data) + 8, np.uint8)
+    raw[: len(data)] = np.frombuffer(data, np.uint8)
+    raw += ((raw >= 65) & (raw <= 90)).astype(np.uint8) * np.uint8(32)
+    body = raw[: len(data)]
+    solid = ~((body == 32) | ((body >= 9) & (body <= 13)))
     edge = np.diff(solid.astype(np.int8), prepend=np.int8(0), append=np.int8(0))
     start, end = np.flatnonzero(edge == 1), np.flatnonzero(edge == -1)
+    size = end - start
+    eight = np.ndarray((len(data) + 1,), "<u8", raw.data, strides=(1,))  # the eight bytes from every place on
     with np.errstate(over="ignore"):
-        sums = np.zeros(len(raw) + 1, _U)
-        np.cumsum((raw.astype(_U) + _U(1)) * _table("power", _BASE, len(raw))[: len(raw)], out=sums[1:])
-        value = (sums[end] - sums[start]) * _table("inverse", _INVERSE, len(raw))[start]
-        return mix(value + (end - start).astype(_U) * _U(0xD6E8FEB86659FD93)), start
+        out = mix((eight[start] & _LOW[np.minimum(size, 8)]) ^ (size.astype(_U) * _U(0xD6E8FEB86659FD93)))
+        rest, at = np.flatnonzero((size > 8) & (size <= _LONG_WORD)), 8
+        while len(rest):
+            piece = eight[start[rest] + at] & _LOW[np.minimum(size[rest] - at, 8)]
+            out[rest] = mix(out[rest] * _U(0x9E3779B97F4A7C15) ^ piece)
+            at += 8
+            rest = rest[size[rest] > at]
+    for i in np.flatnonzero(size > _LONG_WORD):
+        out[i] = int.from_bytes(blake2b(body[start[i] : end[i]].tobytes(), digest_size=8).digest(), "little")
+    return out, start
 
 
 def _shingle_chunk(texts: list[bytes], k: int) -> list[np.ndarray]:
@@ -85,6 +94,13 @@ def shingle_sets(texts: list[bytes | None], k: int = 3) -> list[np.ndarray]:
 
 def set_fingerprint(s: np.ndarray) -> int:
     """One signed 64-bit number for a whole set."""
+    return set_name(s)[0]
+
+
+def set_name(s: np.ndarray) -> tuple[int, int]:
+    """Two independent signed 64-bit numbers for a whole set; sets of one name count as equal."""
     with np.errstate(over="ignore"):
-        total = mix(s + _U(0x2545F4914F6CDD1D)).sum(dtype=_U) + _U(len(s)) * _U(0x9FB21C651E98DF25)
-        return int(mix(np.array([total], _U)).view(np.int64)[0])
+        first = mix(s + _U(0x2545F4914F6CDD1D)).sum(dtype=_U) + _U(len(s)) * _U(0x9FB21C651E98DF25)
+        second = mix(mix(s ^ _U(0x5851F42D4C957F2D)) + _U(0x14057B7EF767814F)).sum(dtype=_U) ^ _U(len(s))
+        a, b = mix(np.array([first, second], _U)).view(np.int64)
+        return int(a), int(b)

@@ -8,7 +8,7 @@ from odd import odd_documents, own_columns_kept
 
 from lanecodec.llm import jaccard_join
 from lanecodec.llm.components import components
-from lanecodec.llm.shingles import shingle_sets
+from lanecodec.llm.shingles import shingle_sets, word_fingerprints
 
 
 def lower(text):
@@ -76,21 +76,87 @@ def test_fingerprints_follow_the_words():
         assert len(np.intersect1d(sets[i], sets[j])) == len(plain_set(texts[i]) & plain_set(texts[j]))
 
 
-def test_linked_sets_share_a_key():
-    rng = np.random.default_rng(5)
-    for n in [*range(9, 60), 100, 300, 611, 1500]:
-        for _ in range(5):
-            common = rng.integers(1, 2**63, 2 * n).astype(np.uint64)
-            total = n + int(rng.integers(0, max(1, n // 9) + 1))
-            d = jaccard_join.most_difference(n + total)
-            d -= (n + total - d) % 2
-            shared = (n + total - d) // 2
-            if shared > n or d < 0:
+@pytest.mark.parametrize("need", [70, 80, 90])
+def test_heads_of_linked_sets_share_enough(need):
+    rng = np.random.default_rng(need)
+    for n in [*range(1, 60), 100, 300, 611, 1500]:
+        for _ in range(8):
+            pool = np.unique(rng.integers(0, 2**63, 3 * n).astype(np.uint64))
+            rng.shuffle(pool)
+            more = int(rng.integers(0, n * (100 - need) // need + 1))
+            less = int(rng.integers(0, n * (100 - need) // 100 + 1))
+            x, y = np.sort(pool[:n]), np.sort(pool[less : n + more])
+            both = n - less
+            if 100 * both < need * (n + more):
                 continue
-            x, y = common[:n], np.concatenate([common[:shared], common[n : n + total - shared]])
-            keys = [set(jaccard_join.part_keys(np.unique(s)).tolist()) for s in (x, y)]
-            if 100 * shared >= 90 * (n + total - shared) and d > 0:
-                assert keys[0] & keys[1], (n, total, d)
+            common = np.sort(rng.choice(pool, len(pool) // 3, replace=False))
+            held = np.intersect1d(jaccard_join.head(x, common, need), jaccard_join.head(y, common, need))
+            keys = [set(jaccard_join.part_keys(s, common, need).tolist()) for s in (x, y)]
+            assert keys[0] & keys[1] or (x.tolist() == y.tolist()) or len(np.setxor1d(x, y)) == 0
+            assert len(held) >= max(jaccard_join.least_shared(len(x), need), jaccard_join.least_shared(len(y), need)) > 0
+
+
+def test_words_that_collide_under_polynomials_differ():
+    for n in (1024, 2048, 4096):
+        a = "".join("ab"[bin(i).count("1") % 2] for i in range(n))
+        b = a.translate(str.maketrans("ab", "ba"))
+        sets = shingle_sets([f"x y {a} z {a} {b} {a} x y {b}".encode(), a.encode(), b.encode()])
+        assert [len(s) for s in sets] == [len(plain_set(f"x y {a} z {a} {b} {a} x y {b}")), 1, 1] and sets[1][0] != sets[2][0]
+    assert len({int(word_fingerprints(("w" * i).encode())[0][0]) for i in range(1, 600)}) == 599
+
+
+def test_no_limit_on_the_size_of_a_set():
+    s = np.arange(12_000_000, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+    s.sort()
+    assert len(jaccard_join.head(s, np.zeros(0, np.uint64), 80)) == 2_400_000 + 1 + 1_200_000
+    assert len(jaccard_join.part_keys(s, np.zeros(0, np.uint64), 80)) > 2_400_000
+
+
+def test_regions_are_divided_by_pivots():
+    """A region of several dense groups: the same components as by all pairs, with fewer distances taken."""
+    rng = np.random.default_rng(3)
+    sets, bases = [], [np.unique(rng.integers(0, 2**63, 200).astype(np.uint64)) for _ in range(30)]
+    for i in range(300):
+        s = bases[i % 30].copy()
+        s[rng.integers(0, len(s), int(rng.integers(0, 14)))] = rng.integers(0, 2**63, 1).astype(np.uint64)
+        sets.append(np.unique(s))
+    names = [bytes([i // 256, i % 256]) * 8 for i in range(len(sets))]
+    roots, divided, compared = jaccard_join.join_region(names, sets)
+    root = list(range(len(sets)))
+
+    def find(i):
+        return i if root[i] == i else find(root[i])
+
+    for i, j in combinations(range(len(sets)), 2):
+        both = len(np.intersect1d(sets[i], sets[j]))
+        if 100 * both >= 90 * (len(sets[i]) + len(sets[j]) - both):
+            root[max(find(i), find(j))] = min(find(i), find(j))
+    assert roots == [names[find(i)] for i in range(len(sets))]
+    assert divided > 1 and compared < 300 * 299 / 2
+
+
+def test_a_large_family_is_divided_by_the_cluster(spark):
+    """Many variants of one template and few sets beside them: no set of the template's component is dealt out with all others of it."""
+    rng = random.Random(5)
+    base = [f"w{i}" for i in range(300)]
+    rows = []
+    for i in range(120):
+        w = list(base)
+        w[rng.randrange(300)] = f"x{i}"
+        rows.append((i, " ".join(w)))
+    rows += [(1000 + i, " ".join(base[: 100 + i] + [f"y{i}z{j}" for j in range(150)])) for i in range(5)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    assert sorted(map(tuple, jaccard_join.classes(docs, max_sets=8).collect())) == brute(rows)
+    _, _, held = jaccard_join.families(docs)
+    regions, links = jaccard_join.divide(held, max_sets=8)
+    assert links and regions.count() < 4 * held.count()
+
+
+def test_small_windows_and_few_common_shingles_change_nothing(spark, monkeypatch):
+    rows = corpus(3)
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+    monkeypatch.setattr(jaccard_join, "COMMON", 2)
+    assert sorted(map(tuple, jaccard_join.classes(docs, window=50).collect())) == brute(rows)
 
 
 def test_components_of_stars_paths_and_rings(spark):
@@ -150,23 +216,6 @@ def test_other_widths_and_similarities_equal_brute_force(spark, k, need, limits)
     assert {r.doc_id: r.component_id for r in got.collect() if r.n_shingles} == plain_groups(rows, k, need)
 
 
-def test_linked_sets_share_a_key_at_lower_similarity():
-    rng = np.random.default_rng(6)
-    for n in [*range(4, 60), 100, 300, 611, 1500]:
-        for _ in range(5):
-            common = rng.integers(1, 2**63, 3 * n).astype(np.uint64)
-            total = n + int(rng.integers(0, n // 4 + 1))
-            d = jaccard_join.most_difference(n + total, 80)
-            d -= (n + total - d) % 2
-            shared = (n + total - d) // 2
-            if shared > n or d <= 0:
-                continue
-            sets = [np.unique(x) for x in (common[:n], np.concatenate([common[:shared], common[n : n + total - shared]]))]
-            keys = [jaccard_join.part_keys(x, 80) for x in sets]
-            assert set(keys[0].tolist()) & set(keys[1].tolist()), (n, total, d)
-            assert all(len(x) < 30 or len(y) <= 2 * len(x) for x, y in zip(sets, keys)), (n, total)
-
-
 def test_the_pipeline_drops_near_copies_at_five_words_and_four_fifths(spark, sf_dir):
     import corpus_pipeline
 
