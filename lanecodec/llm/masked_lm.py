@@ -1,59 +1,86 @@
 """Masked pseudo-likelihood scores from a bidirectional window network trained in NumPy.
 
-Every token is predicted from the two tokens before and the two after it. Every word that the corpus holds at least MIN_COUNT
-times has a code of its own, so the vocabulary, the depth of the tree and the tables of the network grow with the corpus; rarer
-words share a fixed number of buckets. The network sums one embedding per place of the window, applies tanh, and predicts the
-token's code along a balanced binary tree, so a prediction costs the logarithm of the vocabulary. Within a bucket all of its
-distinct words are equally likely. The summed log-probabilities of all tokens score a document.
-
-Vocabulary counts come from every word of the corpus. Every task trains the network on all tokens of its documents and sends
-the changes of the rows of the tables that it used, in half precision; each row gets the mean of the tasks' changes weighted by
-their uses of it, summed by slices of the tables. A task and the driver hold one network, which grows with the vocabulary.
-
-Defined results: null and empty texts have no tokens, score 0 and a null mean; repeated rows score alike; an empty table
-gives no rows; columns other than doc_id and text are not read.
+Every token is predicted from the two tokens before and the two after it. The network sums one embedding per place of the
+window, applies tanh, and predicts the token's code along a balanced binary tree, so a prediction costs the logarithm of the
+number of codes. That number grows with the cube root of the corpus: the most frequent words have codes of their own, the
+others share bucket codes. Within a bucket a word has the share of its cell, one of many more cells by its hash, and the cell's
+words are equally likely; so all probabilities of a place sum to one. The summed log-probabilities of all tokens score a document.
+
+Counts of words, codes and cells come from every word of the corpus. Training reads every token once. Documents are dealt by a
+hash to shards of about ``SHARD_TOKENS`` tokens, and shards to rounds. In a round each shard trains the network of the round
+before on its documents, in the order of their hashes, and the next network has the mean of the shards' changes of each row,
+weighted by the shard's uses of it. What a shard does depends on its documents alone, so scores are the same for any
+partitioning. A task and the driver hold one network and the counts of the cells.
+
+Defined results: null and empty texts have no tokens, score 0 and a null mean; repeated rows score alike and are trained on as
+often as they occur, all in one shard; an empty table gives no rows; columns other than doc_id and text are not read.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from math import ceil
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
-from .common import materialize, slices
-from .shingles import word_fingerprints
+from .common import join_small, materialize, slices
+from .shingles import mix, word_fingerprints
 
-#: Least depth of the tree and its codes; more words make it deeper.
-DEPTH = 10
-CODES = 1 << DEPTH
-BUCKETS = 128
-#: Words with fewer occurrences are in buckets.
-MIN_COUNT = 5
-WIDTH = 16
+#: Codes are the power of two from so many times the cube root of the corpus's tokens on, and this many at least.
+GROWTH, LEAST_CODES = 12.0, 1024
+#: One code in so many is a bucket; words with fewer occurrences have none of their own.
+BUCKET_SHARE, MIN_COUNT = 8, 5
+#: Cells of rare words for each code.
+CELLS = 64
+WIDTH = 12
 PLACES = (-2, -1, 1, 2)
-BATCH = 2048
+BATCH = 4096
+#: Tokens that a shard gathers before it trains on them, in whole documents.
+GATHERED = 1 << 16
+SHARD_TOKENS = 2_000_000
+ROUNDS = 4
+#: Levels of the tree whose nodes are multiplied as one matrix.
+TOP = 6
 #: Rows of the tables in a slice.
 SLICE = 512
 SEED = 11
 
 
 class Vocabulary:
-    """Codes by word fingerprint; log of one over the distinct words of each code; share of each code in the corpus."""
+    """Codes by word fingerprint, counts of codes, and counts and distinct words of the cells of rare words."""
 
-    def __init__(self, frequent: np.ndarray, distinct: np.ndarray, counts: np.ndarray):
+    def __init__(self, frequent: np.ndarray, counts: np.ndarray, cells: np.ndarray, distinct: np.ndarray):
         self.frequent = np.sort(frequent)
-        self.inside = -np.log(np.maximum(distinct, 1.0))
-        self.counts = counts
-        self.size = len(counts)
+        self.counts, self.size = counts, len(counts)
+        self.buckets = self.size // BUCKET_SHARE
+        per_bucket = np.maximum(counts[self.size - self.buckets :], 1.0)
+        share = np.maximum(cells, 1.0) / per_bucket[np.arange(len(cells)) % self.buckets] if len(cells) else cells
+        self.inside = np.log(share / np.maximum(distinct, 1.0)).astype(np.float32)
 
     def codes(self, words: np.ndarray) -> np.ndarray:
-        bucket = (words.view(np.uint64) % np.uint64(BUCKETS)).astype(np.int64) + self.size - BUCKETS
+        return self.codes_and_shares(words)[0]
+
+    def codes_and_shares(self, words: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(codes, log shares of the words within their codes)."""
+        cell = cell_of(words, len(self.inside))
+        bucket = cell % self.buckets + self.size - self.buckets
         if not len(self.frequent):
-            return bucket
+            return bucket, self.inside[cell]
         at = np.minimum(np.searchsorted(self.frequent, words), len(self.frequent) - 1)
-        return np.where(self.frequent[at] == words, at, bucket)
+        own = self.frequent[at] == words
+        return np.where(own, at, bucket), np.where(own, np.float32(0), self.inside[cell])
+
+
+def cell_of(words: np.ndarray, cells: int) -> np.ndarray:
+    """Cell of each word; ``cells`` is a power of two, and a cell's bucket is its remainder."""
+    return (mix(words.view(np.uint64)) & np.uint64(cells - 1)).astype(np.int64)
+
+
+def code_count(tokens: int, growth: float = GROWTH) -> int:
+    """Codes of a corpus."""
+    return max(LEAST_CODES, 1 << (ceil(growth * tokens ** (1 / 3)) - 1).bit_length())
 
 
 def _nodes(codes: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
@@ -97,42 +124,57 @@ def _hidden(model: dict, context: np.ndarray) -> np.ndarray:
     return np.tanh(total)
 
 
+def _logits(model: dict, h: np.ndarray, node: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(logits at the nodes of each token, vectors of the nodes below the top levels)."""
+    top = min(TOP, node.shape[1])
+    upper = np.take_along_axis(h @ model["node"][: (1 << top) - 1].T, node[:, :top], 1)
+    w = model["node"][node[:, top:]]
+    return np.concatenate([upper, np.einsum("td,tkd->tk", h, w)], 1) + model["bias"][node], w
+
+
 def log_probabilities(model: dict, codes: np.ndarray, context: np.ndarray) -> np.ndarray:
     node, turn = _nodes(codes, len(model["node"]))
-    h = _hidden(model, context)
-    z = (np.einsum("td,tkd->tk", h, model["node"][node]) + model["bias"][node]) * turn
-    return -np.logaddexp(np.float32(0), -z).sum(1)
+    z = _logits(model, _hidden(model, context), node)[0] * turn
+    return -(np.log1p(np.exp(-np.abs(z))) + np.maximum(-z, 0)).sum(1)
 
 
 def train_step(model: dict, memory: dict, codes: np.ndarray, context: np.ndarray, rate: float = 0.1, uses: dict | None = None) -> None:
     """One Adagrad step on a batch, on the rows that it touches; ``uses`` counts the uses of each row."""
     size = len(model["node"])
     node, turn = _nodes(codes, size)
+    top = min(TOP, node.shape[1])
+    head = (1 << top) - 1
     h = _hidden(model, context)
-    w = model["node"][node]
-    z = np.einsum("td,tkd->tk", h, w) + model["bias"][node]
+    z, w = _logits(model, h, node)
     pull = (turn / (1 + np.exp(turn * z))).astype(np.float32)  # ascent
-    back = np.einsum("tk,tkd->td", pull, w) * (1 - h * h)
+    upper = np.zeros((len(codes), head), np.float32)
+    np.put_along_axis(upper, node[:, :top], pull[:, :top], 1)
+    back = (upper @ model["node"][:head] + np.einsum("tk,tkd->td", pull[:, top:], w)) * (1 - h * h)
 
-    def step(k: str, rows: np.ndarray, g: np.ndarray) -> None:
+    def step(k: str, rows, g: np.ndarray) -> None:
         m, v = memory[k].reshape(-1, *g.shape[1:]), model[k].reshape(-1, *g.shape[1:])
         grown = m[rows] + g * g
         m[rows] = grown
         v[rows] += rate * g / (np.sqrt(grown) + 1e-6)
 
-    def grouped(index: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-        order = np.argsort(index)
+    def grouped(index: np.ndarray, most: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        order = np.argsort(index.astype(np.uint16) if most <= 1 << 16 else index, kind="stable")  # 16 bits are sorted by digits
         at = index[order]
         begin = np.flatnonzero(np.concatenate([[True], at[1:] != at[:-1]]))
         return order, at[begin], begin, np.diff(np.append(begin, len(at)))
 
-    flat = pull.ravel()
-    order, rows, begin, n = grouped(node.ravel())
-    step("node", rows, np.add.reduceat(h[order // node.shape[1]] * flat[order, None], begin, axis=0))
-    step("bias", rows, np.add.reduceat(flat[order], begin))
+    step("node", slice(0, head), upper.T @ h)
+    step("bias", slice(0, head), upper.sum(0))
     if uses is not None:
-        uses["node"][rows] += n
-    order, rows, begin, n = grouped((context + np.arange(len(PLACES)) * (size + 1)).ravel())
+        uses["node"][:head] += np.bincount(node[:, :top].ravel(), minlength=head)
+    if top < node.shape[1]:
+        flat = np.ascontiguousarray(pull[:, top:]).ravel()
+        order, rows, begin, n = grouped(node[:, top:].ravel(), size)
+        step("node", rows, np.add.reduceat(h[order // (node.shape[1] - top)] * flat[order, None], begin, axis=0))
+        step("bias", rows, np.add.reduceat(flat[order], begin))
+        if uses is not None:
+            uses["node"][rows] += n
+    order, rows, begin, n = grouped((context + np.arange(len(PLACES)) * (size + 1)).ravel(), len(PLACES) * (size + 1))
     step("embed", rows, np.add.reduceat(back[order // len(PLACES)], begin, axis=0))
     if uses is not None:
         uses["embed"][rows] += n
@@ -158,21 +200,30 @@ def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([pa.array(distinct), pa.array(n)], names=["word", "n"])
 
 
-def vocabulary(docs: DataFrame) -> Vocabulary:
-    """Counts of all words of all texts, by fingerprint; the driver gets the words of MIN_COUNT and one row per bucket."""
+def vocabulary(docs: DataFrame, growth: float = GROWTH) -> Vocabulary:
+    """Counts of all words of all texts, by fingerprint; the driver gets the frequent words and the cells, which grow with the corpus."""
     words = docs.select("text").mapInArrow(_count, "word long, n long")
     counts = materialize(words.groupBy("word").agg(F.sum("n").alias("n")))
-    top = counts.where(F.col("n") >= MIN_COUNT).toArrow()
-    found, shares = top["word"].to_numpy(), top["n"].to_numpy()
-    order = np.argsort(found)
-    size = max(CODES, 1 << (len(found) + BUCKETS - 1).bit_length())
-    distinct, totals = np.ones(size), np.zeros(size)
-    totals[: len(found)] = shares[order]
-    unsigned = F.pmod(F.col("word"), F.lit(BUCKETS)).cast("int")  # a power of two, so equal to the unsigned remainder
-    rare = counts.where(F.col("n") < MIN_COUNT).groupBy(unsigned.alias("b")).agg(F.count(F.lit(1)).alias("d"), F.sum("n").alias("n"))
-    for r in rare.collect():
-        distinct[size - BUCKETS + r["b"]], totals[size - BUCKETS + r["b"]] = r["d"], r["n"]
-    return Vocabulary(found[order], distinct, totals)
+    size = code_count(counts.agg(F.sum("n")).first()[0] or 0, growth)
+    buckets, cells = size // BUCKET_SHARE, size // BUCKET_SHARE * CELLS
+    top = counts.where(F.col("n") >= MIN_COUNT).orderBy(F.col("n").desc(), "word").limit(size - buckets)
+    frequent = materialize(top.select("word", "n"))
+    found = frequent.toArrow()
+    order = np.argsort(found["word"].to_numpy())
+    totals = np.zeros(size)
+    totals[: len(order)] = found["n"].to_numpy()[order]
+
+    def per_cell(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([pa.array(cell_of(batch.column(0).to_numpy(), cells)), batch.column(1)], names=["cell", "n"])
+
+    rare = join_small(counts, frequent.select("word"), "word", "left_anti").mapInArrow(per_cell, "cell long, n long")
+    table = rare.groupBy("cell").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("d")).toArrow()
+    held, distinct = np.zeros(cells), np.zeros(cells)
+    at = table["cell"].to_numpy()
+    held[at], distinct[at] = table["n"].to_numpy(), table["d"].to_numpy()
+    totals[size - buckets :] = held.reshape(-1, buckets).sum(0)
+    return Vocabulary(found["word"].to_numpy()[order], totals, held, distinct)
 
 
 def _rows(model: dict) -> np.ndarray:
@@ -182,7 +233,7 @@ def _rows(model: dict) -> np.ndarray:
     return np.concatenate([np.concatenate([embed, np.zeros((len(embed), 1), np.float32)], 1), nodes])
 
 
-_PART = np.dtype([("row", "<u2"), ("uses", "<f4"), ("change", "<f2", (WIDTH + 1,))])
+_PART = np.dtype([("row", "<u2"), ("uses", "<f4"), ("change", "<f4", (WIDTH + 1,))])
 
 
 def _mean(parts: list[bytes]) -> np.ndarray:
@@ -195,40 +246,100 @@ def _mean(parts: list[bytes]) -> np.ndarray:
     return (total / np.maximum(uses, 1)).astype(np.float32)
 
 
-def train(docs: DataFrame, words: Vocabulary) -> dict[str, np.ndarray]:
-    """Each row of the tables is the mean of what the tasks made of it on their documents, weighted by its uses."""
-    sent = docs.sparkSession.sparkContext.broadcast(words)
+class _Shard:
+    """A network that is trained on one shard's documents as they come."""
 
-    def local(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        words, model = sent.value, None
-        for batch in slices(batches):
-            for _, tokens, first in _tokens(batch.column(0).cast(pa.binary()).to_pylist()):
-                if model is None:
-                    model = initial(words)
-                    memory = {k: np.full_like(v, 1e-2) for k, v in model.items()}
-                    uses = {k: np.zeros(model[k].size // WIDTH, np.int64) for k in ("embed", "node")}
-                codes = words.codes(tokens.view(np.int64))
-                bounds = np.repeat(np.stack([first[:-1], first[1:]], 1), np.diff(first), 0)
-                for i in range(0, len(codes), BATCH):
-                    part = np.arange(i, min(i + BATCH, len(codes)))
-                    train_step(model, memory, codes[part], _context(codes, bounds[part], part, words.size), uses=uses)
-        if model is None:
+    def __init__(self, start: dict):
+        self.start, self.size = start, len(start["node"])
+        self.model = {k: v.copy() for k, v in start.items()}
+        self.memory = {k: np.full_like(v, 1e-2) for k, v in start.items()}
+        self.uses = {k: np.zeros(start[k].size // WIDTH, np.int64) for k in ("embed", "node")}
+        self.held: list[np.ndarray] = []
+        self.tokens = 0
+
+    def add(self, codes: np.ndarray) -> None:
+        self.held.append(codes)
+        self.tokens += len(codes)
+        if self.tokens >= GATHERED:
+            self.train()
+
+    def train(self) -> None:
+        if not self.tokens:
             return
-        n, rows = np.concatenate([uses["embed"], uses["node"]]), _rows(model) - _rows(initial(words))
+        codes = np.concatenate(self.held).astype(np.int64)
+        first = np.cumsum([0, *map(len, self.held)])
+        for i in range(0, len(codes), BATCH):
+            part = np.arange(i, min(i + BATCH, len(codes)))
+            text = np.searchsorted(first, part, "right") - 1
+            bounds = np.stack([first[text], first[text + 1]], 1)
+            train_step(self.model, self.memory, codes[part], _context(codes, bounds, part, self.size), uses=self.uses)
+        self.held, self.tokens = [], 0
+
+    def changes(self) -> Iterator[tuple[int, bytes]]:
+        """(slice, changed rows)."""
+        self.train()
+        n, rows = np.concatenate([self.uses["embed"], self.uses["node"]]), _rows(self.model) - _rows(self.start)
         for at in range(0, len(n), SLICE):
             some = np.flatnonzero(n[at : at + SLICE])
             if len(some):
                 out = np.empty(len(some), _PART)
                 out["row"], out["uses"], out["change"] = some, n[at + some], rows[at + some]
-                yield pa.RecordBatch.from_arrays([pa.array([at // SLICE], pa.int32()), pa.array([out.tobytes()], pa.binary())], names=["slice", "part"])
+                yield at // SLICE, out.tobytes()
+
+
+def _dealt(docs: DataFrame, words: Vocabulary, shards: int) -> DataFrame:
+    """(shard, codes) of all texts with words, written once, each shard whole in a partition and in the order of its documents' hashes."""
+    sent = docs.sparkSession.sparkContext.broadcast(words)
+    kind = _kind(words.size)
+
+    def coded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches):
+            texts: list[bytes] = []
+            for _, tokens, first in _tokens(batch.column(2).cast(pa.binary()).to_pylist()):
+                codes = sent.value.codes(tokens.view(np.int64)).astype(kind)
+                texts += [codes[a:b].tobytes() for a, b in zip(first, first[1:])]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(texts, pa.binary())], names=["shard", "place", "codes"])
+
+    place = F.xxhash64(F.lit(SEED), F.col("doc_id"), F.xxhash64("text"))
+    texts = docs.select(F.pmod(place, F.lit(shards)).alias("shard"), place.alias("place"), "text").where(F.col("text") != "")
+    rows = texts.mapInArrow(coded, "shard long, place long, codes binary").repartition("shard").sortWithinPartitions("shard", "place")
+    return materialize(rows.select("shard", "codes"))
+
+
+def _kind(size: int) -> type:
+    return np.uint16 if size <= 1 << 16 else np.uint32
+
+
+def _train_round(dealt: DataFrame, model: dict[str, np.ndarray]) -> dict[str, np.ndarray]:
+    """The network after the shards of ``dealt``, rows (shard, codes), have trained ``model``."""
+    sent = dealt.sparkSession.sparkContext.broadcast(model)
+    size = len(model["node"])
+
+    def local(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        shard, held = None, None
+
+        def finished() -> Iterator[pa.RecordBatch]:
+            for at, part in held.changes():
+                yield pa.RecordBatch.from_arrays([pa.array([at], pa.int32()), pa.array([shard], pa.int64()), pa.array([part], pa.binary())], names=["slice", "shard", "part"])
+
+        for batch in slices(batches):
+            for own, codes in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+                if own != shard:
+                    if held:
+                        yield from finished()
+                    shard, held = own, _Shard(sent.value)
+                held.add(np.frombuffer(codes, _kind(size)))
+        if held:
+            yield from finished()
 
     def add(table: pa.Table) -> pa.Table:
-        return pa.table({"slice": table["slice"][:1], "part": pa.array([_mean(table["part"].to_pylist()).tobytes()], pa.binary())})
+        table = table.sort_by("shard")
+        return pa.table({"slice": table["slice"][:1], "shard": table["shard"][:1], "part": pa.array([_mean(table["part"].to_pylist()).tobytes()], pa.binary())})
 
-    schema = "slice int, part binary"
-    sums = docs.select("text").mapInArrow(local, schema).groupBy("slice").applyInArrow(add, schema)
-    model = initial(words)
-    embed, border = model["embed"].reshape(-1, WIDTH), len(PLACES) * (words.size + 1)
+    schema = "slice int, shard long, part binary"
+    sums = dealt.mapInArrow(local, schema).groupBy("slice").applyInArrow(add, schema)
+    model = {k: v.copy() for k, v in model.items()}
+    embed, border = model["embed"].reshape(-1, WIDTH), len(PLACES) * (size + 1)
     for r in sums.toLocalIterator():  # one network, added to in place
         change = np.frombuffer(r["part"], np.float32).reshape(SLICE, -1)
         at = r["slice"] * SLICE
@@ -243,6 +354,15 @@ def train(docs: DataFrame, words: Vocabulary) -> dict[str, np.ndarray]:
     return model
 
 
+def train(docs: DataFrame, words: Vocabulary, rounds: int = ROUNDS, shard_tokens: int = SHARD_TOKENS) -> dict[str, np.ndarray]:
+    """The network after all rounds; rounds without shards are skipped."""
+    shards = max(1, ceil(float(words.counts.sum()) / shard_tokens))
+    dealt, model = _dealt(docs, words, shards), initial(words)
+    for i in range(min(rounds, shards)):
+        model = _train_round(dealt.where(F.pmod("shard", F.lit(rounds)) == i), model)
+    return model
+
+
 def score(docs: DataFrame, words: Vocabulary, model: dict[str, np.ndarray]) -> DataFrame:
     """(doc_id, n_tokens, log_probability, mean_log_probability) over every token of the whole text."""
     sent = docs.sparkSession.sparkContext.broadcast((words, model))
@@ -252,14 +372,14 @@ def score(docs: DataFrame, words: Vocabulary, model: dict[str, np.ndarray]) -> D
         for batch in slices(batches):
             n, total = np.zeros(batch.num_rows, np.int64), np.zeros(batch.num_rows)
             for at, tokens, first in _tokens(batch.column(1).cast(pa.binary()).to_pylist()):
-                codes = words.codes(tokens.view(np.int64))
+                codes, shares = words.codes_and_shares(tokens.view(np.int64))
                 size = np.diff(first)
-                text = np.repeat(np.arange(len(size)), size)
-                bounds = np.stack([first[:-1], first[1:]], 1)
                 for i in range(0, len(codes), 8192):
                     part = np.arange(i, min(i + 8192, len(codes)))
-                    found = log_probabilities(model, codes[part], _context(codes, bounds[text[part]], part, words.size)) + words.inside[codes[part]]
-                    total[at : at + len(size)] += np.bincount(text[part], found, len(size))
+                    text = np.searchsorted(first, part, "right") - 1
+                    bounds = np.stack([first[text], first[text + 1]], 1)
+                    found = log_probabilities(model, codes[part], _context(codes, bounds, part, words.size)) + shares[part]
+                    total[at : at + len(size)] += np.bincount(text, found, len(size))
                 n[at : at + len(size)] = size
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n), pa.array(total)], names=["doc_id", "n_tokens", "log_probability"])
 

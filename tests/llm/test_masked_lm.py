@@ -3,6 +3,7 @@ from odd import odd_documents
 from pyspark.sql import functions as F
 
 from lanecodec.llm import masked_lm
+from lanecodec.llm.shingles import word_fingerprints
 
 
 def sentences(spark, n, seed):
@@ -32,8 +33,8 @@ def test_shuffled_text_scores_lower(spark):
 def test_probabilities_sum_to_one(spark):
     words = masked_lm.vocabulary(sentences(spark, 50, 3))
     model = masked_lm.initial(words)
-    codes = np.arange(masked_lm.CODES)
-    context = np.tile([[1, 2, 3, 4]], (masked_lm.CODES, 1))
+    codes = np.arange(words.size)
+    context = np.tile([[1, 2, 3, 4]], (words.size, 1))
     assert abs(np.exp(masked_lm.log_probabilities(model, codes, context)).sum() - 1) < 1e-3
 
 
@@ -56,10 +57,11 @@ def test_odd_rows(spark):
 
 
 def test_the_vocabulary_grows_with_the_corpus(spark):
-    """Beyond 1024 codes every word that is no rarity has its own, and two words of one former bucket get their own scores."""
+    """Beyond the least number of codes every word that is no rarity has its own."""
+    assert [masked_lm.code_count(n) for n in (0, 10**6, 10**9, 10**12)] == [1024, 2048, 16384, 131072]
     rows = [(i, " ".join(f"w{(i * 40 + j) % 4000}" for j in range(40))) for i in range(600)] + [(9999, "once only")]
     docs = spark.createDataFrame(rows, "doc_id long, text string")
-    words = masked_lm.vocabulary(docs)
+    words = masked_lm.vocabulary(docs, growth=200)
     assert len(words.frequent) == 4000 and words.size == 8192
     codes = words.codes(words.frequent)
     assert len(set(codes.tolist())) == 4000 and (words.counts[codes] == 6).all() and words.counts.sum() == 24002
@@ -67,3 +69,55 @@ def test_the_vocabulary_grows_with_the_corpus(spark):
     assert len(model["node"]) == 8192 and model["embed"].shape[1] == 8193
     context = np.tile([[1, 2, 3, 4]], (8192, 1))
     assert abs(np.exp(masked_lm.log_probabilities(model, np.arange(8192), context)).sum() - 1) < 1e-2
+
+
+def test_probabilities_of_all_words_sum_to_one(spark):
+    """Frequent words by their codes, rare ones by the shares of their cells."""
+    rng = np.random.default_rng(8)
+    rows = [(i, " ".join(f"w{x}" for x in rng.zipf(1.3, 200) % 5000)) for i in range(100)]
+    words = masked_lm.vocabulary(spark.createDataFrame(rows, "doc_id long, text string"))
+    every = np.unique(word_fingerprints(" ".join(t for _, t in rows).encode())[0]).view(np.int64)
+    codes, shares = words.codes_and_shares(every)
+    inside = np.bincount(codes, np.exp(shares), words.size)
+    assert np.allclose(inside[words.counts > 0], 1, atol=1e-4) and (shares < 0).any() and (shares == 0).any()
+
+
+def test_scores_are_the_same_for_any_partitioning(spark):
+    rng = np.random.default_rng(4)
+    rows = [(i, " ".join(f"a{x} b{x} c{x % 7}" for x in rng.integers(0, 400, int(rng.integers(1, 60))))) for i in range(400)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+
+    def scores(parts):
+        texts = docs.repartition(parts)
+        words = masked_lm.vocabulary(texts)
+        model = masked_lm.train(texts, words, shard_tokens=3000)
+        return {r.doc_id: r.mean_log_probability for r in masked_lm.score(texts, words, model).collect()}
+
+    first = scores(1)
+    for parts in (3, 16):
+        again = scores(parts)
+        assert max(abs(first[i] - again[i]) for i in first) < 1e-6
+
+
+def test_scores_equal_brute_force(spark):
+    """Every token's probability by plain arithmetic along the tree, with a trained model of few codes."""
+    docs = sentences(spark, 300, 6).unionByName(spark.createDataFrame([(999, "a1 never b2"), (998, "c3")], "doc_id long, text string"))
+    words = masked_lm.vocabulary(docs)
+    model = masked_lm.train(docs, words)
+    got = {r.doc_id: r for r in masked_lm.score(docs, words, model).collect()}
+    for r in docs.where("doc_id % 50 = 0 or doc_id > 900").collect():
+        codes, shares = words.codes_and_shares(word_fingerprints(r.text.encode())[0].view(np.int64))
+        total = 0.0
+        for t in range(len(codes)):
+            h = np.zeros(masked_lm.WIDTH)
+            for i, p in enumerate(masked_lm.PLACES):
+                h += model["embed"][i][codes[t + p] if 0 <= t + p < len(codes) else words.size].astype(float)
+            h = np.tanh(h)
+            node = int(codes[t]) + words.size
+            while node > 1:
+                parent = node // 2
+                z = float(h @ model["node"][parent - 1].astype(float)) + float(model["bias"][parent - 1])
+                total -= np.log1p(np.exp(-z if node % 2 == 0 else z))
+                node = parent
+            total += float(shares[t])
+        assert got[r.doc_id].n_tokens == len(codes) and abs(got[r.doc_id].log_probability - total) < 1e-3
