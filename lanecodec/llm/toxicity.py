@@ -149,7 +149,8 @@ def train(docs: DataFrame, labels: DataFrame, fairness: float = FAIRNESS, fit_ro
     known = known.where(F.col("id").isNotNull() & F.col("y").isin(0, 1) & keep(F.col("id")))
     known = known.orderBy(F.xxhash64("id"), "id", "y").limit(fit_rows)
     texts = docs.select(F.col("doc_id").cast("long").alias("id"), F.col("text").cast("string").alias("text"))
-    rows = texts.join(F.broadcast(known), "id").select("text", "y")  # at most fit_rows pairs of numbers
+    # at most fit_rows pairs of numbers are broadcast, and the texts of as many labels written, as three passes read them
+    rows = materialize(texts.join(F.broadcast(known), "id").select("text", "y"))
     n0, n1 = F.sum("n0").alias("n0"), F.sum("n1").alias("n1")
     total = materialize(rows.mapInArrow(_feature_rows, "feature string, n0 long, n1 long").groupBy("feature").agg(n0, n1))
     sizes = rows.agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.sum("y"), F.lit(0)).alias("p")).first()
