@@ -4,18 +4,18 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-NAMES = ("plain", "fixed_bytes", "byte_trim", "lane_byte_trim", "elias_gamma", "shared_gamma", "shared_gamma0")
+NAMES = ("plain", "fixed_bytes", "bit_pack", "byte_trim", "lane_byte_trim", "elias_gamma", "shared_gamma", "shared_gamma0")
 TRANSFORMS = ("none", "plus_one", "gap", "zigzag_gap")
 ACCOUNTINGS = ("separator", "bare")
 
 
 @dataclass(frozen=True)
 class Codec:
-    """A code for sequences of non-negative integers below 2 ** width.
+    """A code for sequences of non-negative integers below 2 ** 32, or for width 64 below 2 ** 63.
 
     k is the number of values of a block; mask_batch the number of block masks stored ahead of their payloads (0: all masks of
     a chunk); accounting "bare" leaves the prefix separator out of costs and can't be stored; transform is applied to the
-    values of a chunk before coding.
+    values of a chunk before coding, and a chunk whose transformed values exceed the width is stored with width 64.
     """
 
     name: str
@@ -32,8 +32,8 @@ class Codec:
             raise ValueError("k must be at least 1 and mask_batch at least 0")
         if self.width not in (32, 64):
             raise ValueError("width must be 32 or 64")
-        if self.width == 64 and self.name in ("elias_gamma", "shared_gamma", "shared_gamma0"):
-            raise ValueError("bit-granular codes are for 32-bit values")
+        if self.name == "elias_gamma" and self.transform in ("gap", "zigzag_gap"):
+            raise ValueError("gaps start with 0, for which elias_gamma has no codeword")
         if self.transform not in TRANSFORMS or self.accounting not in ACCOUNTINGS:
             raise ValueError(f"transform must be one of {TRANSFORMS} and accounting one of {ACCOUNTINGS}")
 

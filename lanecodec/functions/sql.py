@@ -41,7 +41,7 @@ def encode_block(values: pa.Array, codec: pa.Array) -> pa.Array:
             continue
         x = np.array(v, np.int64)
         kernels.check_domain(x, c)
-        out.append(kernels.encode(x, c))
+        out.append(kernels.encode(x.view(np.uint64), c))
     return pa.array(out, pa.binary())
 
 

@@ -3,11 +3,14 @@
 Byte codes: the masks of mask_batch blocks (all blocks for 0), most significant bits first, then the kept bytes of these blocks.
 Gamma codes with shared prefixes: 32-bit big-endian words, lane by lane within each word group, hold the values' low bits, a
 block at the same bit address in every lane; the prefix bits stand at the end of the payload and are read backward.
-Tail blocks are filled up with zeros, for which code_bits pays.
+Tail blocks are filled up with zeros, for which code_bits pays. Transformed values are unsigned and may need one or two bits
+more than the values; ``fitted`` gives the codec that carries them.
 """
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 import numpy as np
 
 from .codec import Codec
@@ -53,54 +56,78 @@ def _blocks(x: np.ndarray, k: int) -> np.ndarray:
 
 
 def transform(x: np.ndarray, kind: str) -> tuple[np.ndarray, int]:
-    """(transformed int64 values, base). Gaps start with 0 after the base."""
+    """(transformed values as unsigned 64-bit integers, base). Gaps start with 0 after the base."""
+    u = x.astype(np.int64, copy=False).view(_U)
     if kind == "none" or not len(x):
-        return x, 0
+        return u, 0
     if kind == "plus_one":
-        return x + 1, 0
+        return u + _U(1), 0
     gap = np.diff(x, prepend=x[:1])
     if kind == "gap":
         if (gap < 0).any():
             raise ValueError("gaps need ascending values; use zigzag_gap")
-        return gap, int(x[0])
-    return (gap << 1) ^ (gap >> 63), int(x[0])
+        return gap.view(_U), int(x[0])
+    return (gap.view(_U) << _U(1)) ^ (gap >> 63).view(_U), int(x[0])
 
 
 def restore(x: np.ndarray, kind: str, base: int) -> np.ndarray:
     if kind == "none" or not len(x):
         return x
+    u = x.view(_U)
     if kind == "plus_one":
-        return x - 1
+        return (u - _U(1)).view(np.int64)
     if kind == "zigzag_gap":
-        x = (x >> 1) ^ -(x & 1)
+        x = ((u >> _U(1)) ^ (_U(0) - (u & _U(1)))).view(np.int64)
     return np.cumsum(x) + base
 
 
+def fitted(x: np.ndarray, codec: Codec) -> Codec:
+    """The codec, with 64-bit words if some transformed value has more bits than its words."""
+    return replace(codec, width=64) if codec.width == 32 and len(x) and int(x.max()) >> 32 else codec
+
+
 # ---------------------------------------------------------------- bit fields in words
 
 
-def _pack_words(x: np.ndarray, bits: np.ndarray, at: np.ndarray, total: int) -> np.ndarray:
-    """(words, lanes): each row's low ``bits`` bits at bit ``at`` of every lane. Rows without bits are left out."""
-    words = np.zeros((-(-total // 32) + 1, x.shape[1]), _U)
+def _put(words: np.ndarray, x: np.ndarray, bits: np.ndarray, at: np.ndarray) -> None:
+    """OR each row's low ``bits`` bits, at most 32, into bit ``at`` of every lane. Rows without bits are left out."""
     used = np.flatnonzero(bits > 0)
     if len(used):
-        x, bits, at = x[used].astype(_U), bits[used], at[used]
+        x, bits, at = x[used], bits[used], at[used]
         moved = x << (64 - (at & 31) - bits).astype(_U)[:, None]
         word = at >> 5
         first = np.flatnonzero(np.diff(word, prepend=-1))
         words[word[first]] |= np.bitwise_or.reduceat(moved >> _U(32), first, axis=0)
         words[word[first] + 1] |= np.bitwise_or.reduceat(moved & _U(0xFFFFFFFF), first, axis=0)
+
+
+def _pack_words(x: np.ndarray, bits: np.ndarray, at: np.ndarray, total: int) -> np.ndarray:
+    """(words, lanes): each row's low ``bits`` bits at bit ``at`` of every lane; more than 32 go in as two fields."""
+    words = np.zeros((-(-total // 32) + 1, x.shape[1]), _U)
+    x = x.astype(_U, copy=False)
+    if len(bits) and int(bits.max()) > 32:
+        high = np.maximum(bits - 32, 0)
+        _put(words, x >> _U(32), high, at)
+        x, bits, at = x & _U(0xFFFFFFFF), bits - high, at + high
+    _put(words, x, bits, at)
     return words[:-1]
 
 
-def _unpack_words(words: np.ndarray, bits: np.ndarray, at: np.ndarray) -> np.ndarray:
-    """The inverse: (rows, lanes) as int64. ``words`` has a guard row at its end."""
+def _get(words: np.ndarray, bits: np.ndarray, at: np.ndarray) -> np.ndarray:
     word = at >> 5
-    both = (words[word] << _U(32)) | words[np.minimum(word + 1, len(words) - 1)]
+    both = (words[np.minimum(word, len(words) - 1)] << _U(32)) | words[np.minimum(word + 1, len(words) - 1)]
     mask = (_U(1) << bits.astype(_U)) - _U(1)  # no bits: 0
     both >>= np.minimum(64 - (at & 31) - bits, 63).astype(_U)[:, None]
     both &= mask[:, None]
-    return both.view(np.int64)
+    return both
+
+
+def _unpack_words(words: np.ndarray, bits: np.ndarray, at: np.ndarray) -> np.ndarray:
+    """The inverse: (rows, lanes) as int64. ``words`` has a guard row at its end."""
+    if not len(bits) or int(bits.max()) <= 32:
+        return _get(words, bits, at).view(np.int64)
+    high = np.maximum(bits - 32, 0)
+    return ((_get(words, high, at) << _U(32)) | _get(words, bits - high, at + high)).view(np.int64)
 
 
 def _guarded(raw: bytes, lanes: int) -> np.ndarray:
@@ -183,10 +210,16 @@ def _restore_bytes(raw: np.ndarray, fields: np.ndarray, size: int, k: int) -> np
     else:
         wide = np.zeros((n, size), np.uint8)
         wide[np.arange(size) >= fields[:, None]] = raw
-    return np.ascontiguousarray(wide).reshape(n, size).view(f">u{size}").ravel().astype(np.int64)
+    return np.ascontiguousarray(wide).reshape(n, size).view(f">u{size}").ravel().astype(_U).view(np.int64)
 
 
 def _byte_decode(payload: bytes, n: int, codec: Codec) -> np.ndarray:
+    raw, fields = _split_bytes(payload, n, codec)
+    return _restore_bytes(raw, fields, codec.width // 8, codec.lanes)[:n]
+
+
+def _split_bytes(payload: bytes, n: int, codec: Codec) -> tuple[np.ndarray, np.ndarray]:
+    """(kept bytes back to back, dropped bytes of each value), of all blocks."""
     size, k, bits = codec.width // 8, codec.lanes, field_bits(codec.width)
     raw = np.frombuffer(payload, np.uint8)
     total = -(-n // k) * k
@@ -194,8 +227,8 @@ def _byte_decode(payload: bytes, n: int, codec: Codec) -> np.ndarray:
     if step >= total:
         head = -(-total * bits // 8)
         fields = _unpack_fields(raw[:head], bits, total)
-        return _restore_bytes(_exact(raw[head:], fields, size), fields, size, k)[:n]
-    # What a group starting at each byte would hold, for all bytes at once; then the real starts are followed.
+        return _exact(raw[head:], fields, size), fields
+    # How long a group starting at each byte would be, for all bytes at once; then the real starts are followed.
     head = -(-step * bits // 8)
     if step * bits % 8:
         fields, kept, at = [], [], 0
@@ -208,22 +241,24 @@ def _byte_decode(payload: bytes, n: int, codec: Codec) -> np.ndarray:
             kept.append(raw[at + own : at + own + held])
             at += own + held
         fields = np.concatenate(fields)
-        return _restore_bytes(_exact(np.concatenate(kept), fields, size), fields, size, k)[:n]
-    per_byte = np.array([sum((b >> s) & ((1 << bits) - 1) for s in range(0, 8, bits)) for b in range(256)]) if 8 % bits == 0 else None
-    if per_byte is None:
-        drop = np.unpackbits(raw).astype(np.int64)
+        return _exact(np.concatenate(kept), fields, size), fields
+    fields_of = np.array([sum((b >> i) & ((1 << bits) - 1) for i in range(0, 8, bits)) for b in range(256)], np.uint16) if 8 % bits == 0 else None
+    end = max(0, len(raw) - head + 1)  # a group can't start in the last bytes
+    if fields_of is None:
         weight = np.tile(1 << np.arange(bits - 1, -1, -1), head * 8 // bits)
-        windows = np.lib.stride_tricks.sliding_window_view(np.append(drop, np.zeros(head * 8, np.int64)), head * 8)[::8]
-        sums = windows @ weight
+        dropped = np.lib.stride_tricks.sliding_window_view(np.unpackbits(raw).astype(np.int64), head * 8)[::8] @ weight
     else:
-        sums = np.convolve(np.append(per_byte[raw], np.zeros(head, np.int64)), np.ones(head, np.int64))[head - 1 :][: len(raw)]
-    jump = (np.arange(len(raw)) + head + size * step - sums[: len(raw)]).tolist()
+        each = fields_of[raw]
+        dropped = each[:end].copy()
+        for i in range(1, head):
+            dropped += each[i : i + end]
+    length = memoryview((head + size * step - dropped).astype(np.uint32))
     starts, at = [], 0
     for _ in range(total // step):
-        starts.append(at)
-        if at >= len(jump):
+        if at >= end:
             raise ValueError("payload ends inside a group")
-        at = jump[at]
+        starts.append(at)
+        at += length[at]
     begin = np.array(starts, np.int64)
     fields = _unpack_fields(raw[begin[:, None] + np.arange(head)].ravel(), bits, len(starts) * step)
     held = size * step - fields.reshape(-1, step).sum(1)
@@ -236,7 +271,7 @@ def _byte_decode(payload: bytes, n: int, codec: Codec) -> np.ndarray:
         tail = _unpack_fields(raw[at : at + own], bits, left)
         fields = np.concatenate([fields, tail])
         kept = np.concatenate([kept, raw[at + own :]])
-    return _restore_bytes(_exact(kept, fields, size), fields, size, k)[:n]
+    return _exact(kept, fields, size), fields
 
 
 def _exact(raw: np.ndarray, fields: np.ndarray, size: int) -> np.ndarray:
@@ -249,7 +284,7 @@ def _exact(raw: np.ndarray, fields: np.ndarray, size: int) -> np.ndarray:
 
 
 def _elias_encode(x: np.ndarray) -> bytes:
-    if (x <= 0).any():
+    if not x.all():
         raise ValueError("the gamma code has no codeword for 0; use the transform plus_one")
     b = bit_lengths(x)
     end = np.cumsum(2 * b - 1)
@@ -293,21 +328,26 @@ def _shared_encode(x: np.ndarray, codec: Codec) -> bytes:
 
 
 def _shared_decode(payload: bytes, n: int, codec: Codec) -> np.ndarray:
+    return _shared_fields(payload, n, codec).ravel()[:n]
+
+
+def _shared_fields(payload: bytes, n: int, codec: Codec) -> np.ndarray:
+    """(blocks, lanes), tail lanes as zeros."""
     blocks = -(-n // codec.k)
     if not blocks:
-        return np.zeros(0, np.int64)
+        return np.zeros((0, codec.k), np.int64)
     zeros = codec.name == "shared_gamma0"
-    tail = payload[-min(len(payload), (33 + zeros) * blocks // 8 + 1) :]
+    tail = payload[-min(len(payload), (codec.width + 1 + zeros) * blocks // 8 + 1) :]
     ones = np.flatnonzero(np.unpackbits(np.frombuffer(tail, np.uint8))[::-1])[:blocks]
     if len(ones) < blocks:
         raise ValueError("payload has fewer prefixes than blocks")
     b = np.diff(ones, prepend=-1) - zeros
-    if (b > 32).any():
+    if (b > codec.width).any():
         raise ValueError("a prefix is longer than any value")
     words = -(-int(b.sum()) // 32) * codec.k * 4
     if len(payload) != words + (int(ones[-1]) + 8) // 8:
         raise ValueError("payload and prefixes disagree in length")
-    return _unpack_words(_guarded(payload[:words], codec.k), b, np.cumsum(b) - b).ravel()[:n]
+    return _unpack_words(_guarded(payload[:words], codec.k), b, np.cumsum(b) - b)
 
 
 # ---------------------------------------------------------------- entry points
@@ -324,6 +364,8 @@ def code_bits(x: np.ndarray, codec: Codec) -> int:
         return codec.width * len(x)
     if codec.name == "fixed_bytes":
         return 8 * len(x) * int(byte_lengths(x).max()) if len(x) else 0
+    if codec.name == "bit_pack":
+        return len(x) * int(bit_lengths(x).max()) if len(x) else 0
     if codec.name in ("byte_trim", "lane_byte_trim"):
         rows = _blocks(x, codec.lanes).ravel() if codec.name == "lane_byte_trim" else x
         return field_bits(codec.width) * len(rows) + 8 * int(byte_lengths(rows).sum())
@@ -337,13 +379,18 @@ def code_bits(x: np.ndarray, codec: Codec) -> int:
 
 
 def encode(x: np.ndarray, codec: Codec) -> bytes:
-    """The payload of transformed int64 values."""
+    """The payload of transformed values."""
     size = codec.width // 8
     if codec.name == "plain":
         return x.astype(f">u{size}").tobytes()
     if codec.name == "fixed_bytes":
         most = int(byte_lengths(x).max()) if len(x) else 0
         return np.ascontiguousarray(x.astype(">u8").view(np.uint8).reshape(-1, 8)[:, 8 - most :]).tobytes() if most else b""
+    if codec.name == "bit_pack":  # the number of bits, then all values back to back
+        most = int(bit_lengths(x).max()) if len(x) else 0
+        bits = np.full(len(x), most)
+        words = _pack_words(x[:, None], bits, np.arange(len(x)) * most, most * len(x))
+        return bytes([most]) + words.astype(">u4").tobytes()[: -(-most * len(x) // 8)]
     if codec.name in ("byte_trim", "lane_byte_trim"):
         return _byte_encode(x, codec)
     if codec.name == "elias_gamma":
@@ -352,9 +399,9 @@ def encode(x: np.ndarray, codec: Codec) -> bytes:
 
 
 def decode(payload: bytes, n: int, codec: Codec) -> np.ndarray:
-    """The transformed values of a payload as int64."""
+    """The transformed values of a payload as 64-bit patterns in int64."""
     if codec.name == "plain":
-        return np.frombuffer(payload, f">u{codec.width // 8}").astype(np.int64)
+        return np.frombuffer(payload, f">u{codec.width // 8}").astype(_U).view(np.int64)
     if codec.name == "fixed_bytes":
         if not n:
             return np.zeros(0, np.int64)
@@ -363,7 +410,13 @@ def decode(payload: bytes, n: int, codec: Codec) -> np.ndarray:
             raise ValueError("payload and number of values disagree in length")
         wide = np.zeros((n, 8), np.uint8)
         wide[:, 8 - most :] = np.frombuffer(payload, np.uint8).reshape(n, most)
-        return wide.view(">u8").ravel().astype(np.int64)
+        return wide.view(">u8").ravel().astype(_U).view(np.int64)
+    if codec.name == "bit_pack":
+        most = payload[0]
+        if most > 64 or len(payload) != 1 + -(-most * n // 8):
+            raise ValueError("payload and number of values disagree in length")
+        words = _guarded(payload[1:] + b"\0" * (-(len(payload) - 1) % 4), 1)
+        return _unpack_words(words, np.full(n, most), np.arange(n) * most).ravel()
     if codec.name in ("byte_trim", "lane_byte_trim"):
         return _byte_decode(payload, n, codec)
     if codec.name == "elias_gamma":
@@ -371,6 +424,46 @@ def decode(payload: bytes, n: int, codec: Codec) -> np.ndarray:
     return _shared_decode(payload, n, codec)
 
 
+def _sum(x: np.ndarray) -> int:
+    """Exact sum of unsigned integers of at most 2 ** 31 values."""
+    if x.dtype.itemsize <= 4:
+        return int(x.sum(dtype=_U))
+    return (int((x >> _U(32)).sum(dtype=_U)) << 32) + int((x & _U(0xFFFFFFFF)).sum(dtype=_U))
+
+
+def total(payload: bytes, n: int, codec: Codec) -> int:
+    """Sum of the transformed values of a payload, without restoring them where the layout allows.
+
+    Byte codes add up the kept bytes by their place within a value; shared prefixes add up the words' fields lane by lane.
+    """
+    size = codec.width // 8
+    if codec.name == "plain":
+        return _sum(np.frombuffer(payload, f">u{size}"))
+    if codec.name == "fixed_bytes":
+        if not n:
+            return 0
+        most, odd = divmod(len(payload), n)
+        if odd:
+            raise ValueError("payload and number of values disagree in length")
+        planes = np.frombuffer(payload, np.uint8).reshape(n, most).sum(0, dtype=np.int64)
+        return sum(int(s) << 8 * (most - 1 - i) for i, s in enumerate(planes))
+    if codec.name in ("byte_trim", "lane_byte_trim"):
+        raw, fields = _split_bytes(payload, n, codec)
+        length = size - fields
+        ends = np.cumsum(length)
+        out = 0
+        for place in range(size):
+            if place:
+                more = length > place
+                ends, length = ends[more], length[more]
+            out += int(raw[ends - 1 - place].sum(dtype=np.int64)) << 8 * place
+        return out
+    x = _shared_fields(payload, n, codec) if codec.name.startswith("shared") else decode(payload, n, codec)
+    if codec.width == 32 and codec.name.startswith("shared"):
+        return int(x.view(_U).sum(dtype=_U))
+    return _sum(x.view(_U))
+
+
 # ---------------------------------------------------------------- one value at a time
 
 
@@ -381,6 +474,18 @@ def encode_scalar(values: list[int], codec: Codec) -> bytes:
     if codec.name == "fixed_bytes":
         most = max([(v.bit_length() + 7) // 8 or 1 for v in values], default=0)
         return b"".join(v.to_bytes(most, "big") for v in values)
+    if codec.name == "bit_pack":
+        most = max((v.bit_length() for v in values), default=0)
+        out, word, held = bytearray([most]), 0, 0
+        for v in values:
+            word, held = word << most | v, held + most
+            while held >= 8:
+                held -= 8
+                out.append(word >> held & 255)
+            word &= (1 << held) - 1
+        if held:
+            out.append(word << (8 - held) & 255)
+        return bytes(out)
     if codec.name == "elias_gamma":
         word = held = 0
         out = bytearray()
@@ -430,7 +535,7 @@ def encode_scalar(values: list[int], codec: Codec) -> bytes:
         for i in range(k):
             lanes[i] = lanes[i] << b | values[first + i]
         total += b
-        if total >= 32:  # a whole word group: write it and keep the rest
+        while total >= 32:  # a whole word group: write it and keep the rest
             total -= 32
             done += [(lane >> total).to_bytes(4, "big") for lane in lanes]
             lanes = [lane & ((1 << total) - 1) for lane in lanes]
@@ -444,6 +549,13 @@ def decode_scalar(payload: bytes, n: int, codec: Codec) -> list[int]:
     if codec.name in ("plain", "fixed_bytes"):
         size = size if codec.name == "plain" else len(payload) // n if n else 1
         return [int.from_bytes(payload[i : i + size], "big") for i in range(0, n * size, size)]
+    if codec.name == "bit_pack":
+        most, out = payload[0], []
+        for first in range(8, 8 + n * most, most) if most else ():
+            last = first + most
+            whole = int.from_bytes(payload[first >> 3 : (last + 7) >> 3], "big")
+            out.append(whole >> (-last % 8) & ((1 << most) - 1))
+        return out if most else [0] * n
     if codec.name == "elias_gamma":
         out, at, total = [], 0, len(payload) * 8
         for _ in range(n):

@@ -11,6 +11,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
 from .. import kernels
 from ..codec import Codec
+from .arrays import let, offsets
 from .order import with_chunks, with_position
 
 CHUNK_VALUES = 65_536
@@ -26,12 +27,21 @@ _ARROW = pa.schema(
     ]
 )
 ENGINES = ("vector", "scalar", "catalyst")
+#: Columns of a chunk row that decoding reads.
+DECODED = ("seq_id", "chunk_id", "first_pos", "n", "codec", "k", "width", "mask_batch", "base", "transform", "null_count", "payload", "nulls", "crc")
+
+
+def check_engine(engine: str, known: Sequence[str] = ENGINES) -> None:
+    if engine not in known:
+        raise ValueError(f"engine must be one of {', '.join(known)}, not {engine!r}")
 
 
 def encode_chunk(seq_id: str, chunk_id: int, first_pos: int, values: np.ndarray, valid: np.ndarray | None, codec: Codec, engine: str = "vector") -> tuple:
     """One chunk row. ``values`` are the values that aren't null; ``valid`` tells their places, None if all are valid."""
+    check_engine(engine, ("vector", "scalar"))
     kernels.check_domain(values, codec)
     x, base = kernels.transform(values, codec.transform)
+    codec = kernels.fitted(x, codec)
     payload = kernels.encode(x, codec) if engine == "vector" else kernels.encode_scalar(x.tolist(), codec)
     n = len(values) if valid is None else len(valid)
     nulls = None if valid is None else np.packbits(valid).tobytes()
@@ -47,19 +57,38 @@ def chunk_codec(row: dict) -> Codec:
     return Codec(row["codec"], row["k"], row["width"], row["mask_batch"], transform=row["transform"])
 
 
-def decode_chunk(row: dict, engine: str = "vector") -> tuple[np.ndarray, np.ndarray | None]:
-    """(values, validity) of a chunk row; an error if its payload isn't the one that was written."""
-    payload = row["payload"]
-    if zlib.crc32(payload) != row["crc"]:
+def _checked(row: dict, engine: str) -> tuple[bytes, Codec, int]:
+    """(payload, codec, values that aren't null); an error if the payload isn't the one that was written."""
+    check_engine(engine, ("vector", "scalar"))
+    if zlib.crc32(row["payload"]) != row["crc"]:
         raise ValueError(f"chunk {row['chunk_id']} of {row['seq_id']}: checksum differs")
-    codec, n = chunk_codec(row), row["n"] - row["null_count"]
-    x = kernels.decode(payload, n, codec) if engine == "vector" else np.array(kernels.decode_scalar(payload, n, codec), np.int64)
+    return row["payload"], chunk_codec(row), row["n"] - row["null_count"]
+
+
+def decode_chunk(row: dict, engine: str = "vector") -> tuple[np.ndarray, np.ndarray | None]:
+    """(values, validity) of a chunk row."""
+    payload, codec, n = _checked(row, engine)
+    x = kernels.decode(payload, n, codec) if engine == "vector" else np.array(kernels.decode_scalar(payload, n, codec), np.uint64).view(np.int64)
     if len(x) != n:
         raise ValueError(f"chunk {row['chunk_id']} of {row['seq_id']}: {len(x)} values instead of {n}")
     valid = None if row["nulls"] is None else np.unpackbits(np.frombuffer(row["nulls"], np.uint8))[: row["n"]].astype(bool)
     return kernels.restore(x, row["transform"], row["base"]), valid
 
 
+def sum_chunk(row: dict, engine: str = "vector") -> tuple[int, int]:
+    """(n, total) of the values of a chunk that aren't null. Values coded as they are, or plus one, are summed where they lie; gaps are restored."""
+    payload, codec, n = _checked(row, engine)
+    if codec.transform in ("none", "plus_one"):
+        found = kernels.total(payload, n, codec) if engine == "vector" else sum(kernels.decode_scalar(payload, n, codec))
+        return n, found - n * (codec.transform == "plus_one")
+    return n, exact_sum(decode_chunk(row, engine)[0])
+
+
+def exact_sum(values: np.ndarray) -> int:
+    """By halves of 32 bits, so that sums of a chunk can't overflow."""
+    return (int((values >> 32).sum()) << 32) + int((values & 0xFFFFFFFF).sum())
+
+
 def chunked(df: DataFrame, chunk_values: int, presorted: bool = False) -> DataFrame:
     """(seq_id, pos, value), chunks whole in a task and in order; one shuffle by sequence and chunk, so hot sequences spread.
 
@@ -84,8 +113,7 @@ def encode(df: DataFrame, codec: Codec, engine: str = "vector", chunk_values: in
         raise ValueError("prefixes without separators can't be stored apart from their codewords")
     if engine == "catalyst":
         return encode_sql(df, codec, chunk_values)
-    if engine not in ENGINES:
-        raise ValueError(f"engine must be one of {ENGINES}")
+    check_engine(engine)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key: tuple | None = None
@@ -128,11 +156,14 @@ def _batch(rows: list[tuple]) -> pa.RecordBatch:
 
 
 def decode(chunks: DataFrame, engine: str = "vector", positions: tuple[int, int] | None = None) -> DataFrame:
-    """(seq_id, pos, value); ``positions`` = (first, last + 1) reads the chunks that overlap it only. No shuffle."""
+    """(seq_id, pos, value); ``positions`` = (first, last + 1) reads the chunks that overlap it only. No shuffle but for the catalyst engine."""
+    check_engine(engine)
+    if engine == "catalyst":
+        rows = decode_sql(chunks)
+        return rows.where((F.col("pos") >= positions[0]) & (F.col("pos") < positions[1])) if positions else rows
     if positions:
         low, high = positions
         chunks = chunks.where((F.col("first_pos") < high) & (F.col("first_pos") + F.col("n") > low))
-    fields = ["seq_id", "chunk_id", "first_pos", "n", "codec", "k", "width", "mask_batch", "base", "transform", "null_count", "payload", "nulls", "crc"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple[str, np.ndarray, np.ndarray, np.ndarray]] = []
@@ -162,42 +193,46 @@ def decode(chunks: DataFrame, engine: str = "vector", positions: tuple[int, int]
         if held:
             yield flush()
 
-    rows = chunks.select(*fields).mapInArrow(run, "seq_id string, pos long, value long")
+    rows = chunks.select(*DECODED).mapInArrow(run, "seq_id string, pos long, value long")
     return rows.where((F.col("pos") >= positions[0]) & (F.col("pos") < positions[1])) if positions else rows
 
 
 def sum_encoded(chunks: DataFrame, engine: str = "vector", low: int | None = None, high: int | None = None) -> DataFrame:
-    """(seq_id, n, total) without writing values back: each chunk is decoded and summed in place, and its two numbers are merged.
+    """(seq_id, n, total) without writing values back: each chunk is summed in its coded form, and its two numbers are merged.
 
     With bounds, chunks that can't hold a value in low..high are pruned by their stored extremes and the rest are checked value
     by value. Partial sums are decimals, as totals can exceed 64 bits.
     """
+    check_engine(engine)
     if low is not None:
         chunks = chunks.where(F.col("max_value") >= low)
     if high is not None:
         chunks = chunks.where(F.col("min_value") <= high)
-    fields = ["seq_id", "chunk_id", "first_pos", "n", "codec", "k", "width", "mask_batch", "base", "transform", "null_count", "payload", "nulls", "crc"]
+    if engine == "catalyst":
+        rows = decode_sql(chunks)
+        if low is not None or high is not None:
+            rows = rows.where(F.col("value").between(F.lit(0 if low is None else low), F.lit(2**63 - 1 if high is None else high)))
+        return rows.groupBy("seq_id").agg(F.count("value").alias("n"), F.sum(F.col("value").cast("decimal(20,0)")).cast("decimal(38,0)").alias("total"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             sums: dict[str, list[int]] = {}
             for row in (r for at in range(0, batch.num_rows, 1024) for r in batch.slice(at, 1024).to_pylist()):
-                values, _ = decode_chunk(row, engine)
-                if low is not None:
-                    values = values[values >= low]
-                if high is not None:
-                    values = values[values <= high]
-                # Halves of 32 bits, so that sums of a chunk can't overflow.
-                total = (int((values >> 32).sum()) << 32) + int((values & 0xFFFFFFFF).sum())
+                if low is None and high is None:
+                    n, total = sum_chunk(row, engine)
+                else:
+                    values, _ = decode_chunk(row, engine)
+                    values = values[(values >= (low or 0)) & (values <= (2**63 - 1 if high is None else high))]
+                    n, total = len(values), exact_sum(values)
                 s = sums.setdefault(row["seq_id"], [0, 0])
-                s[0] += len(values)
+                s[0] += n
                 s[1] += total
             yield pa.RecordBatch.from_arrays(
                 [pa.array(sums, pa.string()), pa.array([s[0] for s in sums.values()], pa.int64()), pa.array([str(s[1]) for s in sums.values()], pa.string())],
                 names=["seq_id", "n", "total"],
             )
 
-    parts = chunks.select(*fields).mapInArrow(run, "seq_id string, n long, total string")
+    parts = chunks.select(*DECODED).mapInArrow(run, "seq_id string, n long, total string")
     return parts.groupBy("seq_id").agg(F.sum("n").alias("n"), F.sum(F.col("total").cast("decimal(38,0)")).cast("decimal(38,0)").alias("total"))
 
 
@@ -241,17 +276,19 @@ def _joined(c: str | Column, *order: str) -> Column:
 
 
 def encode_sql(df: DataFrame, codec: Codec, chunk_values: int = CHUNK_VALUES) -> DataFrame:
-    """The same chunk rows by built-in functions: for lane_byte_trim with all masks ahead, and for shared prefixes.
+    """The same chunk rows by built-in functions: plain, byte codes with all masks ahead, elias_gamma and shared prefixes.
 
     Text of bits or hex digits is built per chunk, so this is a partner to compare with, and a fallback without Python, for small
     chunks. Values must not be null.
     """
-    k = codec.k
-    if codec.transform != "none" or codec.width != 32:
-        raise ValueError("the catalyst engine codes plain 32-bit values")
+    k = codec.lanes
+    plus_one = codec.name == "elias_gamma" and codec.transform == "plus_one"
+    if (codec.transform != "none" and not plus_one) or codec.width != 32:
+        raise ValueError("the catalyst engine codes 32-bit values without transforms, and elias_gamma of x + 1")
     if chunk_values % k:
         raise ValueError("chunk_values must be a multiple of k")
     from ..functions.bits import eff_bits, eff_bytes, lead_zero_bytes, validate_domain
+    from ..functions.codewords import codeword
     from .order import with_blocks
 
     rows = df.select(F.col("seq_id").cast("string").alias("seq_id"), F.col("pos").cast("long").alias("pos"), validate_domain(F.col("value")).alias("value"))
@@ -264,7 +301,13 @@ def encode_sql(df: DataFrame, codec: Codec, chunk_values: int = CHUNK_VALUES) ->
     blocks = packed.groupBy(*ids, "block_id").agg(F.bit_or("value").alias("top"))
     grid = blocks.select(*ids, "block_id", "top", lanes.alias("lane")).join(packed.select(*ids, "block_id", "lane", "value"), [*ids, "block_id", "lane"], "left")
     grid = grid.withColumn("value", F.coalesce("value", F.lit(0).cast("long")))  # tail blocks are filled up
-    if codec.name == "lane_byte_trim":
+    if codec.name == "plain":
+        chunks = packed.groupBy(*ids).agg(_joined(F.lpad(F.hex("value"), 8, "0"), "pos").alias("body"))
+        bits, payload = (F.length("body") * 4).cast("long"), F.unhex("body")
+    elif codec.name == "elias_gamma":
+        chunks = packed.groupBy(*ids).agg(_joined(codeword(F.col("value"), codec), "pos").alias("body"))
+        bits, payload = F.length("body").cast("long"), _unbits(F.rpad("body", F.ceil(F.length("body") / 8).cast("int") * 8, F.lit("0")))
+    elif codec.name in ("byte_trim", "lane_byte_trim"):
         if codec.mask_batch:
             raise ValueError("the catalyst engine stores all masks of a chunk ahead")
         field = F.lpad(F.bin(lead_zero_bytes(F.col("value")).cast("long")), 2, "0")
@@ -291,13 +334,78 @@ def encode_sql(df: DataFrame, codec: Codec, chunk_values: int = CHUNK_VALUES) ->
     else:
         raise ValueError(f"the catalyst engine has no {codec.name}")
     rows = stats.join(chunks.select(*ids, bits.alias("code_bits"), payload.alias("payload")), ids)
+    if codec.name == "byte_trim":  # fill-up zeros of ten bits each are stored but aren't part of the code
+        rows = rows.withColumn("code_bits", F.col("code_bits") - 10 * F.pmod(-F.col("n"), F.lit(k)))
     return rows.select(
-        "seq_id", "chunk_id", "first_pos", "n", F.lit(codec.name).alias("codec"), F.lit(k).alias("k"), F.lit(32).alias("width"), F.lit(0).alias("mask_batch"),
-        F.lit(0).cast("long").alias("base"), F.lit("none").alias("transform"), "min_value", "max_value", F.lit(0).alias("null_count"),
+        "seq_id", "chunk_id", "first_pos", "n", F.lit(codec.name).alias("codec"), F.lit(codec.k).alias("k"), F.lit(32).alias("width"), F.lit(0).alias("mask_batch"),
+        F.lit(0).cast("long").alias("base"), F.lit(codec.transform).alias("transform"), "min_value", "max_value", F.lit(0).alias("null_count"),
         "code_bits", "payload", F.lit(None).cast("binary").alias("nulls"), F.crc32("payload").alias("crc"),
     )
 
 
+def decode_sql(chunks: DataFrame) -> DataFrame:
+    """(seq_id, pos, value) by built-in functions: payloads as text of bits or hex digits, so for small chunks.
+
+    Any byte code with all masks ahead, plain values and shared prefixes, of 32 bits, without nulls or transforms.
+    """
+    known = F.col("codec").isin("plain", "byte_trim", "lane_byte_trim", "shared_gamma", "shared_gamma0")
+    plain = (F.col("transform") == "none") & (F.col("width") == 32) & (F.col("null_count") == 0) & ((F.col("mask_batch") == 0) | ~F.col("codec").isin("byte_trim", "lane_byte_trim"))
+    same = F.crc32("payload") == F.col("crc")
+    text = F.when(known & plain & same, F.hex("payload")).otherwise(
+        F.raise_error(F.concat(F.lit("the catalyst engine can't decode a chunk of "), F.col("seq_id"))).cast("string")
+    )
+    lanes = F.when(F.col("codec") == "byte_trim", F.lit(4)).otherwise(F.col("k"))
+    rows = chunks.select("seq_id", "first_pos", "n", "codec", lanes.alias("k"), text.alias("text"), F.ceil(F.col("n") / lanes).cast("int").alias("blocks"))
+    number = lambda digits, base: F.conv(digits, base, 10).cast("long")
+    upto = lambda n: F.filter(F.sequence(F.lit(0), n), lambda i: i < n)
+
+    fixed = F.transform(upto(F.col("n")), lambda i: number(F.substring("text", i * 8 + 1, F.lit(8)), 16))
+
+    def trimmed() -> Column:
+        held = F.col("blocks") * F.col("k")
+        head = F.ceil(held / 4).cast("int")
+        bits = _bits(F.substring("text", F.lit(1), head * 2))
+        kept = F.transform(upto(held), lambda i: 4 - number(F.substring(bits, i * 2 + 1, F.lit(2)), 2).cast("int"))
+
+        def values(lengths: Column) -> Column:
+            return let(offsets(lengths), lambda at: F.transform(lengths, lambda m, i: number(F.substring("text", (head + F.get(at, i)) * 2 + 1, m * 2), 16)))
+
+        return F.slice(let(kept, values), 1, F.col("n"))
+
+    def shared() -> Column:
+        zeros = F.when(F.col("codec") == "shared_gamma0", F.lit(1)).otherwise(F.lit(0))
+        backward = F.reverse(_bits(F.col("text")))
+        widths = F.transform(F.slice(F.split(backward, "1"), 1, F.col("blocks")), lambda z: F.length(z) + 1 - zeros)
+
+        def lane_values(lengths: Column) -> Column:
+            def placed(at: Column) -> Column:
+                bits = _bits(F.col("text"))
+                # A field may run over word groups: the lane's own bits of both words, side by side.
+                word = lambda w, lane: F.substring(bits, (w * F.col("k") + lane) * 32 + 1, F.lit(32))
+
+                def one(p: Column) -> Column:
+                    block, lane = F.floor(p / F.col("k")).cast("int"), F.pmod(p, F.col("k"))
+                    start, size = F.get(at, block), F.get(lengths, block)
+                    w = F.floor(start / 32).cast("int")
+                    both = F.concat(word(w, lane), word(w + 1, lane))
+                    return F.when(size == 0, F.lit(0).cast("long")).otherwise(number(F.substring(both, start - w * 32 + 1, size), 2))
+
+                return F.transform(upto(F.col("n")), one)
+
+            return let(offsets(lengths), placed)
+
+        return let(widths, lane_values)
+
+    values = F.when(F.col("codec") == "plain", fixed).when(F.col("codec").isin("byte_trim", "lane_byte_trim"), trimmed()).otherwise(shared())
+    return rows.select("seq_id", "first_pos", F.posexplode(values).alias("i", "value")).select("seq_id", (F.col("first_pos") + F.col("i")).alias("pos"), "value")
+
+
+def _bits(digits: Column) -> Column:
+    """Text of bits of text of hex digits."""
+    each = F.filter(F.split(digits, ""), lambda d: d != "")
+    return F.array_join(F.transform(each, lambda d: F.lpad(F.conv(d, 16, 2), 4, "0")), "")
+
+
 def _unbits(bits: Column) -> Column:
     """Binary from a string of 0 and 1 whose length is a multiple of 8."""
     n = F.floor(F.length(bits) / 8).cast("int")

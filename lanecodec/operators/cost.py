@@ -1,4 +1,9 @@
-"""Code lengths, compression ratios and the model of expected lengths."""
+"""Code lengths, compression ratios and the model of expected lengths.
+
+Nulls are not coded: costs count values only. Where a sequence has nulls, block costs are those of its chunks after
+``order.compact_nulls``. Negative values are outside the domain; repeated positions count as often as they occur; an empty table
+gives no rows.
+"""
 
 from __future__ import annotations
 
@@ -9,7 +14,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
 from ..codec import Codec
 from ..functions.bits import eff_bits, eff_bytes, value_bits
-from .order import with_blocks
+from .order import compact_nulls, with_blocks
 
 #: Low and high potential for compression: Zipf parameters of the byte and the bit codes.
 POTENTIAL = {"byte": (0.8, 1.25), "bit": (1.1, 1.75)}
@@ -34,7 +39,7 @@ BLOCK_CODES = ("lane_byte_trim", "shared_gamma", "shared_gamma0")
 
 def block_cost(df: DataFrame, codec: Codec) -> DataFrame:
     """(seq_id, block_id, n, bits) of (seq_id, pos, value); one partial and one final hash aggregation, no sort."""
-    blocks = with_blocks(df, codec.k).groupBy("seq_id", "block_id")
+    blocks = with_blocks(df.where(F.col("value").isNotNull()), codec.k).groupBy("seq_id", "block_id")
     n = F.count(F.lit(1)).alias("n")
     if codec.name not in BLOCK_CODES:
         return blocks.agg(n, F.sum(value_bits(F.col("value"), codec)).alias("bits"))
@@ -46,11 +51,13 @@ def code_bits(df: DataFrame, codec: Codec) -> DataFrame:
     """(seq_id, n, bits); codes of single values need no blocks and aggregate in one step."""
     if codec.name in BLOCK_CODES:
         return block_cost(df, codec).groupBy("seq_id").agg(F.sum("n").alias("n"), F.sum("bits").alias("bits"))
-    return df.groupBy("seq_id").agg(F.count(F.lit(1)).alias("n"), F.sum(value_bits(F.col("value"), codec)).alias("bits"))
+    known = df.where(F.col("value").isNotNull())
+    return known.groupBy("seq_id").agg(F.count(F.lit(1)).alias("n"), F.sum(value_bits(F.col("value"), codec)).alias("bits"))
 
 
-def compression_ratio(df: DataFrame, codec: Codec) -> DataFrame:
-    """(seq_id, codec, n, bits, ratio): compressed bits over the bits of the plain values."""
+def compression_ratio(df: DataFrame, codec: Codec, chunk_values: int | None = None) -> DataFrame:
+    """(seq_id, codec, n, bits, ratio): compressed bits over the bits of the plain values; with chunk_values, of sequences with nulls."""
+    df = df if chunk_values is None else compact_nulls(df, chunk_values)
     plain = F.col("n") * F.lit(float(codec.width))
     return code_bits(df, codec).select("seq_id", F.lit(codec.name).alias("codec"), "n", "bits", (F.col("bits") / plain).alias("ratio"))
 

@@ -46,6 +46,17 @@ def with_chunks(df: DataFrame, chunk_values: int) -> DataFrame:
     return df.withColumn("chunk_id", F.expr(f"pos div {int(chunk_values)}"))
 
 
+def compact_nulls(df: DataFrame, chunk_values: int) -> DataFrame:
+    """(seq_id, pos, value) without nulls, the values of each chunk moved up to its start, as chunks store them.
+
+    Blocks of a chunk keep to it if chunk_values is a multiple of their size. A window holds one chunk.
+    """
+    w = Window.partitionBy("seq_id", "_chunk").orderBy("pos")
+    rows = df.where(F.col("value").isNotNull()).withColumn("_chunk", F.expr(f"pos div {int(chunk_values)}"))
+    moved = F.col("_chunk") * F.lit(chunk_values) + F.row_number().over(w) - 1
+    return rows.select("seq_id", moved.cast("long").alias("pos"), "value")
+
+
 def block_arrays(df: DataFrame, k: int) -> DataFrame:
     """(seq_id, block_id, n, values): each block's values by lane, filled up with zeros. A block holds k values at most."""
     rows = with_blocks(df, k).groupBy("seq_id", "block_id").agg(F.array_sort(F.collect_list(F.struct("lane", "value"))).alias("b"))

@@ -1,4 +1,7 @@
-"""Choosing codecs, pruning chunks and queries over compressed columns."""
+"""Choosing codecs, pruning chunks and queries over compressed columns.
+
+Nulls count in no cost, group or sum; an empty table gives no rows; repeated positions in a column are an error of its encoding.
+"""
 
 from __future__ import annotations
 
@@ -9,47 +12,70 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, functions as F
 
 from ..codec import Codec
-from ..functions.bits import eff_bytes, value_bits
-from ..operators.chunkstore import CHUNK_VALUES, decode_chunk, encode
+from ..functions.bits import eff_bits, eff_bytes, value_bits
+from ..operators.chunkstore import CHUNK_VALUES, DECODED, decode_chunk, encode
 from ..operators.cost import block_bits_of
 from ..operators.order import with_blocks
+from ..synth import mixed
 
-#: Ties go to the first: codes whose decoding takes many values at once stand before the one that can't.
-CANDIDATES = (
-    Codec("lane_byte_trim", k=8), Codec("shared_gamma", k=8), Codec("shared_gamma0", k=8), Codec("fixed_bytes", k=8), Codec("plain", k=8),
-    Codec("elias_gamma", k=8, transform="plus_one"),
-)
 #: A code that decodes value by value must be this much smaller to win.
 DECODE_PENALTY = 1.1
 
 
-def choose_codec(df: DataFrame, sample_mod: int = 1, ks: Sequence[int] = (1, 2, 4, 8), penalty: float = DECODE_PENALTY) -> DataFrame:
-    """(seq_id, codec, k, est_bits, ratio): the candidate of least estimated bits per sequence; plain unless a ratio is below 1.
+def sampled_blocks(rows: DataFrame, mod: int) -> DataFrame:
+    """Every mod-th block by a hash that any SQL engine can compute; whole blocks, as prefixes depend on neighbours."""
+    return rows if mod <= 1 else rows.where(F.pmod(mixed(F.pmod("block_id", F.lit(2**32))), F.lit(mod)) == 0)
+
 
-    One pass over whole blocks of 8 values, every sample_mod-th by a hash (blocks, not rows, as prefixes depend on neighbours),
-    gives the costs of all candidates: blocks of 1, 2 and 4 nest in those of 8.
+def costs(df: DataFrame, ks: Sequence[int] = (1, 2, 4, 8), sample_mod: int = 1) -> DataFrame:
+    """(seq_id, n, elias, trim, most, shared_gamma_<k> .., shared_gamma0_<k> ..): bits of all candidates in one pass.
+
+    Blocks of the smaller ks nest in those of the largest, so ks divide it. Tail blocks are filled up for shared prefixes, not
+    for byte codes; most is the largest number of effective bytes. Nulls are left out (``order.compact_nulls`` for their chunks).
     """
     top = max(ks)
-    rows = with_blocks(df, top)
-    if sample_mod > 1:
-        rows = rows.where(F.pmod(F.xxhash64("seq_id", "block_id"), F.lit(sample_mod)) == 0)
+    if any(top % k for k in ks):
+        raise ValueError("ks must divide the largest one")
+    rows = sampled_blocks(with_blocks(df.where(F.col("value").isNotNull()), top), sample_mod)
     value = F.col("value")
-    parts = [F.count(F.lit(1)).alias("n"), F.sum(eff_bytes(value)).alias("kept"), F.max(eff_bytes(value)).alias("most"), F.sum(value_bits(value, Codec("elias_gamma", transform="plus_one"))).alias("elias")]
-    for k in ks:
+    plus_one = Codec("elias_gamma", transform="plus_one")
+    parts = [F.count(F.lit(1)).alias("n"), F.sum(eff_bytes(value)).alias("kept"), F.max(eff_bytes(value)).alias("most"), F.sum(value_bits(value, plus_one)).alias("elias")]
+    parts += [F.sum((eff_bits(value) * 2).cast("long")).alias("one"), F.sum((eff_bits(value, 0) * 2 + 1).cast("long")).alias("one0")]
+    wide = [k for k in ks if k > 1]
+    for k in wide:
         for i in range(top // k):
             inside = (F.col("lane") >= i * k) & (F.col("lane") < (i + 1) * k)
             parts.append(F.bit_or(F.when(inside, value)).alias(f"or_{k}_{i}"))
     blocks = rows.groupBy("seq_id", "block_id").agg(*parts)
-    total = F.sum("n").alias("n")
-    costs = [total, F.sum("elias").alias("elias"), F.sum(F.col("kept") * 8 + F.col("n") * 2).alias("trim"), F.max("most").alias("most")]
-    for k in ks:
+    out = [F.sum("n").alias("n"), F.sum("elias").alias("elias"), F.sum(F.col("kept") * 8 + F.col("n") * 2).alias("trim"), F.max("most").alias("most")]
+    if 1 in ks:
+        out += [F.sum("one").alias("shared_gamma_1"), F.sum("one0").alias("shared_gamma0_1")]
+    for k in wide:
         for name in ("shared_gamma", "shared_gamma0"):
             codec, bits = Codec(name, k=k), F.lit(0).cast("long")
             for i in range(top // k):
                 held = F.col(f"or_{k}_{i}")
                 bits = bits + F.when(held.isNotNull(), block_bits_of(codec, held, F.lit(k), F.lit(k))).otherwise(F.lit(0).cast("long"))
-            costs.append(F.sum(bits).alias(f"{name}_{k}"))
-    sums = blocks.groupBy("seq_id").agg(*costs)
+            out.append(F.sum(bits).alias(f"{name}_{k}"))
+    return blocks.groupBy("seq_id").agg(*out)
+
+
+def report(df: DataFrame, ks: Sequence[int] = (1, 2, 4, 8, 16)) -> DataFrame:
+    """(codec, k, seq_id, n, bits, ratio) of plain, byte_trim, elias_gamma over x + 1 and the shared prefixes of each k, in one pass."""
+    offers = [("plain", 4, F.col("n") * 32), ("byte_trim", 4, F.col("trim")), ("elias_gamma", 4, F.col("elias"))]
+    offers += [(name, k, F.col(f"{name}_{k}")) for name in ("shared_gamma", "shared_gamma0") for k in ks]
+    each = F.explode(F.array(*[F.struct(F.lit(c).alias("codec"), F.lit(k).alias("k"), bits.cast("long").alias("bits")) for c, k, bits in offers]))
+    rows = costs(df, ks).select("seq_id", "n", each.alias("o"))
+    return rows.select("o.codec", "o.k", "seq_id", "n", "o.bits", (F.col("o.bits") / (F.col("n") * F.lit(32.0))).alias("ratio"))
+
+
+def choose_codec(df: DataFrame, sample_mod: int = 1, ks: Sequence[int] = (1, 2, 4, 8), penalty: float = DECODE_PENALTY) -> DataFrame:
+    """(seq_id, codec, k, est_bits, ratio): the candidate of least estimated bits per sequence; plain unless a ratio is below 1.
+
+    Candidates are those of ``costs`` with fixed_bytes and plain; ties go to the first, and codes whose decoding takes many
+    values at once stand before the one that can't. sample_mod looks at every so many-th block.
+    """
+    sums = costs(df, ks, sample_mod)
     offers = [("lane_byte_trim", 4, F.col("trim"), 1.0)]
     offers += [(name, k, F.col(f"{name}_{k}"), 1.0) for name in ("shared_gamma", "shared_gamma0") for k in ks]
     offers += [("fixed_bytes", 1, F.col("n") * F.col("most") * 8, 1.0), ("plain", 1, F.col("n") * 32, 1.0), ("elias_gamma", 1, F.col("elias"), penalty)]
@@ -117,8 +143,7 @@ class CompressedTable:
         used = tuple(dict.fromkeys([column, *self.keys, *self.ranges]))
         keys, ranges, order = self.keys, self.ranges, sorted(used)
         rows = self.pruned().where(F.col("seq_id").isin(*used))
-        fields = ["seq_id", "chunk_id", "first_pos", "n", "codec", "k", "width", "mask_batch", "base", "transform", "null_count", "payload", "nulls", "crc"]
-        stretches = rows.groupBy("chunk_id").agg(F.array_sort(F.collect_list(F.struct(*fields))).alias("parts"))  # one chunk of each column
+        stretches = rows.groupBy("chunk_id").agg(F.array_sort(F.collect_list(F.struct(*DECODED))).alias("parts"))  # one chunk of each column
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:

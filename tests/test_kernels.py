@@ -1,19 +1,22 @@
+import random
+
 import numpy as np
 import pytest
 from hypothesis import given, settings, strategies as st
 
 from lanecodec import kernels as K
-from lanecodec.codec import Codec
+from lanecodec.codec import NAMES, TRANSFORMS, Codec
 from lanecodec.luts import ZERO, len_lut, perm_lut
+from lanecodec.operators.chunkstore import CHUNK_SCHEMA, decode_chunk, encode_chunk, sum_chunk
 
 BOUNDARY = [0, 1, 2, 3, 7, 8, 100, 127, 128, 255, 256, 65535, 65536, 2**24 - 1, 2**24, 2**31 - 1, 2**31, 2**32 - 1]
 CODECS = [
     Codec(name, k=k, mask_batch=b, width=w)
-    for name in ("plain", "fixed_bytes", "byte_trim", "lane_byte_trim", "elias_gamma", "shared_gamma", "shared_gamma0")
+    for name in ("plain", "fixed_bytes", "bit_pack", "byte_trim", "lane_byte_trim", "elias_gamma", "shared_gamma", "shared_gamma0")
     for k in (1, 2, 3, 4, 8, 16)
     for b in (0, 1, 2, 4, 8)
     for w in (32, 64)
-    if not ("gamma" in name and (w == 64 or b))
+    if not ("gamma" in name and b)
 ]
 
 
@@ -115,8 +118,43 @@ def test_damage_is_an_error():
 
 
 def test_codec_values_are_checked():
-    for bad in ({"name": "huffman"}, {"name": "plain", "k": 0}, {"name": "plain", "width": 16}, {"name": "shared_gamma", "width": 64}, {"name": "plain", "transform": "x"}):
+    for bad in ({"name": "huffman"}, {"name": "plain", "k": 0}, {"name": "plain", "width": 16}, {"name": "elias_gamma", "transform": "zigzag_gap"}, {"name": "plain", "transform": "x"}):
         with pytest.raises(ValueError):
             Codec(**bad)
     assert Codec.parse("shared_gamma(k=8, transform=gap)") == Codec("shared_gamma", k=8, transform="gap")
     assert Codec.parse("plain") == Codec("plain")
+
+
+EDGES = [0, 1, 2, 255, 256, 2**31 - 1, 2**31, 2**32 - 2, 2**32 - 1]
+WIDE = [2**32, 2**33 + 5, 2**53 - 1, 2**53 + 1, 2**62, 2**63 - 2, 2**63 - 1]
+
+
+@pytest.mark.parametrize("name", NAMES)
+@pytest.mark.parametrize("kind", TRANSFORMS)
+@pytest.mark.parametrize("width", (32, 64))
+def test_both_engines_keep_the_whole_domain(name, kind, width):
+    if name == "elias_gamma" and kind not in ("none", "plus_one"):
+        return
+    rng = random.Random(1)
+    values = EDGES + (WIDE if width == 64 else [])
+    for batch in (0, 1, 4):
+        for k in (1, 2, 4, 8):
+            codec = Codec(name, k=k, width=width, mask_batch=batch, transform=kind)
+            for picked in (values, values[::-1], rng.choices(values, k=67), [values[-1]] * 5, values[-1:], []):
+                picked = sorted(picked) if kind == "gap" else [v for v in picked if v] if name == "elias_gamma" and kind == "none" else picked
+                x = np.array(picked, np.int64)
+                rows = [encode_chunk("s", 0, 0, x, None, codec, e) for e in ("vector", "scalar")]
+                assert rows[0] == rows[1]
+                row = dict(zip([f.split()[0] for f in CHUNK_SCHEMA.split(", ")], rows[0]))
+                for engine in ("vector", "scalar"):
+                    assert decode_chunk(row, engine)[0].tolist() == picked
+                    assert sum_chunk(row, engine) == (len(picked), sum(picked))
+
+
+def test_unknown_engines_are_errors():
+    row = dict(zip([f.split()[0] for f in CHUNK_SCHEMA.split(", ")], encode_chunk("s", 0, 0, np.arange(5), None, Codec("plain"))))
+    for engine in ("catalyst", "nonsense"):
+        with pytest.raises(ValueError):
+            decode_chunk(row, engine)
+        with pytest.raises(ValueError):
+            encode_chunk("s", 0, 0, np.arange(5), None, Codec("plain"), engine)
