@@ -37,6 +37,13 @@ def with_position(df: DataFrame, order_by: Sequence[str], seq_by: Sequence[str]
     return placed.join(firsts, list(seq_by)).withColumn("pos", F.col("pos") - F.col("_first")).drop("_first")
 
 
+def with_ranks(df: DataFrame, column: str) -> DataFrame:
+    """Adds rank, the place of the value among the column's distinct values by falling frequency, ties by value; nulls have a null rank."""
+    counts = df.where(F.col(column).isNotNull()).groupBy(column).agg(F.count(F.lit(1)).alias("_n"))
+    ranks = with_position(counts.withColumn("_fall", -F.col("_n")), ["_fall", column]).select(F.col(column).alias("_key"), F.col("pos").alias("rank"))
+    return df.join(ranks, df[column] == F.col("_key"), "left").drop("_key")
+
+
 def with_blocks(df: DataFrame, k: int) -> DataFrame:
     """Adds block_id and lane; they depend on pos only, so later shuffles don't matter."""
     return df.withColumns({"block_id": F.expr(f"pos div {int(k)}"), "lane": F.pmod("pos", F.lit(k)).cast("int")})

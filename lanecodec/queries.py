@@ -2,23 +2,24 @@
 
 from __future__ import annotations
 
+import re
 import uuid
 from collections.abc import Callable
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
-from .codec import Codec
+from .codec import NAMES, TRANSFORMS, Codec
 from .functions import bits as B
 from .functions.codewords import block_codewords, codeword
 from .functions.sql import register_sql
 from .luts import lut_table
 from .operators import bitmaps, chunkstore, cost, postings
 from .operators.joins import asof_chunk, range_join
-from .operators.order import block_arrays, with_chunks, with_position
-from .plans.planner import CompressedTable, chunk_filter, choose_codec, metadata_only
+from .operators.order import block_arrays, with_chunks, with_position, with_ranks
+from .plans.planner import CompressedTable, chunk_filter, choose_codec, costs, metadata_only, report as one_pass_report, sampled_blocks
 from .sources import chunks as chunk_source
-from .sources.tables import load
+from .sources.tables import SCHEMAS, load
 from .storage import ensure_checkpoint_dir, materialize
 from .streaming import windows
 from .synth import dyadic_rank, thresholds
@@ -46,6 +47,27 @@ SEQUENCES = {
 }
 
 
+_ORDER = {
+    "region": ("r_regionkey",), "nation": ("n_nationkey",), "customer": ("c_custkey",), "supplier": ("s_suppkey",), "part": ("p_partkey",), "orders": ("o_orderkey",),
+    "lineitem": _LINE, "events": ("event_id", "value"), "documents": ("doc_id", "value"), "labels": ("doc_id", "value"), "benchmark": ("item_id", "value"), "pages": ("page_id", "value"),
+    "conversations": ("conv_id", "turn", "value"), "embeddings": ("vec_id", "value"),
+}
+
+
+def _integer_columns() -> dict[str, tuple[str, str, tuple[str, ...]]]:
+    """Every int and long column of every table, in the order of its table's key."""
+    out = {}
+    for table, schema in SCHEMAS.items():
+        for column, kind in re.findall(r"(\w+) (int|long)\b", schema):
+            order = tuple(dict.fromkeys("value" if k == column else k for k in _ORDER[table]))  # a key column is the value itself
+            out[f"{table}.{column}"] = (table, f"CAST({column} AS BIGINT)", order)
+    return out
+
+
+INTEGER_COLUMNS = tuple(_integer_columns())
+SEQUENCES |= _integer_columns()
+
+
 def _values(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     table, expression, order = SEQUENCES[name]
     keys = [k for k in order if k != "value"]
@@ -60,7 +82,14 @@ def sequence(spark: SparkSession, sf_dir: str, name: str, in_order: bool = False
 
 
 def sequences(spark: SparkSession, sf_dir: str, names) -> DataFrame:
-    return reduce(DataFrame.unionByName, [sequence(spark, sf_dir, n) for n in names])
+    """(seq_id, pos, value) of several sequences, placed together by one sort."""
+    parts = []
+    for name in names:
+        keys = [F.col(k).cast("long") for k in SEQUENCES[name][2]]
+        keys += [F.lit(0).cast("long")] * (3 - len(keys))
+        parts.append(_values(spark, sf_dir, name).select(F.lit(name).alias("seq_id"), *[k.alias(f"key{i}") for i, k in enumerate(keys)], "value"))
+    placed = with_position(reduce(DataFrame.unionByName, parts), ["key0", "key1", "key2"], ["seq_id"])
+    return placed.select("seq_id", "pos", "value")
 
 
 def unplaced(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -267,7 +296,8 @@ for _codecs, _low, _high in ((BYTE_CODECS, "total", "linenumber"), (BIT_CODECS,
                 QUERIES[_key], ORACLE_SQL[_key] = _ratio_query(_codec, _seq, _order == "sorted")
 
 REPORTED = ("linenumber", "quantity", "discount", "partkey", "orderkey", "price", "custkey", "total", "user", "cents", "nchars", "toxic", "turn")
-REPORT_CODECS = (Codec("plain"), Codec("byte_trim"), BIT_CODECS["elias_gamma"], *(Codec("shared_gamma", k=k) for k in (1, 2, 4, 8, 16)), Codec("shared_gamma0"))
+DERIVED = ("quantity", "discount", "price", "total", "cents")
+REPORT_CODECS = (Codec("plain"), Codec("byte_trim"), BIT_CODECS["elias_gamma"], *(Codec(c, k=k) for c in ("shared_gamma", "shared_gamma0") for k in (1, 2, 4, 8, 16)))
 
 
 def report(df: DataFrame, codecs) -> DataFrame:
@@ -280,9 +310,30 @@ def _report_sql(names, codecs) -> str:
     return " UNION ALL ".join(f"SELECT codec, {c.k} AS k, seq_id, n, bits, ratio FROM ({ratio_sql(c, 'SELECT * FROM seqs')})" for c in codecs)
 
 
-@query("codec_report", f"WITH seqs AS MATERIALIZED ({all_sql(REPORTED)}) {_report_sql(REPORTED, REPORT_CODECS)}")
+@query("codec_report", f"WITH seqs AS MATERIALIZED ({all_sql((*INTEGER_COLUMNS, *DERIVED))}) {_report_sql((), REPORT_CODECS)}")
 def codec_report(spark, sf_dir):
-    return report(materialize(sequences(spark, sf_dir, REPORTED)), REPORT_CODECS)
+    """Every code on every integer column of every table and on the derived ones; one sort places all, one pass has all costs."""
+    return one_pass_report(sequences(spark, sf_dir, (*INTEGER_COLUMNS, *DERIVED)))
+
+
+@query("report_grouping_sets", f"WITH seqs AS MATERIALIZED ({all_sql(('custkey', 'toxic'))}), r AS ({_report_sql((), REPORT_CODECS)}) "
+    "SELECT codec, k, seq_id, CAST(sum(bits) AS BIGINT) AS bits FROM r GROUP BY GROUPING SETS ((codec, k), (codec, seq_id), ())")
+def report_grouping_sets(spark, sf_dir):
+    rows = one_pass_report(sequences(spark, sf_dir, ("custkey", "toxic")))
+    c, k, s = F.col("codec"), F.col("k"), F.col("seq_id")
+    return rows.groupingSets([[c, k], [c, s], []], c, k, s).agg(F.sum("bits").alias("bits"))
+
+
+@query(
+    "cost_with_nulls",
+    f"WITH kept AS (SELECT 'custkey' AS seq_id, pos // 1000 * 1000 + row_number() OVER (PARTITION BY pos // 1000 ORDER BY pos) - 1 AS pos, value FROM ({seq_sql('custkey')}) WHERE pos % 7 <> 0) "
+    f"SELECT seq_id, codec, n, bits, ratio, bits AS coded_bits FROM ({ratio_sql(Codec('shared_gamma'), 'SELECT * FROM kept')})",
+)
+def cost_with_nulls(spark, sf_dir):
+    """The cost of a sequence with nulls beside the bits of its chunks; they are the same."""
+    df = materialize(sequence(spark, sf_dir, "custkey").withColumn("value", F.when(F.col("pos") % 7 != 0, F.col("value"))))
+    coded = chunkstore.stored_bits(chunkstore.encode(df, Codec("shared_gamma"), chunk_values=1000)).select("seq_id", F.col("code_bits").alias("coded_bits"))
+    return cost.compression_ratio(df, Codec("shared_gamma"), chunk_values=1000).join(coded, "seq_id")
 
 
 @query(
@@ -319,7 +370,14 @@ def entropy_bound(spark, sf_dir):
     return cost.entropy_bits(reduce(DataFrame.unionByName, [unplaced(spark, sf_dir, n) for n in ("discount", "user")]))
 
 
-def _best_sql(names) -> str:
+def _mixed_sql(x: str) -> str:
+    """The integer mixer of the generator."""
+    for _ in range(2):
+        x = f"((xor({x}, {x} >> 16) * 73244475) % 4294967296)"
+    return f"xor({x}, {x} >> 16)"
+
+
+def _best_sql(names, keep: str = "true") -> str:
     parts = [
         f"(SELECT seq_id, count(*) AS n, CAST(sum(2 + 8 * ({EFF_BYTES})) AS BIGINT) AS trim, CAST(max({EFF_BYTES}) AS BIGINT) AS most, CAST(sum(2 * length(bin(value + 1)) - 1) AS BIGINT) AS elias FROM seqs GROUP BY seq_id) v"
     ]
@@ -336,7 +394,7 @@ def _best_sql(names) -> str:
         f"SELECT seq_id, n, {o[1:-1].split(', ')[0]} AS rank, {o[1:-1].split(', ')[1]} AS codec, {o[1:-1].split(', ')[2]} AS k, {o[1:-1].split(', ')[3]} AS bits, CAST({o[1:-1].split(', ')[4]} AS DOUBLE) AS penalty FROM costs"
         for o in offers
     )
-    return f"""WITH seqs AS MATERIALIZED ({all_sql(names)}), costs AS MATERIALIZED (SELECT * FROM {' JOIN '.join(parts)}), offers AS ({union}),
+    return f"""WITH seqs AS MATERIALIZED (SELECT * FROM ({all_sql(names)}) WHERE {keep}), costs AS MATERIALIZED (SELECT * FROM {' JOIN '.join(parts)}), offers AS ({union}),
 ranked AS (SELECT *, row_number() OVER (PARTITION BY seq_id ORDER BY bits * penalty, rank) AS place FROM offers)
 SELECT seq_id, codec, k, CAST(bits AS BIGINT) AS est_bits, bits / (n * 32.0::DOUBLE) AS ratio FROM ranked WHERE place = 1"""
 
@@ -346,7 +404,7 @@ def best_codec(spark, sf_dir):
     return choose_codec(sequences(spark, sf_dir, REPORTED))
 
 
-@query("choose_codec_sampled")
+@query("choose_codec_sampled", _best_sql(("partkey", "price"), f"{_mixed_sql('(pos // 8)')} % 4 = 0"))
 def choose_sampled(spark, sf_dir):
     return choose_codec(sequences(spark, sf_dir, ("partkey", "price")), sample_mod=4)
 
@@ -394,18 +452,51 @@ def zipf_ratio_table(spark, sf_dir):
     for z, base, name in _table_sources():
         rows = _zipf_events(spark, sf_dir, z, base)
         for order in ("natural", "sorted"):
-            placed = with_position(rows.withColumnRenamed("pos", "at").withColumn("by", F.col("at" if order == "natural" else "value")), ["by"])
-            parts.append(placed.select(F.lit(f"{name}_{order}").alias("seq_id"), "pos", "value"))
-    return report(materialize(reduce(DataFrame.unionByName, parts)), _ZIPF_CODECS)
+            parts.append(rows.select(F.lit(f"{name}_{order}").alias("seq_id"), F.col("pos" if order == "natural" else "value").alias("by"), "value"))
+    placed = with_position(reduce(DataFrame.unionByName, parts), ["by"], ["seq_id"]).select("seq_id", "pos", "value")
+    sums = costs(placed, (4,))
+    offers = [("byte_trim", F.col("trim")), ("elias_gamma", F.col("elias")), ("shared_gamma", F.col("shared_gamma_4")), ("shared_gamma0", F.col("shared_gamma0_4"))]
+    offers.append(("lane_byte_trim", F.col("trim") + F.pmod(-F.col("n"), F.lit(4)) * 10))  # tail lanes pay ten bits each
+    each = F.explode(F.array(*[F.struct(F.lit(c).alias("codec"), bits.cast("long").alias("bits")) for c, bits in offers]))
+    rows = sums.select("seq_id", "n", each.alias("o"))
+    return rows.select("o.codec", F.lit(4).alias("k"), "seq_id", "n", "o.bits", (F.col("o.bits") / (F.col("n") * F.lit(32.0))).alias("ratio"))
 
 
 CURVE_ZS = (0.0, 0.5, 0.75, 0.8, 1.0, 1.1, 1.25, 1.5, 1.75, 2.0)
 CURVE_CODECS = (Codec("plain"), Codec("byte_trim"), Codec("elias_gamma"), Codec("shared_gamma", k=2), Codec("shared_gamma"), Codec("shared_gamma", k=8), Codec("shared_gamma0"))
 
 
-@query("expected_bits_curve")
+def _curve_sql() -> str:
+    """The expected lengths from the masses of the bit lengths, which are given as values."""
+    masses = ", ".join(f"({z}, {base}, {b}, {m!r}::DOUBLE)" for z in CURVE_ZS for base in (0, 1) for b, m in enumerate(cost.class_masses(z, base).tolist()))
+    codes = ", ".join(f"('{c.name}', {c.k}, {0 if c.name.startswith('shared') else 1})" for c in CURVE_CODECS)
+    return f"""WITH masses(z, base, b, m) AS (VALUES {masses}), codes(codec, k, base) AS (VALUES {codes}),
+reach AS (SELECT *, sum(m) OVER (PARTITION BY z, base ORDER BY b) AS f FROM masses),
+spread AS (SELECT codec, k, z::DOUBLE AS z, in_order, b, greatest(b, 1) AS one,
+  CASE WHEN in_order OR NOT starts_with(codec, 'shared') THEN m ELSE pow(f, k) - pow(greatest(f - m, 0), k) END AS p
+  FROM reach JOIN codes USING (base), (SELECT unnest([false, true]) AS in_order))
+SELECT codec, k, z, in_order, round(bits, 6) AS bits, round(bits / 32, 6) AS ratio FROM (SELECT codec, k, z, in_order, sum(p * CASE codec WHEN 'plain' THEN 32.0::DOUBLE
+  WHEN 'byte_trim' THEN 2 + 8 * ((one + 7) // 8) WHEN 'elias_gamma' THEN 2 * b - 1 WHEN 'shared_gamma' THEN (k + 1) * one / k::DOUBLE ELSE ((k + 1) * b + 1) / k::DOUBLE END) AS bits
+  FROM spread GROUP BY ALL)"""
+
+
+@query("expected_bits_curve", _curve_sql())
 def expected_bits_curve(spark, sf_dir):
-    return cost.expected_table(spark, CURVE_ZS, CURVE_CODECS)
+    rows = cost.expected_table(spark, CURVE_ZS, CURVE_CODECS)
+    return rows.withColumns({"bits": F.round("bits", 6), "ratio": F.round("ratio", 6)})
+
+
+SAMPLED_ZS = (0.5, 0.75, 1.0, 1.25, 1.5, 1.75, 2.0)
+_SAMPLED_SOURCE = " UNION ALL ".join(f"SELECT 'z{z}' AS seq_id, row_number() OVER (ORDER BY pos) - 1 AS pos, value FROM ({_zipf_sql(z, 0)})" for z in SAMPLED_ZS)
+_SAMPLED_CODECS = (Codec("plain"), Codec("byte_trim"), BIT_CODECS["elias_gamma"], *(Codec(c, k=k) for c in ("shared_gamma", "shared_gamma0") for k in (1, 2, 4, 8)))
+
+
+@query("sampled_bits_curve", f"WITH seqs AS MATERIALIZED ({_SAMPLED_SOURCE}) SELECT codec, k, seq_id, n, bits, bits / n::DOUBLE AS bits_per_value FROM ({_report_sql((), _SAMPLED_CODECS)})")
+def sampled_bits_curve(spark, sf_dir):
+    """Mean code lengths of generated values over z, beside the model of ``expected_bits_curve``."""
+    parts = [_zipf_events(spark, sf_dir, z, 0).select(F.lit(f"z{z}").alias("seq_id"), F.col("pos").alias("by"), "value") for z in SAMPLED_ZS]
+    placed = with_position(reduce(DataFrame.unionByName, parts), ["by"], ["seq_id"]).select("seq_id", "pos", "value")
+    return one_pass_report(placed, (1, 2, 4, 8)).select("codec", "k", "seq_id", "n", "bits", (F.col("bits") / F.col("n")).alias("bits_per_value"))
 
 
 @query("break_even")
@@ -445,6 +536,95 @@ for _name, _codec in (("width64", Codec("lane_byte_trim", width=64)), ("k8", Cod
     ORACLE_SQL[f"roundtrip_{_name}"] = all_sql(_TRIPS)
 
 
+for _name, _codec in (STORED | {"bit_pack": Codec("bit_pack")}).items():
+
+    def _all_trip(spark, sf_dir, codec=_codec):
+        return chunkstore.decode(chunkstore.encode(sequences(spark, sf_dir, INTEGER_COLUMNS), codec))
+
+    def _all_sums(spark, sf_dir, codec=_codec):
+        chunks = materialize(chunkstore.encode(sequences(spark, sf_dir, INTEGER_COLUMNS), codec))
+        both = [chunkstore.sum_encoded(chunks, e).select("seq_id", F.col("n").alias(f"n_{e}"), F.col("total").cast("long").alias(e)) for e in ("vector", "scalar")]
+        return both[0].join(both[1], "seq_id").withColumn("mean", F.col("vector") / F.col("n_vector"))
+
+    QUERIES[f"roundtrip_all_{_name}"] = _all_trip
+    ORACLE_SQL[f"roundtrip_all_{_name}"] = all_sql(INTEGER_COLUMNS)
+    QUERIES[f"sum_all_{_name}"] = _all_sums
+    ORACLE_SQL[f"sum_all_{_name}"] = (
+        "SELECT seq_id, count(*) AS n_vector, count(*) AS n_scalar, CAST(sum(value) AS BIGINT) AS vector, CAST(sum(value) AS BIGINT) AS scalar, sum(value) / count(*)::DOUBLE AS mean "
+        f"FROM ({all_sql(INTEGER_COLUMNS)}) GROUP BY seq_id"
+    )
+
+_EDGE_VALUES = {32: (0, 1, 255, 256, 2**31, 2**32 - 1), 64: (0, 1, 2**32, 2**53 + 1, 2**62, 2**63 - 1)}
+
+
+def _edge_sequences() -> list[tuple[str, int, int]]:
+    """(seq_id, pos, value): the edges of both widths, ascending and in an order with falls."""
+    out = []
+    for width, values in _EDGE_VALUES.items():
+        mixed_up = [*values[3:], *values[:3], *values[::-1]]
+        out += [(f"{width} {name}", i, v) for name, seq in (("ascending", values), ("mixed", mixed_up)) for i, v in enumerate(seq)]
+    return out
+
+
+def _domain_query(name: str):
+    transforms = [t for t in TRANSFORMS if not (name == "elias_gamma" and t != "plus_one")]
+
+    def run(spark, sf_dir):
+        edges = materialize(spark.createDataFrame(_edge_sequences(), "seq_id string, pos long, value long").coalesce(1))
+        out = []
+        for kind in transforms:
+            for width in _EDGE_VALUES:
+                some = edges.where(F.col("seq_id").startswith(f"{width} ascending" if kind == "gap" else f"{width} "))
+                for engine in ("vector", "scalar"):
+                    back = chunkstore.decode(chunkstore.encode(some, Codec(name, width=width, transform=kind), engine, 8, presorted=False), engine)
+                    out.append(back.select(F.lit(kind).alias("transform"), F.lit(engine).alias("engine"), "seq_id", "pos", "value"))
+        return reduce(DataFrame.unionByName, out)
+
+    rows = ", ".join(f"('{s}', {p}::BIGINT, {v}::BIGINT)" for s, p, v in _edge_sequences())
+    kinds = ", ".join(f"'{t}'" for t in transforms)
+    sql = f"""SELECT transform, engine, seq_id, pos, value FROM (VALUES {rows}) e(seq_id, pos, value), (SELECT unnest([{kinds}]) AS transform), (SELECT unnest(['vector', 'scalar']) AS engine)
+WHERE transform <> 'gap' OR contains(seq_id, 'ascending')"""
+    return run, sql
+
+
+for _name in NAMES:
+    QUERIES[f"roundtrip_domain_{_name}"], ORACLE_SQL[f"roundtrip_domain_{_name}"] = _domain_query(_name)
+
+for _name in ("plain", "byte_trim", "lane_byte_trim", "shared_gamma", "shared_gamma0"):
+
+    def _decode_catalyst(spark, sf_dir, codec=Codec(_name)):
+        return chunkstore.decode(chunkstore.encode(sequences(spark, sf_dir, _TRIPS), codec, chunk_values=256), "catalyst")
+
+    def _sum_catalyst(spark, sf_dir, codec=Codec(_name)):
+        chunks = chunkstore.encode(sequences(spark, sf_dir, _TRIPS), codec, "catalyst", chunk_values=256)
+        return chunkstore.sum_encoded(chunks, "catalyst").withColumn("total", F.col("total").cast("long"))
+
+    QUERIES[f"decode_catalyst_{_name}"] = _decode_catalyst
+    ORACLE_SQL[f"decode_catalyst_{_name}"] = all_sql(_TRIPS)
+    QUERIES[f"sum_catalyst_{_name}"] = _sum_catalyst
+    ORACLE_SQL[f"sum_catalyst_{_name}"] = f"SELECT seq_id, count(*) AS n, CAST(sum(value) AS BIGINT) AS total FROM ({all_sql(_TRIPS)}) GROUP BY seq_id"
+
+
+@query("encode_catalyst_elias_gamma", all_sql(_TRIPS))
+def encode_catalyst_elias(spark, sf_dir):
+    """Codewords put together by built-in functions, read back by the kernel."""
+    return chunkstore.decode(chunkstore.encode(sequences(spark, sf_dir, _TRIPS), STORED["elias_gamma"], "catalyst", chunk_values=256))
+
+
+@query(
+    "dictionary_ranks",
+    "SELECT event_id, event_type, r AS rank, r AS back FROM events JOIN (SELECT event_type, row_number() OVER (ORDER BY count(*) DESC, event_type) - 1 AS r FROM events GROUP BY event_type) USING (event_type)",
+)
+def dictionary_ranks(spark, sf_dir):
+    """Strings as ranks by frequency, coded and read back."""
+    events = load(spark, sf_dir, "events").select("event_id", "event_type")
+    ranked = materialize(with_ranks(events, "event_type"))
+    placed = with_position(ranked, ["event_id"])
+    values = placed.select(F.lit("event_type").alias("seq_id"), "pos", F.col("rank").alias("value"))
+    back = chunkstore.decode(chunkstore.encode(values, Codec("shared_gamma0"), chunk_values=4096)).select("pos", F.col("value").alias("back"))
+    return placed.join(back, "pos").select("event_id", "event_type", "rank", "back")
+
+
 @query("roundtrip_sorted_gap", f"SELECT pos, value FROM ({seq_sql('orderkey', True)})")
 def roundtrip_sorted_gap(spark, sf_dir):
     codec = Codec("shared_gamma0", transform="gap")
@@ -475,9 +655,13 @@ def encode_sorted(spark, sf_dir):
 def chunk_ntiles(spark, sf_dir):
     """Quarters of a chunk table and the base of each group of eight chunks; the windows see chunk rows, not values."""
     chunks = chunkstore.encode(sequence(spark, sf_dir, "partkey"), Codec("shared_gamma"), chunk_values=1024)
-    quarter = F.ntile(4).over(Window.orderBy("chunk_id")).alias("quarter")
     base = F.first_value("first_pos").over(Window.partitionBy(F.expr("chunk_id div 8")).orderBy("chunk_id")).alias("base")
-    return chunks.select("chunk_id", quarter, base, F.col("max_value").alias("most"))
+    placed = with_position(chunks.select("chunk_id", base, F.col("max_value").alias("most")), ["chunk_id"])
+    n = placed.count()
+    # The first n % 4 quarters hold one chunk more; a chunk's place tells its quarter, so no window sees all chunks.
+    size, more = divmod(n, 4)
+    quarter = F.when(F.col("pos") < more * (size + 1), F.expr(f"pos div {size + 1}")).otherwise(more + F.expr(f"(pos - {more * (size + 1)}) div {max(size, 1)}")) + 1
+    return placed.select("chunk_id", quarter.cast("int").alias("quarter"), "base", "most")
 
 
 @query("verify_roundtrip", "SELECT 0::BIGINT AS mismatches")
@@ -634,10 +818,22 @@ def code_length_quantiles(spark, sf_dir):
     return rows.agg(F.percentile("bits", F.lit(0.5)).alias("median"), F.percentile("bits", F.lit(0.9)).alias("p90"), F.max("bits").alias("most"))
 
 
-@query("approx_distinct_values")
+@query(
+    "approx_distinct_values",
+    f"SELECT seq_id, count(DISTINCT value) AS exact, 1 AS near, 1 AS halved FROM ({all_sql(('partkey', 'custkey', 'cents'))}) GROUP BY seq_id",
+)
 def approx_distinct_values(spark, sf_dir):
+    """Exact counts, and whether the approximate count is within a tenth and the approximate median has half of the values on each side."""
     rows = reduce(DataFrame.unionByName, [unplaced(spark, sf_dir, n) for n in ("partkey", "custkey", "cents")])
-    return rows.groupBy("seq_id").agg(F.approx_count_distinct("value").alias("about"), F.percentile_approx("value", 0.5).alias("median"))
+    about = rows.groupBy("seq_id").agg(F.approx_count_distinct("value", 0.02).alias("about"), F.percentile_approx("value", 0.5).alias("median"))
+    counts = rows.groupBy("seq_id", "value").agg(F.count(F.lit(1)).alias("c")).join(F.broadcast(about), "seq_id")  # a row a sequence
+    sums = counts.groupBy("seq_id").agg(
+        F.count(F.lit(1)).alias("exact"), F.first("about").alias("about"), F.sum("c").alias("n"),
+        F.sum(F.when(F.col("value") < F.col("median"), F.col("c")).otherwise(0)).alias("below"), F.sum(F.when(F.col("value") > F.col("median"), F.col("c")).otherwise(0)).alias("above"),
+    )
+    near = F.abs(F.col("about") - F.col("exact")) <= F.col("exact") * 0.1
+    halved = (F.col("below") <= F.col("n") * 0.51) & (F.col("above") <= F.col("n") * 0.51)
+    return sums.select("seq_id", "exact", near.cast("int").alias("near"), halved.cast("int").alias("halved"))
 
 
 @query(
@@ -649,24 +845,29 @@ def report_rollup(spark, sf_dir):
     return blocks.rollup("flag", "status").agg(F.sum((B.eff_bits(F.col("top")) * 5).cast("long")).alias("bits"))
 
 
+def _steps(spark: SparkSession, sf_dir: str, step: int) -> DataFrame:
+    """(id): numbers of steps over the orders, and one past their end."""
+    return spark.range(load(spark, sf_dir, "orders").count() // step + 2)
+
+
 @query(
     "range_join_chunks",
-    f"WITH c AS (SELECT pos // 512 AS chunk_id, min(pos) AS first_pos, count(*) AS n FROM ({seq_sql('total')}) GROUP BY 1), r AS (SELECT range AS range_id, range * 300 AS low, range * 300 + 450 AS high FROM range(20)) "
+    f"WITH c AS (SELECT pos // 512 AS chunk_id, min(pos) AS first_pos, count(*) AS n FROM ({seq_sql('total')}) GROUP BY 1), r AS (SELECT range AS range_id, range * 300 AS low, range * 300 + 450 AS high FROM range((SELECT count(*) // 300 + 2 FROM orders))) "
     "SELECT range_id, chunk_id FROM c JOIN r ON first_pos < high AND first_pos + n > low",
 )
 def range_join_chunks(spark, sf_dir):
     chunks = chunkstore.encode(sequence(spark, sf_dir, "total"), Codec("shared_gamma"), chunk_values=512).select("seq_id", "chunk_id", "first_pos", "n")
-    ranges = spark.range(20).select(F.col("id").alias("range_id"), F.lit("total").alias("seq_id"), (F.col("id") * 300).alias("low"), (F.col("id") * 300 + 450).alias("high"))
+    ranges = _steps(spark, sf_dir, 300).select(F.col("id").alias("range_id"), F.lit("total").alias("seq_id"), (F.col("id") * 300).alias("low"), (F.col("id") * 300 + 450).alias("high"))
     return range_join(chunks, ranges, 512).select("range_id", "chunk_id")
 
 
 @query(
     "asof_chunk",
-    f"WITH c AS (SELECT pos // 512 AS chunk_id, min(pos) AS first_pos FROM ({seq_sql('total')}) GROUP BY 1), p AS (SELECT range * 77 AS \"at\" FROM range(40)) SELECT \"at\", chunk_id, first_pos FROM p ASOF LEFT JOIN c ON p.\"at\" >= c.first_pos",
+    f"WITH c AS (SELECT pos // 512 AS chunk_id, min(pos) AS first_pos FROM ({seq_sql('total')}) GROUP BY 1), p AS (SELECT range * 77 AS \"at\" FROM range((SELECT count(*) // 77 + 2 FROM orders))) SELECT \"at\", chunk_id, first_pos FROM p ASOF LEFT JOIN c ON p.\"at\" >= c.first_pos",
 )
 def asof(spark, sf_dir):
     chunks = chunkstore.encode(sequence(spark, sf_dir, "total"), Codec("shared_gamma"), chunk_values=512)
-    points = spark.range(40).select(F.lit("total").alias("seq_id"), (F.col("id") * 77).alias("at"))
+    points = _steps(spark, sf_dir, 77).select(F.lit("total").alias("seq_id"), (F.col("id") * 77).alias("at"))
     return asof_chunk(chunks, points).drop("seq_id")
 
 
