@@ -7,7 +7,8 @@ from collections.abc import Iterator
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
-from ..storage import materialize  # noqa: F401  the operators take it from here
+from ..operators.arrays import let, offsets  # noqa: F401  the operators take these from here
+from ..storage import materialize  # noqa: F401
 
 #: A word is a run of anything but space and the five ASCII control blanks.
 BLANKS = r"[\x20\x09-\x0D]"
@@ -15,7 +16,6 @@ WORD = r"[^\x20\x09-\x0D]+"
 
 #: Rows up to which a joined side may be broadcast; a row of these sides is under 100 bytes.
 BROADCAST_ROWS = 200_000
-_BLOCK = 64
 
 
 def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -34,34 +34,6 @@ def pack(docs: DataFrame) -> Column:
     return F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")
 
 
-def let(value: Column, body) -> Column:
-    """Evaluate ``value`` once and pass it to ``body``."""
-    return F.element_at(F.transform(F.array(value), body), 1)
-
-
-def offsets(lengths: Column) -> Column:
-    """Exclusive prefix sums of an integer array, by sums of blocks, so that long arrays stay cheap."""
-    total = lambda a, x: a + x
-    zero = F.lit(0)
-
-    def over(values: Column) -> Column:
-        last = F.floor((F.size(values) - 1) / _BLOCK).cast("int")
-        blocks = F.transform(F.sequence(zero, last), lambda b: F.aggregate(F.slice(values, b * _BLOCK + 1, _BLOCK), zero, total))
-
-        def at(sums: Column) -> Column:
-            def one(_, i: Column) -> Column:
-                b = F.floor(i / _BLOCK).cast("int")
-                return F.aggregate(F.slice(sums, 1, b), zero, total) + F.aggregate(
-                    F.slice(values, b * _BLOCK + 1, i - b * _BLOCK), zero, total
-                )
-
-            return F.transform(values, one)
-
-        return let(blocks, at)
-
-    return let(lengths, over)
-
-
 def join_small(left: DataFrame, small: DataFrame, on, how: str = "left") -> DataFrame:
     """Join a materialized side: broadcast up to BROADCAST_ROWS counted rows, else a shuffle join that AQE splits on skew."""
     if small.count() <= BROADCAST_ROWS:
