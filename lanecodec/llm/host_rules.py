@@ -1,8 +1,11 @@
 """Quality rules per document and verdicts per host.
 
-Document rules fail a text by its word count and its repeated words. The failures are aggregated by host
-(here the column ``source``), the failure rates are shrunk with a beta prior fitted to all hosts by the method of
-moments, and hosts whose shrunk rate is above ``reject_rate`` lose all their documents.
+The base rules fail a text by its word count and its repeated words. Three further rules look at its symbols, its repeated
+lines and the length of its words; these signs are weak, so a document goes by one of them only if its host does badly by the
+same rule. For every rule the failures are aggregated by host (here the column ``source``), and the failure rates are shrunk
+with a beta prior that is fitted to all hosts by the method of moments. A host whose shrunk rate by the base rules is above
+``reject_rate`` loses all its documents; one whose shrunk rate by a further rule is above ``excess`` times the rate of all
+documents loses those that fail this rule.
 
 Defined results: a null or empty text has no words and fails; a null host is a host of its own; with one host, or
 hosts that differ no more than chance, the prior keeps a strength of ``max_strength`` documents; repeated rows count
@@ -14,7 +17,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import Column, DataFrame, functions as F
 
 from .common import join_small, materialize, slices
 
@@ -24,6 +27,14 @@ BLANK_BYTES = b"\t\n\x0b\x0c\r "
 MEASURES = "doc_id long, host string, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long"
 
 
+#: Further rules: many symbols, many repeated lines, words of unusual length.
+RULES = {
+    "many_symbols": "n_symbols * 20 > word_chars",
+    "many_dup_lines": "n_dup_lines * 20 > n_words",
+    "odd_words": "word_chars > 9 * n_words OR word_chars < 2 * n_words",
+}
+
+
 def measure_text(text: bytes) -> tuple[int, int, int, int, int]:
     """Words, their code points, symbols, repeated lines, and words within 3-word windows that occur twice or more."""
     words = text.split()
@@ -61,43 +72,52 @@ def measures(docs: DataFrame, host: str = "source") -> DataFrame:
     """One row per document with the five counts of its whole text and the verdict of the document rules."""
     rows = docs.select(F.col("doc_id").cast("long"), F.col(host).cast("string").alias("host"), F.col("text").cast("string"))
     failed = (F.col("n_words") < 50) | (F.col("n_repeat_words") * 100 > F.col("n_words") * 50)
-    return rows.mapInArrow(_measure, MEASURES).withColumn("base_failed", failed)
+    return rows.mapInArrow(_measure, MEASURES).withColumns({"base_failed": failed, **{r: F.expr(e) for r, e in RULES.items()}})
 
 
-def host_verdicts(measured: DataFrame, reject_rate: float = 0.5, max_strength: float = 1000.0) -> DataFrame:
-    """(host, n_docs, n_failed, shrunk_rate, rejected): partial counts per host, then one row of moments.
+def host_verdicts(measured: DataFrame, reject_rate: float = 0.5, max_strength: float = 1000.0, excess: float = 1.05) -> DataFrame:
+    """(host, n_docs, shrunk_<rule> .., rejected, bad_<rule> ..): partial counts per host, then one row of moments.
 
-    With m and v the mean and the variance of the rates over hosts, v less the binomial part of the variance leaves what
+    With m and v the mean and the variance of a rule's rates over hosts, v less the binomial part of the variance leaves what
     hosts truly differ by; the prior's strength is m (1 - m) / that - 1, between 1 and ``max_strength``.
     """
-    hosts = measured.groupBy("host").agg(
-        F.count(F.lit(1)).alias("n_docs"), F.sum(F.col("base_failed").cast("long")).alias("n_failed")
-    )
-    rate = F.col("n_failed") / F.col("n_docs")
+    rules = ["base_failed", *RULES]
+    hosts = measured.groupBy("host").agg(F.count(F.lit(1)).alias("n_docs"), *[F.sum(F.col(r).cast("long")).alias(f"n_{r}") for r in rules])
     moments = hosts.agg(
-        (F.sum("n_failed") / F.sum("n_docs")).alias("mean"),
-        F.avg(rate).alias("rate_mean"),
-        F.avg(rate * rate).alias("rate_square"),
         F.avg(F.lit(1.0) / F.col("n_docs")).alias("inverse_docs"),
+        *[(F.sum(f"n_{r}") / F.sum("n_docs")).alias(f"mean_{r}") for r in rules],
+        *[F.avg(F.col(f"n_{r}") / F.col("n_docs")).alias(f"rate_{r}") for r in rules],
+        *[F.avg(F.col(f"n_{r}") / F.col("n_docs") * (F.col(f"n_{r}") / F.col("n_docs"))).alias(f"square_{r}") for r in rules],
     )
-    chance = F.col("mean") * (1 - F.col("mean"))
-    between = F.col("rate_square") - F.col("rate_mean") * F.col("rate_mean") - chance * F.col("inverse_docs")
-    strength = F.when(
-        between * F.lit(max_strength + 1) > chance, F.greatest(F.lit(1.0), chance / between - 1)
-    ).otherwise(F.lit(max_strength))
-    mean, weight = moments.select("mean", strength).first()  # the one row of an aggregate
-    shrunk = (F.col("n_failed") + F.lit(mean) * F.lit(weight)) / (F.col("n_docs") + F.lit(weight))
-    return hosts.withColumn("shrunk_rate", shrunk).withColumn("rejected", F.col("shrunk_rate") > F.lit(reject_rate))
+
+    def strength(rule: str) -> Column:
+        mean, rate = F.col(f"mean_{rule}"), F.col(f"rate_{rule}")
+        chance = mean * (1 - mean)
+        between = F.col(f"square_{rule}") - rate * rate - chance * F.col("inverse_docs")
+        fitted = F.greatest(F.lit(1.0), chance / between - 1)
+        return F.when(between * F.lit(max_strength + 1) > chance, fitted).otherwise(F.lit(max_strength)).alias(f"strength_{rule}")
+
+    prior = moments.select("*", *[strength(r) for r in rules]).first()  # the one row of an aggregate
+    out = hosts
+    for r in rules:
+        mean, weight = prior[f"mean_{r}"], prior[f"strength_{r}"]
+        out = out.withColumn(f"shrunk_{r}", (F.col(f"n_{r}") + F.lit(mean) * F.lit(weight)) / (F.col("n_docs") + F.lit(weight)))
+        if r != "base_failed":
+            out = out.withColumn(f"bad_{r}", F.col(f"shrunk_{r}") > F.lit(mean) * F.lit(excess))
+    return out.withColumn("rejected", F.col("shrunk_base_failed") > F.lit(reject_rate))
 
 
-def judge(docs: DataFrame, host: str = "source", reject_rate: float = 0.5, max_strength: float = 1000.0) -> DataFrame:
-    """The measures with base_failed, shrunk_rate and kept: no failed rule and no rejected host.
+def judge(docs: DataFrame, host: str = "source", reject_rate: float = 0.5, max_strength: float = 1000.0, excess: float = 1.05) -> DataFrame:
+    """The measures with base_failed, the further rules, the host's verdicts and kept.
 
     The measures are materialized, as both the hosts' counts and the result read them.
     """
     measured = materialize(measures(docs, host))
-    verdicts = materialize(host_verdicts(measured, reject_rate, max_strength)).select(
-        F.struct(F.col("host").alias("h")).alias("host_key"), "shrunk_rate", "rejected"
+    verdicts = materialize(host_verdicts(measured, reject_rate, max_strength, excess)).select(
+        F.struct(F.col("host").alias("h")).alias("host_key"), "shrunk_base_failed", "rejected", *[f"bad_{r}" for r in RULES]
     )
     rows = measured.withColumn("host_key", F.struct(F.col("host").alias("h")))
-    return join_small(rows, verdicts, "host_key").drop("host_key").withColumn("kept", ~F.col("base_failed") & ~F.col("rejected"))
+    kept = ~F.col("base_failed") & ~F.col("rejected")
+    for r in RULES:
+        kept = kept & ~(F.col(r) & F.col(f"bad_{r}"))
+    return join_small(rows, verdicts, "host_key").drop("host_key").withColumn("kept", kept)

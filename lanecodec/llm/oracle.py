@@ -102,14 +102,22 @@ measures AS (
     CAST(coalesce(l.n_dup_lines, 0) AS BIGINT) AS n_dup_lines, coalesce(p.n_repeat_words, 0) AS n_repeat_words,
     coalesce(p.n_words, 0) < 50 OR 100 * coalesce(p.n_repeat_words, 0) > 50 * coalesce(p.n_words, 0) AS base_failed
   FROM docs d LEFT JOIN per_word p USING (row) LEFT JOIN lines l USING (row)),
-hosts AS (SELECT source, count(*) AS n, sum(CAST(base_failed AS INT)) AS f FROM measures GROUP BY source),
-moments AS (SELECT sum(f) / sum(n) AS m, avg(f / n * (f / n)) - avg(f / n) * avg(f / n)
-  - sum(f) / sum(n) * (1 - sum(f) / sum(n)) * avg(1.0::DOUBLE / n) AS between_hosts FROM hosts),
-prior AS (SELECT m, CASE WHEN between_hosts * 1001 > m * (1 - m) THEN greatest(1.0::DOUBLE, m * (1 - m) / between_hosts - 1)
+judged AS (SELECT *, n_symbols * 20 > word_chars AS many_symbols, n_dup_lines * 20 > n_words AS many_dup_lines,
+  word_chars > 9 * n_words OR word_chars < 2 * n_words AS odd_words FROM measures),
+flags AS (SELECT source, rule, CASE rule WHEN 0 THEN base_failed WHEN 1 THEN many_symbols WHEN 2 THEN many_dup_lines ELSE odd_words END AS failed
+  FROM judged, (SELECT unnest([0, 1, 2, 3]) AS rule)),
+hosts AS (SELECT source, rule, count(*) AS n, sum(CAST(failed AS INT)) AS f FROM flags GROUP BY source, rule),
+moments AS (SELECT rule, sum(f) / sum(n) AS m, avg(f / n * (f / n)) - avg(f / n) * avg(f / n)
+  - sum(f) / sum(n) * (1 - sum(f) / sum(n)) * avg(1.0::DOUBLE / n) AS between_hosts FROM hosts GROUP BY rule),
+prior AS (SELECT rule, m, CASE WHEN between_hosts * 1001 > m * (1 - m) THEN greatest(1.0::DOUBLE, m * (1 - m) / between_hosts - 1)
   ELSE 1000.0::DOUBLE END AS strength FROM moments),
-verdicts AS (SELECT h.source, (h.f + p.m * p.strength) / (h.n + p.strength) > 0.5 AS rejected FROM hosts h, prior p)
-SELECT m.doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, NOT base_failed AND NOT v.rejected AS kept
-FROM measures m JOIN verdicts v ON m.source IS NOT DISTINCT FROM v.source
+verdicts AS (SELECT h.source, h.rule, (h.f + p.m * p.strength) / (h.n + p.strength) > CASE WHEN rule = 0 THEN 0.5::DOUBLE ELSE p.m * 1.05::DOUBLE END AS bad
+  FROM hosts h JOIN prior p USING (rule)),
+sides AS (SELECT source, bool_or(bad) FILTER (rule = 0) AS rejected, bool_or(bad) FILTER (rule = 1) AS bad_symbols,
+  bool_or(bad) FILTER (rule = 2) AS bad_lines, bool_or(bad) FILTER (rule = 3) AS bad_words FROM verdicts GROUP BY source)
+SELECT m.doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
+  NOT base_failed AND NOT rejected AND NOT (many_symbols AND bad_symbols) AND NOT (many_dup_lines AND bad_lines) AND NOT (odd_words AND bad_words) AS kept
+FROM judged m JOIN sides v ON m.source IS NOT DISTINCT FROM v.source
 """
 
 ORACLE_SQL["op6_jaccard_join"] = r"""

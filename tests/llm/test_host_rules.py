@@ -33,6 +33,20 @@ def test_bad_host_loses_its_good_documents(spark):
     assert kept[2000] and not kept[2001] and not kept[2002]  # one failure of two is shrunk towards the other hosts
 
 
+def test_weak_signs_count_on_bad_hosts_only(spark):
+    good, marked = " ".join(f"w{i}" for i in range(60)), " ".join(f"#w{i}" for i in range(60))
+    rows = [(i, good, f"h{i % 10}") for i in range(1000)] + [(1000 + i, marked, "bad") for i in range(40)] + [(1040 + i, good, "bad") for i in range(60)]
+    rows += [(2000, marked, "h1")]
+    kept = {r.doc_id: r.kept for r in host_rules.judge(spark.createDataFrame(rows, "doc_id long, text string, source string")).collect()}
+    assert not any(kept[1000 + i] for i in range(40)) and all(kept[1040 + i] for i in range(60)) and kept[2000]
+
+
+def test_host_verdicts_change_rows_of_the_given_documents(spark, sf_dir):
+    rows = host_rules.judge(spark.read.parquet(f"{sf_dir}/../sf0.01/documents.parquet"))
+    assert rows.where("kept <> (not base_failed)").count() > 0 and rows.where("kept and base_failed").isEmpty()
+    assert rows.where("not kept and not base_failed and not many_symbols and not many_dup_lines and not odd_words").isEmpty()
+
+
 def test_odd_rows(spark):
     docs = odd_documents(spark)
     rows = host_rules.judge(docs).collect()
