@@ -1,7 +1,7 @@
 """Personal data by patterns and a skip-chain conditional random field.
 
 Patterns give the base spans. Words with a digit or an at sign are the nodes of a graph per document: neighbours in the
-text form a chain, and each word is tied to the next one with the same digits or address (a skip edge) or with the same
+text form a chain, and each word is tied to earlier ones with the same digits or address (skip edges) or with the same
 leading digits (a weaker one). Loopy sum-product passing then labels all nodes together, so that a value the patterns
 accept in one place is also found where its surroundings hide it. Words with a label other than OTHER outside base spans
 become added spans. The potentials are fitted by pseudo-likelihood on seeded labelled sequences made here.
@@ -37,6 +37,8 @@ _WORD = re.compile(r"[^\x20\x09-\x0D]++")
 _MARKED = re.compile(r"[0-9@]")
 _DIGIT = re.compile(r"[0-9]")
 _LOCAL_NUMBER = re.compile(r"[0-9]{3}-[0-9]{4}\Z")
+_QUAD = re.compile(r"[0-9]{1,3}(?:\.[0-9]{1,3}){3}\Z")
+_NUMERIC = frozenset("0123456789")
 _EDGE_JUNK = "!\"#$%&'()*,./:;<=>?[\\]^_`{|}~-"
 
 
@@ -68,7 +70,7 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
     if not _DIGIT.search(text):
         return out
     for m in _IP.finditer(text):
-        if all(len(p.lstrip("0")) <= 3 and int(p) <= 255 for p in m[0].split(".")):
+        if all(len(p := part.lstrip("0")) <= 3 and int(p or "0") <= 255 for part in m[0].split(".")):
             out.append((1, *m.span()))
     for m in _CARD.finditer(text):
         if m.end() - m.start() >= 13:
@@ -107,11 +109,15 @@ def _nodes(text: str, base: list[tuple[int, int, int]]) -> list[tuple[int, int,
 _FEATURES = 29
 
 
+def _quad(core: str) -> bool:
+    return bool(_QUAD.match(core)) and all(int(p) <= 255 for p in core.split("."))
+
+
 def _shape(core: str, before: str) -> int:
     """1 for a plus and digits, 2 for three digits in brackets, 3 for three and four digits, else 0."""
-    if core[0] == "+" and core[1:].isdigit():
+    if core[0] == "+" and core[1:] and _NUMERIC.issuperset(core[1:]):
         return 1
-    if before == "(" and len(core) == 3 and core.isdigit():
+    if before == "(" and len(core) == 3 and _NUMERIC.issuperset(core):
         return 2
     return 3 if _LOCAL_NUMBER.match(core) else 0
 
@@ -121,9 +127,8 @@ def _features(core: str, before: str, label: int, near: tuple[int, int]) -> list
     d = _digits(core)
     n = len(d)
     letters = any(c.isalpha() for c in core)
-    parts = core.split(".")
-    quad = len(parts) == 4 and all(p.isdigit() and len(p) <= 3 and int(p) <= 255 for p in parts)
-    plain = n > 0 and all(c.isdigit() or c in " -" for c in core)
+    quad = _quad(core)
+    plain = n > 0 and all(c in "0123456789 -" for c in core)
     card = plain and 13 <= n <= 19 and luhn(d)
     return [
         1.0, float(label == 1), float(label == 2), float(label == 3), float(label == 4), float("@" in core and "." in core.rpartition("@")[2]),
@@ -135,24 +140,37 @@ def _features(core: str, before: str, label: int, near: tuple[int, int]) -> list
 
 
 def _edges(text: str, nodes: list[tuple[int, int, int, int]]) -> list[tuple[int, int, int]]:
-    """(i, j, type): 0 neighbouring words, 1 the same value, 2 the same leading six digits; each to the next such node only."""
+    """(i, j, type): 0 neighbouring words, 1 the same value, 2 the same leading six digits.
+
+    The n-th word of a value is tied to the one before it and to the one 2, 4, 8, .. before it, by the largest power of two
+    that divides n, so that any two of them are a few steps apart however often the value occurs; and all are tied to the
+    first one in a base span, if there is one.
+    """
     out = []
-    same: dict[str, int] = {}
+    same: dict[str, list[int]] = {}
     alike: dict[str, int] = {}
     for j, (w, s, e, _) in enumerate(nodes):
         if j and nodes[j - 1][0] == w - 1:
             out.append((j - 1, j, 0))
         core = text[s:e]
         d = _digits(core)
-        key = core.lower() if "@" in core else d if len(d) >= 6 else ""
+        key = core.lower() if "@" in core or _quad(core) else d if len(d) >= 6 else ""
         if not key:
             continue
-        if key in same:
-            out.append((same[key], j, 1))
-        elif "@" not in core and d[:6] in alike:
+        before = same.setdefault(key, [])
+        if before:
+            n = len(before)
+            out += [(before[n - step], j, 1) for step in sorted({1, n & -n})]
+        elif len(d) >= 6 and d[:6] in alike:
             out.append((alike[d[:6]], j, 2))
-        same[key] = j
-        alike[d[:6]] = j
+        before.append(j)
+        if len(d) >= 6:
+            alike[d[:6]] = j
+    tied = {(i, j) for i, j, t in out if t == 1}
+    for own in same.values():
+        known = next((j for j in own if nodes[j][3]), None)
+        if known is not None:
+            out += [(known, j, 1) for j in own if j != known and (known, j) not in tied and (j, known) not in tied]
     return out
 
 
@@ -238,22 +256,31 @@ def fitted(steps: int = 1000, rate: float = 1.0, decay: float = 2e-4) -> tuple[n
     return w, pair
 
 
-def marginals(x: np.ndarray, e: np.ndarray, w: np.ndarray, pair: np.ndarray, rounds: int = 12) -> np.ndarray:
-    """Label probabilities after ``rounds`` of damped loopy message passing."""
+def marginals(x: np.ndarray, e: np.ndarray, w: np.ndarray, pair: np.ndarray, tolerance: float = 1e-3) -> np.ndarray:
+    """Label probabilities by damped loopy message passing, until no message changes by more than the tolerance.
+
+    Words of base spans are observed: their labels are certain. Repeats of a value are a logarithm of their number apart, so
+    rounds end at 24 and 8 more for each doubling of the nodes.
+    """
     unary = x @ w
+    unary[:, 1:_N] += 30 * x[:, 1:_N]  # the features that tell the base label
     if len(e):
         i = np.concatenate([e[:, 0], e[:, 1]])
         j = np.concatenate([e[:, 1], e[:, 0]])
         back = np.concatenate([np.arange(len(e)) + len(e), np.arange(len(e))])
         pot = pair[np.concatenate([e[:, 2], e[:, 2]])]
         msg = np.zeros((len(i), _N))  # from i to j, in logs
-        for _ in range(rounds):
+        for _ in range(24 + 8 * len(x).bit_length()):
             total = unary.copy()
             np.add.at(total, j, msg)
             out = (total[i] - msg[back])[:, :, None] + pot
             top = out.max(1)
             new = top + np.log(np.exp(out - top[:, None, :]).sum(1))
-            msg = 0.5 * msg + 0.5 * (new - new.max(1, keepdims=True))
+            new = 0.5 * msg + 0.5 * (new - new.max(1, keepdims=True))
+            moved = np.abs(new - msg).max()
+            msg = new
+            if moved <= tolerance:
+                break
         np.add.at(unary, j, msg)
     p = np.exp(unary - unary.max(1, keepdims=True))
     return p / p.sum(1, keepdims=True)

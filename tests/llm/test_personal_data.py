@@ -50,6 +50,27 @@ def test_skip_edges_carry_labels_over_any_distance():
     assert personal_data.find("or 14155551234 there")[1] == []
 
 
+def test_many_repeats_of_a_marked_value_are_all_found():
+    for n in (30, 500):
+        text = "call +14155551234 " + "or 14155551234 then " * n
+        base, spans = personal_data.find(text)
+        assert len(base) == 1 and len(spans) == n + 1
+    text = "host 8.8.8.8 " + "and v8.8.8.8x " * 3
+    assert sum(k == 1 for k, _, _ in personal_data.find(text)[0]) == 4
+
+
+def test_digits_of_any_script_and_long_runs_of_zeros():
+    others = [chr(c) for c in range(0x110000) if not 0xD800 <= c <= 0xDFFF and (chr(c).isdigit() or chr(c).isnumeric()) and c > 127]
+    for c in others:
+        for text in (f"version 1.2.3.{c} ok", f"+{c}{c}{c} ({c}{c}{c}) {c} 1.{c}.3.4 {c * 16} 4785380592391139{c}", f"{c}@{c}.{c} 12{c}-4567"):
+            personal_data.find(text)
+    zeros = "0" * 5000
+    assert personal_data.find(f"{zeros}1.2.3.4 and {zeros}.0.0.0")[0][:2] == [(1, 0, 5007), (1, 5012, 10018)]
+    rng = random.Random(3)
+    for _ in range(300):
+        personal_data.find("".join(rng.choice([*"0123456789.+-() @ab", *rng.sample(others, 4)]) for _ in range(60)))
+
+
 def test_mask_joins_overlaps():
     text = "a 4785380592391139 b x@y.zz"
     assert personal_data.mask(text, personal_data.find(text)[1]) == "a [CARD] b [EMAIL]"
