@@ -22,7 +22,9 @@ from pyspark.sql import DataFrame, functions as F
 from .common import slices
 
 # Fixed lists of HTML element names.
-RAW = frozenset("script style noscript template svg iframe textarea title math object".split())
+RAW = frozenset("script style noscript template svg iframe textarea title".split())
+#: Raw elements that run to the end of the page if they aren't closed; of others only the tag is skipped.
+_TO_THE_END = ("script", "style")
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 BLOCK = frozenset(
     "address article aside blockquote body button caption dd details dialog div dl dt fieldset figcaption figure footer form "
@@ -31,7 +33,7 @@ BLOCK = frozenset(
 )
 FURNITURE = frozenset("nav header footer aside form button select option menu dialog head label fieldset legend".split())
 HEADINGS = frozenset("h1 h2 h3 h4 h5 h6 header".split())
-#: Words in class, id and role that mark furniture.
+#: Words in class, id and role that mark furniture (fixed list).
 HINTS = frozenset(
     "ad ads advert adverts advertisement banner sponsor sponsored promo promotion cookie cookies consent gdpr notice alert popup modal overlay "
     "nav navbar navigation menu breadcrumb breadcrumbs header masthead footer sidebar widget related recommended share sharing social "
@@ -39,6 +41,13 @@ HINTS = frozenset(
     "skip toolbar copyright legal disclaimer tags contentinfo complementary".split()
 )
 
+#: Words that may stand beside them in a name; any other word makes it a name of something else (fixed list).
+PLAIN_WORDS = frozenset(
+    "area bar block body bottom box btn button buttons center col column container content cta empty fixed footer footers global group head heading holder icon "
+    "icons inner item items js l label left link links list lists m main mini mobile module nav outer page panel post primary right row secondary section site "
+    "slot small sticky text the title top ul unit widget widgets wrap wrapper wrappers".split()
+)
+
 _TOKEN = re.compile(
     r"<!--.*?(?:-->|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([A-Za-z][^\s/>]*)((?:[^>\"']++|\"[^\"<]*+\"|'[^'<]*+'|[\"'])*+)(?:>|\Z)", re.S
 )
@@ -51,7 +60,7 @@ _LAYOUT = ("has-", "with-", "no-", "without-", "is-")
 
 
 def _hinted(attributes: str, article: bool) -> bool:
-    """Whether class, id or role name furniture; a header inside an article holds its title and is none."""
+    """Whether class, id or role name furniture and nothing else; a header inside an article holds its title and is none."""
     if not attributes or "=" not in attributes:
         return False
     for m in _HINTED.finditer(attributes):
@@ -59,33 +68,49 @@ def _hinted(attributes: str, article: bool) -> bool:
             if name.lower().startswith(_LAYOUT):
                 continue
             words = {w.lower() for w in _PIECES.findall(name)}
-            if words & HINTS - ({"header"} if article else set()):
+            if words & HINTS - ({"header"} if article else set()) and words <= HINTS | PLAIN_WORDS:
                 return True
     return False
 
 
+def _raw_end(page: str, name: str, at: int) -> int:
+    """Where an element of raw text ends that begins before ``at``; pictures may be nested."""
+    tag = re.compile(rf"<(/?){re.escape(name)}(?=[\s/>]|\Z)[^>]*(?:>|\Z)", re.I)
+    depth = 1
+    for m in tag.finditer(page, at):
+        if m[1]:
+            depth -= 1
+        elif name == "svg" and not m[0].endswith("/>"):
+            depth += 1
+        if not depth:
+            return m.end()
+    return len(page) if name in _TO_THE_END else at
+
+
 def blocks(page: str) -> list[tuple[str, int, int, bool, bool, bool]]:
-    """(text, words, words in links, in an article, in furniture, heading) in page order."""
-    out: list[tuple[str, int, int, bool, bool, bool]] = []
-    stack: list[tuple[str, bool, bool]] = []  # name, in an article, in furniture
+    """(text, words, words in links, in an article, in furniture, heading) in page order.
+
+    A form is furniture unless it holds half of the page's words or more.
+    """
+    out: list[tuple[str, int, int, bool, bool, bool, tuple[int, ...]]] = []
+    stack: list[tuple[str, bool, bool, tuple[int, ...]]] = []  # name, in an article, in furniture, forms
     parts: list[str] = []
     linked: list[str] = []
-    links = 0
-    heading = 0
+    links = heading = forms = 0
 
     def flush() -> None:
         nonlocal parts, linked
         if parts:
-            words = html.unescape("".join(parts)).split()
+            words = "".join(parts).split()
             if words:
-                _, article, furniture = stack[-1] if stack else ("", False, False)
-                out.append((" ".join(words), len(words), len(html.unescape("".join(linked)).split()), article, furniture, heading > 0))
+                _, article, furniture, within = stack[-1] if stack else ("", False, False, ())
+                out.append((" ".join(words), len(words), len("".join(linked).split()), article, furniture, heading > 0, within))
         parts, linked = [], []
 
     at = 0
     while at < len(page):
         m = _TOKEN.search(page, at)
-        text = page[at : m.start()] if m else page[at:]
+        text = html.unescape(page[at : m.start()] if m else page[at:])
         if text:
             parts.append(text)
             if links:
@@ -104,16 +129,14 @@ def blocks(page: str) -> list[tuple[str, int, int, bool, bool, bool]]:
                 linked.append(" ")
             depth = next((i for i in range(len(stack) - 1, -1, -1) if stack[i][0] == name), None)
             if depth is not None:
-                for x, _, _ in stack[depth:]:
+                for x, *_ in stack[depth:]:
                     heading -= x in HEADINGS and x != "header"
                 del stack[depth:]
             continue
         if name in RAW:
-            end = re.compile(rf"</{re.escape(name)}\s*>?", re.I).search(page, at)
             parts.append(" ")
-            at = end.end() if end else len(page)
-            if end and page[at - 1] != ">":
-                at = (page.find(">", at) + 1) or len(page)
+            if not (name == "svg" and m[3].endswith("/")):
+                at = _raw_end(page, name, at)
             continue
         if name == "a":
             links += 1
@@ -126,13 +149,23 @@ def blocks(page: str) -> list[tuple[str, int, int, bool, bool, bool]]:
         if name in VOID or m[3].endswith("/"):
             continue
         if name in BLOCK:
-            _, article, furniture = stack[-1] if stack else ("", False, False)
+            _, article, furniture, within = stack[-1] if stack else ("", False, False, ())
             opens = name in ("article", "main")
-            furniture = furniture or (name in FURNITURE and not (article and name == "header")) or (name not in ("body", "html") and _hinted(m[3], article))
-            stack.append((name, article or opens, furniture))
+            if name == "form":
+                forms += 1
+                within = (*within, forms)[-8:]  # forms don't nest in valid pages
+            else:
+                furniture = furniture or (name in FURNITURE and not (article and name == "header"))
+            furniture = furniture or (name not in ("body", "html") and _hinted(m[3], article))
+            stack.append((name, article or opens, furniture, within))
             heading += name in HEADINGS and name != "header"
     flush()
-    return out
+    held: dict[int, int] = {}
+    for block in out:
+        for form in block[6]:
+            held[form] = held.get(form, 0) + block[1]
+    half = sum(block[1] for block in out) / 2
+    return [(*block[:4], block[4] or any(held[form] < half for form in block[6]), block[5]) for block in out]
 
 
 #: words, link density, words before, link density before, words after, link density after, in an article, in furniture, heading: main text or not.

@@ -1,3 +1,5 @@
+from html.parser import HTMLParser
+
 from odd import LONG
 
 from lanecodec.llm import html_blocks
@@ -27,6 +29,65 @@ def test_layout_names_are_no_furniture():
     assert html_blocks.main_text(page) == "Title\n\nText."
 
 
+def test_raw_elements_forms_and_names():
+    prose = " ".join(f"word{i}" for i in range(60))
+    cases = {
+        "<article><p>one two three</p><svg class='i'/><p>four five six</p></article>": "one two three\n\nfour five six",
+        "<article><p>a</p><svg><svg><text>x</text></svg><text>y</text></svg><p>b</p></article>": "a\n\nb",
+        "<title>open<article><p>text of it</p></article>": "text of it",
+        "<article><p>Let <math><mi>x</mi></math> be a number</p></article>": "Let x be a number",
+        "<article><p>see <object data=a>the plan</object></p></article>": "see the plan",
+        f"<body><form id=page><nav><a>Home</a></nav><article><p>{prose}</p></article></form></body>": prose,
+        f"<body><article><p>{prose}</p><form><p>Send us mail</p></form></article></body>": prose,
+        f"<div class='social-history'><p>{prose}</p></div>": prose,
+        f"<div class='social-links'><p>{prose}</p></div>": "",
+        "<article><p>&not<b>in;</b> &am<!-- -->p; &lt;b&gt;</p></article>": "\u00acin; &amp; <b>",
+    }
+    for page, text in cases.items():
+        assert html_blocks.main_text(page) == text, page
+
+
+class _Plain(HTMLParser):
+    """The blocks of an article by the library's parser, for pages of well-formed markup."""
+
+    def __init__(self):
+        super().__init__(convert_charrefs=True)
+        self.out, self.part, self.inside, self.skip = [], "", 0, []
+
+    def flush(self):
+        if self.part.split():
+            self.out.append(" ".join(self.part.split()))
+        self.part = ""
+
+    def handle_starttag(self, tag, attrs):
+        if tag == "br":
+            self.part += " "
+        if tag in html_blocks.BLOCK:
+            self.flush()
+        self.inside += tag == "article"
+        if tag not in html_blocks.VOID and (self.skip or tag in ("nav", "footer", "aside", "script", "style", "form") or dict(attrs).get("class") == "ad"):
+            self.skip.append(tag)
+
+    def handle_endtag(self, tag):
+        if tag in html_blocks.BLOCK:
+            self.flush()
+        self.inside -= tag == "article"
+        if self.skip and tag == self.skip[-1]:
+            self.skip.pop()
+
+    def handle_data(self, data):
+        if self.inside and not self.skip:
+            self.part += data
+
+
+def test_pages_equal_an_extractor_by_the_library(spark, sf_dir):
+    for r in spark.read.parquet(f"{sf_dir}/../sf0.01/pages.parquet").collect():
+        plain = _Plain()
+        plain.feed(r.html or "")
+        plain.close()
+        assert html_blocks.main_text(r.html) == "\n\n".join(plain.out), r.page_id
+
+
 def test_broken_markup():
     cases = {
         None: "", "": "", "<": "", "<article><p>a<!-- c": "a", '<article><p>un<a href="x>y': "uny", "<article><p title='a>b'>q": "q", "<article>a &am": "a &am", "<article><p>x<script>y": "x",
