@@ -80,7 +80,7 @@ def pair_by_parity(conversations: DataFrame) -> DataFrame:
     """Conversations 2 i and 2 i + 1 as the chosen and the rejected side of pair i."""
     known = conversations.where(F.col("conv_id").isNotNull())
     return known.select(
-        F.floor(F.col("conv_id") / 2).cast("long").alias("pair_id"),
+        F.shiftright(F.col("conv_id").cast("long"), 1).alias("pair_id"),
         (F.pmod("conv_id", F.lit(2)) == 0).alias("is_chosen"),
         F.col("turn").cast("long").alias("turn"),
         F.col("role").cast("string").alias("role"),
