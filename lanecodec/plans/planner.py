@@ -16,6 +16,7 @@ from ..functions.bits import eff_bits, eff_bytes, value_bits
 from ..operators.chunkstore import CHUNK_VALUES, DECODED, decode_chunk, encode
 from ..operators.cost import block_bits_of
 from ..operators.order import with_blocks
+from ..storage import materialize
 from ..synth import mixed
 
 #: A code that decodes value by value must be this much smaller to win.
@@ -116,13 +117,13 @@ class CompressedTable:
 
     @classmethod
     def from_df(cls, df: DataFrame, columns: Sequence[str], codecs: dict[str, Codec] | Codec, chunk_values: int = CHUNK_VALUES) -> "CompressedTable":
-        """df has pos and the columns, non-negative integers."""
+        """df has pos and the columns, non-negative integers. The chunks are written once, as filters and sums read them several times."""
         out = None
         for c in columns:
             codec = codecs if isinstance(codecs, Codec) else codecs[c]
             part = encode(df.select(F.lit(c).alias("seq_id"), "pos", F.col(c).alias("value")), codec, chunk_values=chunk_values)
             out = part if out is None else out.unionByName(part)
-        return cls(out, columns)
+        return cls(materialize(out), columns)
 
     def where(self, column: str, low: int | None = None, high: int | None = None) -> "CompressedTable":
         return CompressedTable(self.chunks, self.columns, self.ranges | {column: (low, high)}, self.keys)

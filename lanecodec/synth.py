@@ -12,6 +12,7 @@ from .operators.cost import class_masses
 
 _MULTIPLIER = 73244475
 _SECOND_SEED = 1 << 24
+_SEEDED = 4096
 
 
 def thresholds(z: float, width: int = 32) -> list[int]:
@@ -43,7 +44,7 @@ def zipf(spark: SparkSession, n: int, z: float, seed: int = 0, base: int = 1, me
     """(pos, value): n values; base 1 gives ranks, base 0 ranks - 1.
 
     "dyadic" is exact in the bit lengths, which decide all code sizes, and the same in any SQL engine. "exact" samples true Zipf
-    ranks by inverting a rejection envelope, each position from its own seed.
+    ranks by inverting a rejection envelope, every _SEEDED positions from a seed of their own, whatever the partitions.
     """
     rows = spark.range(0, n, 1, partitions) if partitions else spark.range(n)
     shift = 1 - base
@@ -55,8 +56,11 @@ def zipf(spark: SparkSession, n: int, z: float, seed: int = 0, base: int = 1, me
     def sample(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             pos = batch.column(0).to_numpy()
-            out = exact_ranks(z, len(pos), np.random.default_rng([seed, int(pos[0]) if len(pos) else 0])) - shift
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out, pa.int64())], names=["pos", "value"])
+            out = np.zeros(len(pos), np.int64)
+            for block in np.unique(pos // _SEEDED):
+                own = pos // _SEEDED == block
+                out[own] = exact_ranks(z, _SEEDED, np.random.default_rng([seed, int(block)]))[pos[own] % _SEEDED]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out - shift, pa.int64())], names=["pos", "value"])
 
     return rows.select(F.col("id").alias("pos")).mapInArrow(sample, "pos long, value long")
 

@@ -48,3 +48,8 @@ def test_generated_values_follow_the_model(spark):
     assert np.abs(lengths - cost.class_masses(1.1)).max() < 0.005
     exact = zipf(spark, 5000, 1.1, method="exact").agg(F.min("value"), F.count("value")).first()
     assert tuple(exact) == (1, 5000)
+
+
+def test_exact_samples_are_the_same_for_any_partitioning(spark):
+    values = [sorted((r.pos, r.value) for r in zipf(spark, 10_000, 1.1, method="exact", partitions=n).collect()) for n in (1, 3, 8)]
+    assert values[0] == values[1] == values[2] and len(values[0]) == 10_000
