@@ -1,4 +1,8 @@
-"""Sparse bitmaps as run lengths."""
+"""Sparse bitmaps as run lengths.
+
+A null condition is an unset bit; bits of equal order keys stand in the order of the input's rows, so keys should be unique; an
+empty table, or one without set bits, gives no rows.
+"""
 
 from __future__ import annotations
 

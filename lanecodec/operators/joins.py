@@ -1,4 +1,8 @@
-"""Joins of chunks with ranges and points of positions, without comparing every pair."""
+"""Joins of chunks with ranges and points of positions, without comparing every pair.
+
+Ranges or points with a null bound or sequence match nothing; empty and inverted ranges match nothing; repeated ranges and
+points give repeated rows; empty tables give no rows.
+"""
 
 from __future__ import annotations
 

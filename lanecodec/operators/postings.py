@@ -1,4 +1,7 @@
-"""Inverted lists: sorted document ids per term, coded as gaps."""
+"""Inverted lists: sorted document ids per term, coded as gaps.
+
+Null texts have no terms and null ids are in no list; repeated documents count once; an empty table gives no rows.
+"""
 
 from __future__ import annotations
 
@@ -11,7 +14,7 @@ from .chunkstore import CHUNK_VALUES, encode
 def postings(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
     """(term, doc_id): distinct pairs of lower-cased words and documents; a word is what stands between blanks."""
     words = F.explode(F.array_distinct(F.split(F.lower(F.col(text)), "[ \\t\\n\\r]+")))
-    return docs.select(words.alias("term"), F.col(doc_id).cast("long").alias("doc_id")).where("term <> ''").distinct()
+    return docs.select(words.alias("term"), F.col(doc_id).cast("long").alias("doc_id")).where("term <> '' and doc_id is not null").distinct()
 
 
 #: Document ids of one term are ranked in stretches of so many ids, so that a term of all documents spreads over tasks.

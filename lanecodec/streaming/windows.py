@@ -1,4 +1,7 @@
-"""Code lengths over windows of a stream, and chunks built from a stream."""
+"""Code lengths over windows of a stream, and chunks built from a stream.
+
+Rows without a time are in no window; rows later than the watermark are dropped; an empty stream gives no rows.
+"""
 
 from __future__ import annotations
 
