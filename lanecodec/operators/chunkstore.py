@@ -104,7 +104,7 @@ def encode(df: DataFrame, codec: Codec, engine: str = "vector", chunk_values: in
     """Chunk rows of (seq_id, pos, value); pos must count without gaps. Memory per task: the values of one chunk.
 
     order_by sorts each sequence anew before coding, for instance by value, which shortens shared prefixes; the old positions
-    are then lost unless they are coded as a second sequence. presorted: each partition holds its rows by sequence and position
+    are then lost, see encode_reordered. presorted: each partition holds its rows by sequence and position
     without gaps, so nothing is shuffled; a chunk cut by the end of a partition becomes two rows.
     """
     if order_by:
@@ -151,6 +151,29 @@ def encode(df: DataFrame, codec: Codec, engine: str = "vector", chunk_values: in
     return chunked(df, chunk_values, presorted).mapInArrow(run, CHUNK_SCHEMA)
 
 
+ORDER_SUFFIX = "#order"
+
+
+def encode_reordered(df: DataFrame, codec: Codec, engine: str = "vector", chunk_values: int = CHUNK_VALUES, order_by: Sequence[str] = ("value",)) -> DataFrame:
+    """Chunk rows of each sequence in the order of order_by, ties by old position, and of its old positions as a second sequence.
+
+    The companion is named seq_id#order; names that end so are taken. Nulls come first and keep their positions; a null seq_id
+    is an error, as its companion has no name.
+    """
+    placed = with_position(df.withColumn("_old", F.col("pos").cast("long")).drop("pos"), [*order_by, "_old"], ["seq_id"])
+    old = placed.select(F.concat(F.coalesce("seq_id", F.raise_error(F.lit("a sequence has no name"))), F.lit(ORDER_SUFFIX)).alias("seq_id"), "pos", F.col("_old").alias("value"))
+    return encode(placed, codec, engine, chunk_values).unionByName(encode(old, Codec("lane_byte_trim", width=64), engine, chunk_values))
+
+
+def decode_reordered(chunks: DataFrame, engine: str = "vector") -> DataFrame:
+    """(seq_id, pos, value) at the positions before encode_reordered; one shuffle join by sequence and place."""
+    companion = F.col("seq_id").endswith(ORDER_SUFFIX)
+    values = decode(chunks.where(~companion), engine)
+    old = decode(chunks.where(companion), engine)
+    old = old.select(F.expr(f"left(seq_id, length(seq_id) - {len(ORDER_SUFFIX)})").alias("seq_id"), "pos", F.col("value").alias("_old"))
+    return values.join(old, ["seq_id", "pos"]).select("seq_id", F.col("_old").alias("pos"), "value")
+
+
 def _batch(rows: list[tuple]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows), _ARROW)], schema=_ARROW)
 

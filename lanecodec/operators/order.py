@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
-from pyspark.sql import DataFrame, Window, functions as F
+from pyspark.sql import Column, DataFrame, Window, functions as F
 
 from ..storage import materialize
 
@@ -14,7 +14,7 @@ def with_position(df: DataFrame, order_by: Sequence[str], seq_by: Sequence[str]
 
     "two_pass" sorts by range partitions, writes them, counts the rows of each partition and adds the counts before it (one row
     per partition, broadcast); rows equal in all keys are spread over partitions by their number in the input. "window" numbers
-    in one window, for sequences that fit one task.
+    in one window, for sequences that fit one task. Rows of a null sequence are one sequence; an empty table gives no rows.
     """
     if method == "window":
         w = Window.partitionBy(*seq_by).orderBy(*order_by)
@@ -26,15 +26,27 @@ def with_position(df: DataFrame, order_by: Sequence[str], seq_by: Sequence[str]
     ranged = numbered.repartitionByRange(*keys, "_tie").sortWithinPartitions(*keys, "_tie").drop("_tie")
     stamped = materialize(ranged.withColumn("_at", F.monotonically_increasing_id()))
     part, row = F.shiftright("_at", 33), F.col("_at").bitwiseAND(F.lit((1 << 33) - 1))
-    counts = stamped.groupBy(part.alias("_part")).agg(F.count(F.lit(1)).alias("_n"))
+    stamped = stamped.withColumn("_part", part)
+    if seq_by:
+        return _within(stamped, row, list(seq_by))
+    counts = stamped.groupBy("_part").agg(F.count(F.lit(1)).alias("_n"))
     before = Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)
     offsets = counts.select("_part", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_before"))  # one row per partition
-    placed = stamped.withColumn("_part", part).join(F.broadcast(offsets), "_part").withColumn("pos", F.col("_before") + row)
-    placed = placed.drop("_part", "_before", "_at")
-    if not seq_by:
-        return placed
-    firsts = placed.groupBy(*seq_by).agg(F.min("pos").alias("_first"))
-    return placed.join(firsts, list(seq_by)).withColumn("pos", F.col("pos") - F.col("_first")).drop("_first")
+    placed = stamped.join(F.broadcast(offsets), "_part").withColumn("pos", F.col("_before") + row)
+    return placed.drop("_part", "_before", "_at")
+
+
+def _within(stamped: DataFrame, row: Column, seq_by: list[str]) -> DataFrame:
+    """Positions by sequence, joined by partition and sequence, so a sequence of many partitions meets no single task."""
+    runs = stamped.groupBy("_part", *seq_by).agg(F.count(F.lit(1)).alias("_n"), F.min(row).alias("_first"))
+    before = Window.partitionBy(*seq_by).orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)
+    shift = F.coalesce(F.sum("_n").over(before), F.lit(0)) - F.col("_first")
+    runs = runs.select(F.col("_part").alias("_run"), *[F.col(c).alias(f"_run_{c}") for c in seq_by], shift.alias("_shift"))
+    same = F.col("_part") == F.col("_run")
+    for c in seq_by:
+        same = same & F.col(c).eqNullSafe(F.col(f"_run_{c}"))
+    placed = stamped.join(runs, same).withColumn("pos", F.col("_shift") + row)
+    return placed.drop("_part", "_at", "_run", "_shift", *[f"_run_{c}" for c in seq_by])
 
 
 def with_ranks(df: DataFrame, column: str) -> DataFrame:

@@ -18,7 +18,7 @@ from .operators import bitmaps, chunkstore, cost, postings
 from .operators.joins import asof_chunk, range_join
 from .operators.order import block_arrays, with_chunks, with_position, with_ranks
 from .plans.planner import CompressedTable, chunk_filter, choose_codec, costs, metadata_only, report as one_pass_report, sampled_blocks
-from .sources import chunks as chunk_source
+from .sources import chunks as chunk_source, formats
 from .sources.tables import SCHEMAS, load
 from .storage import ensure_checkpoint_dir, materialize
 from .streaming import windows
@@ -647,6 +647,13 @@ def encode_sorted(spark, sf_dir):
     return chunkstore.stored_bits(chunks).select("seq_id", F.expr("CAST(ceil(n / 4) AS BIGINT)").alias("n"), "code_bits")
 
 
+@query("roundtrip_reordered", all_sql(("custkey", "turn", "partkey")))
+def roundtrip_reordered(spark, sf_dir):
+    """Values coded in sorted order, and put back by the companion sequence of old positions."""
+    rows = sequences(spark, sf_dir, ("custkey", "turn", "partkey"))
+    return chunkstore.decode_reordered(materialize(chunkstore.encode_reordered(rows, Codec("shared_gamma"), chunk_values=4096)))
+
+
 @query(
     "chunk_ntiles",
     f"WITH c AS (SELECT pos // 1024 AS chunk_id, min(pos) AS first_pos, max(value) AS most FROM ({seq_sql('partkey')}) GROUP BY 1) "
@@ -879,6 +886,17 @@ def chunk_table_scan(spark, sf_dir):
     return chunkstore.decode(chunkstore.read_chunks(spark, folder, "custkey"))
 
 
+for _format in formats.FORMATS:
+
+    def _saved(spark, sf_dir, fmt=_format):
+        folder = _folder(spark, f"chunks-{fmt}")
+        formats.save_chunks(chunkstore.encode(sequences(spark, sf_dir, _TRIPS), Codec("shared_gamma"), chunk_values=4096), folder, fmt)
+        return chunkstore.decode(formats.load_chunks(spark, folder, fmt))
+
+    QUERIES[f"chunks_in_{_format}"] = _saved
+    ORACLE_SQL[f"chunks_in_{_format}"] = all_sql(_TRIPS)
+
+
 # ---------------------------------------------------------------- lists and bitmaps
 
 _POSTINGS = r"""lists AS (SELECT DISTINCT unnest(regexp_split_to_array(lower(text), '[ \t\n\r]+')) AS term, doc_id FROM documents),

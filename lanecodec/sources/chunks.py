@@ -2,12 +2,17 @@
 
 Files hold chunk rows in Arrow IPC with a footer of extremes per file; ranges of value and equality of seq_id that Spark pushes
 down skip files and chunks (needs spark.sql.python.filterPushdown.enabled). Filters are applied again by Spark.
+
+Each commit adds an index of its own, so concurrent appends keep each other's rows. An overwrite names the indexes that it
+replaces; of two at once both stay. ``vacuum`` removes replaced files and those of lost tasks. Empty tables read as no rows; null
+values stay null; a chunk's seq_id may be null; repeated chunks give repeated rows.
 """
 
 from __future__ import annotations
 
 import json
 import os
+import time
 import uuid
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -30,6 +35,34 @@ def _local(path: str) -> str:
     return path.removeprefix("file://").replace("file:", "", 1) if path.startswith("file:") else path
 
 
+def _indexes(folder: str) -> list[str]:
+    return sorted(x for x in os.listdir(folder) if x.startswith("_index-") and x.endswith(".json"))
+
+
+def _read_indexes(folder: str) -> dict[str, dict]:
+    """The indexes that no other one replaces, by name."""
+    found = {}
+    for name in _indexes(folder):
+        with open(os.path.join(folder, name)) as f:
+            found[name] = json.load(f)
+    gone = {x for index in found.values() for x in index["replaces"]}
+    return {name: index for name, index in found.items() if name not in gone}
+
+
+def vacuum(path: str, older_than: float = 86_400) -> list[str]:
+    """Removes files that no live index names and that are older than so many seconds; returns their names.
+
+    Younger files may belong to a write that hasn't committed yet.
+    """
+    folder = _local(path)
+    live = _read_indexes(folder)
+    kept = {x["path"] for index in live.values() for x in index["files"]} | set(live)
+    gone = [x for x in os.listdir(folder) if x not in kept and x.startswith(("chunks-", "_index-")) and time.time() - os.path.getmtime(os.path.join(folder, x)) >= older_than]
+    for x in gone:
+        os.remove(os.path.join(folder, x))
+    return sorted(gone)
+
+
 @dataclass
 class _File(InputPartition):
     path: str
@@ -67,9 +100,11 @@ class ChunkReader(DataSourceReader):
         return (self.low is not None and stats["max"] < self.low) or (self.high is not None and stats["min"] > self.high)
 
     def partitions(self) -> list[InputPartition]:
-        with open(os.path.join(self.folder, "_index.json")) as f:
-            index = json.load(f)
-        return [_File(os.path.join(self.folder, x["path"])) for x in index if not self._skips(x)] or [_File("")]
+        live = _read_indexes(self.folder)
+        if not live:
+            raise FileNotFoundError(f"{self.folder} holds no committed chunks")
+        files = [x for index in live.values() for x in index["files"]]
+        return [_File(os.path.join(self.folder, x["path"])) for x in files if not self._skips(x)] or [_File("")]
 
     def read(self, partition: _File) -> Iterator[pa.RecordBatch]:
         if not partition.path:
@@ -113,17 +148,13 @@ class ChunkWriter(DataSourceArrowWriter):
             stats["min"], stats["max"] = min(lows, default=None), max(highs, default=None)
         if sink:
             sink.close()
-            stats["seq_ids"] = sorted(stats["seq_ids"])
+            stats["seq_ids"] = sorted(stats["seq_ids"], key=lambda x: (x is not None, x or ""))
         return _Written(name if sink else None, stats)
 
     def commit(self, messages: list) -> None:
         os.makedirs(self.folder, exist_ok=True)
-        path = os.path.join(self.folder, "_index.json")
-        index = []
-        if not self.overwrite and os.path.exists(path):
-            with open(path) as f:
-                index = json.load(f)
-        index += [m.stats for m in messages if m and m.path]
+        index = {"replaces": _indexes(self.folder) if self.overwrite else [], "files": [m.stats for m in messages if m and m.path]}
+        path = os.path.join(self.folder, f"_index-{uuid.uuid4().hex}.json")
         with open(path + ".tmp", "w") as f:
             json.dump(index, f)
         os.replace(path + ".tmp", path)
@@ -155,4 +186,4 @@ def register(spark: SparkSession) -> None:
     spark.dataSource.register(ChunkSource)
 
 
-__all__ = ["CHUNK_SCHEMA", "ChunkSource", "register"]
+__all__ = ["CHUNK_SCHEMA", "ChunkSource", "register", "vacuum"]
