@@ -23,6 +23,35 @@ def test_pages_without_an_article():
     assert html_blocks.main_text(page) == f"{words}\n\n{words} end"
 
 
+def _features(node) -> set[int]:
+    return set() if isinstance(node, int) else {node[0]} | _features(node[2]) | _features(node[3])
+
+
+def _leaves(node, **known) -> set[int]:
+    """The decisions that can be met with some flags known: article, furniture."""
+    if isinstance(node, int):
+        return {node}
+    flag = {6: "article", 7: "furniture"}.get(node[0])
+    sides = node[2:] if flag not in known else [node[2 if known[flag] <= node[1] else 3]]
+    return set().union(*(_leaves(x, **known) for x in sides))
+
+
+def test_neighbours_decide_outside_articles_and_flags_within():
+    tree = html_blocks.tree()
+    assert {0, 1, 2, 4} <= _features(tree) and {3, 5} & _features(tree)
+    assert _leaves(tree, article=1, furniture=0) == {1} and _leaves(tree, furniture=1) == {0}
+    assert _leaves(tree, article=0, furniture=0) == {0, 1}
+
+
+def test_short_lines_among_links_and_among_prose():
+    prose = "<p>" + " ".join(["plain"] * 45) + "</p>"
+    links = "<p>" + " ".join(f"<a href=/{i}>a headline of six words here</a>" for i in range(8)) + "</p>"
+    line = "<p>a line of eight words that stands here</p>"
+    for filler, kept in ((links, False), (prose, True)):
+        got = html_blocks.main_text(f"<div>{filler}{line}{filler}</div>")
+        assert ("a line of eight words" in got) == kept and "headline" not in got
+
+
 def test_layout_names_are_no_furniture():
     page = """<div class="page with-sidebar no-ads"><article><div class="entry-header"><h1>Title</h1></div><p>Text.</p>
     <div class="entry-meta comment-link">3 comments</div></article></div><div class="header">Site</div>"""
