@@ -192,7 +192,7 @@ LABELLED = (
     (9, 0.0, 12, 1.0, 14, 1.0, 0, 0, 0, 0), (10, 0.0, 30, 0.9, 26, 0.95, 0, 0, 0, 0), (14, 0.0, 18, 1.0, 20, 1.0, 0, 0, 0, 0), (17, 0.0, 9, 1.0, 8, 1.0, 0, 0, 0, 0),
     (22, 0.4, 5, 0.9, 6, 1.0, 0, 0, 0, 0), (8, 0.0, 7, 0.9, 30, 0.85, 0, 0, 1, 0), (12, 0.0, 25, 0.8, 27, 0.9, 0, 0, 1, 0), (4, 0.0, 33, 0.9, 50, 0.9, 0, 0, 1, 0),
     (9, 0.0, 40, 0.0, 35, 0.1, 0, 0, 0, 1), (11, 0.1, 60, 0.0, 52, 0.0, 0, 0, 0, 1), (14, 0.0, 50, 0.0, 45, 0.05, 0, 0, 0, 1), (16, 0.2, 70, 0.05, 40, 0.0, 0, 0, 0, 1),
-    (24, 0.45, 80, 0.0, 70, 0.02, 0, 0, 0, 1), (3, 0.0, 70, 0.02, 8, 0.0, 0, 0, 0, 1), (4, 0.0, 55, 0.0, 25, 0.0, 0, 0, 0, 1), (13, 0.0, 9, 0.0, 10, 0.0, 0, 0, 0, 1),
+    (24, 0.45, 80, 0.0, 70, 0.02, 0, 0, 0, 1), (3, 0.0, 70, 0.02, 28, 0.0, 0, 0, 0, 1), (4, 0.0, 55, 0.0, 25, 0.0, 0, 0, 0, 1), (13, 0.0, 9, 0.0, 10, 0.0, 0, 0, 0, 1),
     (65, 0.0, 14, 1.0, 12, 1.0, 0, 0, 0, 1), (48, 0.1, 20, 0.9, 3, 1.0, 0, 0, 0, 1), (33, 0.0, 6, 1.0, 15, 0.9, 0, 0, 0, 1), (90, 0.02, 30, 0.9, 30, 0.9, 0, 0, 0, 1),
     (3, 1.0, 4, 0.0, 30, 0.0, 1, 0, 0, 1), (5, 0.8, 2, 0.0, 10, 0.0, 1, 0, 0, 1), (1, 1.0, 0, 0.0, 60, 0.0, 1, 0, 0, 1), (2, 1.0, 12, 0.2, 0, 0.0, 1, 0, 0, 1),
     (18, 0.6, 0, 0.0, 4, 0.0, 1, 0, 1, 1), (25, 1.0, 14, 0.5, 33, 0.1, 1, 0, 0, 1), (4, 0.0, 40, 1.0, 45, 1.0, 1, 0, 0, 1), (12, 0.3, 25, 0.9, 9, 0.9, 1, 0, 1, 1),
@@ -203,6 +203,10 @@ LABELLED = (
     (6, 0.0, 70, 1.0, 55, 1.0, 0, 0, 0, 0), (9, 0.0, 45, 0.9, 60, 0.95, 0, 0, 0, 0), (8, 0.0, 50, 1.0, 3, 1.0, 0, 0, 0, 0), (10, 0.0, 2, 1.0, 64, 0.9, 0, 0, 0, 0),
     (7, 0.0, 0, 0.0, 80, 1.0, 0, 0, 0, 0), (12, 0.0, 58, 0.9, 48, 0.8, 0, 0, 0, 0), (3, 0.0, 47, 0.0, 66, 0.0, 0, 0, 0, 1), (8, 0.1, 38, 0.0, 59, 0.1, 0, 0, 0, 1),
     (12, 0.0, 64, 0.0, 5, 1.0, 0, 0, 0, 1), (9, 0.0, 75, 0.05, 6, 0.8, 0, 0, 0, 1), (11, 0.0, 43, 0.0, 30, 0.9, 0, 0, 0, 1), (8, 0.0, 90, 0.0, 12, 1.0, 0, 0, 0, 1),
+    (3, 0.0, 60, 0.0, 0, 0.0, 0, 0, 0, 0), (4, 0.0, 45, 0.0, 2, 1.0, 0, 0, 0, 0), (5, 0.2, 80, 0.0, 3, 0.3, 0, 0, 0, 0), (2, 0.0, 30, 0.0, 4, 0.0, 0, 0, 0, 0),
+    (6, 0.0, 12, 0.0, 5, 0.0, 0, 0, 0, 0), (3, 0.0, 11, 0.0, 12, 0.0, 0, 0, 0, 0), (5, 0.0, 19, 0.0, 0, 0.0, 0, 0, 0, 0), (1, 0.0, 100, 0.0, 6, 0.0, 0, 0, 0, 0),
+    (6, 0.0, 5, 0.0, 60, 0.0, 0, 1, 1, 0), (8, 0.0, 4, 1.0, 45, 0.1, 0, 1, 0, 0), (10, 0.0, 70, 0.0, 40, 0.0, 0, 1, 0, 0), (9, 0.0, 50, 0.0, 20, 0.0, 0, 1, 0, 0),
+    (5, 0.0, 40, 0.0, 10, 0.0, 0, 1, 0, 0), (12, 0.1, 90, 0.05, 30, 0.0, 0, 1, 0, 0), (8, 0.0, 44, 0.0, 8, 0.5, 0, 1, 0, 0), (11, 0.0, 25, 0.0, 50, 0.0, 0, 1, 0, 0),
 )
 
 
