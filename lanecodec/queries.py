@@ -1070,7 +1070,7 @@ def udtf_decode(spark, sf_dir):
 def datasource_scan(spark, sf_dir):
     chunk_source.register(spark)
     spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
-    folder = _folder(spark, "intchunks").removeprefix("file:")
+    folder = _folder(spark, "intchunks")
     chunks = chunkstore.encode(sequences(spark, sf_dir, ("custkey", "total")), Codec("shared_gamma"), chunk_values=1024)
     chunks.write.format("intchunks").mode("append").save(folder)
     return spark.read.format("intchunks").load(folder).where("seq_id = 'custkey' AND value > 50")

@@ -5,13 +5,13 @@ down skip files and chunks (needs spark.sql.python.filterPushdown.enabled). Filt
 
 Each commit adds an index of its own, so concurrent appends keep each other's rows. An overwrite names the indexes that it
 replaces; of two at once both stay. ``vacuum`` removes replaced files and those of lost tasks. Empty tables read as no rows; null
-values stay null; a chunk's seq_id may be null; repeated chunks give repeated rows.
+values stay null; a chunk's seq_id may be null; repeated chunks give repeated rows. Paths are folders that are mounted everywhere
+or addresses of a store that Arrow's file systems know.
 """
 
 from __future__ import annotations
 
 import json
-import os
 import time
 import uuid
 from collections.abc import Iterator
@@ -20,6 +20,7 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 import pyarrow.ipc as ipc
+from pyarrow import fs
 from pyspark.sql import SparkSession
 from pyspark.sql.datasource import DataSource, DataSourceArrowWriter, DataSourceReader, EqualTo, GreaterThan, GreaterThanOrEqual, InputPartition, LessThan, LessThanOrEqual, WriterCommitMessage
 
@@ -28,23 +29,31 @@ from ..operators.chunkstore import CHUNK_SCHEMA, decode_chunk
 VALUES = "seq_id string, pos long, value long"
 
 
-def _local(path: str) -> str:
-    """Files are opened by Python, so the folder must be mounted on all executors."""
-    if "://" in path and not path.startswith("file://"):
-        raise ValueError("intchunks needs a mounted folder; keep chunk tables in other stores as Parquet and call decode")
-    return path.removeprefix("file://").replace("file:", "", 1) if path.startswith("file:") else path
+def _store(path: str) -> tuple[fs.FileSystem, str]:
+    """The file system of a path or address, and the folder in it."""
+    if path.startswith("file:") and not path.startswith("file://"):
+        path = "file://" + path.removeprefix("file:")
+    if "://" in path:
+        return fs.FileSystem.from_uri(path)
+    return fs.LocalFileSystem(), path
 
 
-def _indexes(folder: str) -> list[str]:
-    return sorted(x for x in os.listdir(folder) if x.startswith("_index-") and x.endswith(".json"))
+def _names(store: fs.FileSystem, folder: str) -> dict[str, float]:
+    """Files of the folder with the second of their last change."""
+    found = store.get_file_info(fs.FileSelector(folder, allow_not_found=True))
+    return {f.base_name: (f.mtime_ns or 0) / 1e9 for f in found if f.type == fs.FileType.File}
 
 
-def _read_indexes(folder: str) -> dict[str, dict]:
+def _indexes(names) -> list[str]:
+    return sorted(x for x in names if x.startswith("_index-") and x.endswith(".json"))
+
+
+def _live(store: fs.FileSystem, folder: str, names) -> dict[str, dict]:
     """The indexes that no other one replaces, by name."""
     found = {}
-    for name in _indexes(folder):
-        with open(os.path.join(folder, name)) as f:
-            found[name] = json.load(f)
+    for name in _indexes(names):
+        with store.open_input_stream(f"{folder}/{name}") as f:
+            found[name] = json.loads(f.read())
     gone = {x for index in found.values() for x in index["replaces"]}
     return {name: index for name, index in found.items() if name not in gone}
 
@@ -54,13 +63,14 @@ def vacuum(path: str, older_than: float = 86_400) -> list[str]:
 
     Younger files may belong to a write that hasn't committed yet.
     """
-    folder = _local(path)
-    live = _read_indexes(folder)
+    store, folder = _store(path)
+    names = _names(store, folder)
+    live = _live(store, folder, names)
     kept = {x["path"] for index in live.values() for x in index["files"]} | set(live)
-    gone = [x for x in os.listdir(folder) if x not in kept and x.startswith(("chunks-", "_index-")) and time.time() - os.path.getmtime(os.path.join(folder, x)) >= older_than]
+    gone = sorted(x for x, changed in names.items() if x not in kept and x.startswith(("chunks-", "_index-")) and time.time() - changed >= older_than)
     for x in gone:
-        os.remove(os.path.join(folder, x))
-    return sorted(gone)
+        store.delete_file(f"{folder}/{x}")
+    return gone
 
 
 @dataclass
@@ -76,7 +86,7 @@ class _Written(WriterCommitMessage):
 
 class ChunkReader(DataSourceReader):
     def __init__(self, options: dict):
-        self.folder = _local(options["path"])
+        self.path = options["path"]
         self.low, self.high, self.seq_ids = None, None, None
 
     def pushFilters(self, filters: list) -> Iterator:
@@ -100,16 +110,18 @@ class ChunkReader(DataSourceReader):
         return (self.low is not None and stats["max"] < self.low) or (self.high is not None and stats["min"] > self.high)
 
     def partitions(self) -> list[InputPartition]:
-        live = _read_indexes(self.folder)
+        store, folder = _store(self.path)
+        live = _live(store, folder, _names(store, folder))
         if not live:
-            raise FileNotFoundError(f"{self.folder} holds no committed chunks")
+            raise FileNotFoundError(f"{self.path} holds no committed chunks")
         files = [x for index in live.values() for x in index["files"]]
-        return [_File(os.path.join(self.folder, x["path"])) for x in files if not self._skips(x)] or [_File("")]
+        return [_File(x["path"]) for x in files if not self._skips(x)] or [_File("")]
 
     def read(self, partition: _File) -> Iterator[pa.RecordBatch]:
         if not partition.path:
             return
-        with pa.OSFile(partition.path) as f, ipc.open_file(f) as reader:
+        store, folder = _store(self.path)
+        with store.open_input_file(f"{folder}/{partition.path}") as f, ipc.open_file(f) as reader:
             for i in range(reader.num_record_batches):
                 for row in reader.get_batch(i).to_pylist():
                     if self._skips({"seq_ids": [row["seq_id"]], "min": row["min_value"], "max": row["max_value"]}):
@@ -129,16 +141,18 @@ class ChunkWriter(DataSourceArrowWriter):
     """Writes chunk rows; the index of files appears only when all tasks have succeeded, so lost tasks leave nothing visible."""
 
     def __init__(self, options: dict, overwrite: bool):
-        self.folder, self.overwrite = _local(options["path"]), overwrite
+        self.path, self.overwrite = options["path"], overwrite
 
     def write(self, batches: Iterator[pa.RecordBatch]) -> _Written:
-        os.makedirs(self.folder, exist_ok=True)
-        name, stats, sink = f"chunks-{uuid.uuid4().hex}.arrow", None, None
+        store, folder = _store(self.path)
+        store.create_dir(folder)
+        name, stats, sink, file = f"chunks-{uuid.uuid4().hex}.arrow", None, None, None
         for batch in batches:
             if not batch.num_rows:
                 continue
             if sink is None:
-                sink = ipc.new_file(os.path.join(self.folder, name), batch.schema)
+                file = store.open_output_stream(f"{folder}/{name}")
+                sink = ipc.new_file(file, batch.schema)
                 stats = {"path": name, "seq_ids": set(), "min": None, "max": None}
             sink.write_batch(batch)
             rows = batch.select(["seq_id", "min_value", "max_value"]).to_pydict()
@@ -148,21 +162,24 @@ class ChunkWriter(DataSourceArrowWriter):
             stats["min"], stats["max"] = min(lows, default=None), max(highs, default=None)
         if sink:
             sink.close()
+            file.close()
             stats["seq_ids"] = sorted(stats["seq_ids"], key=lambda x: (x is not None, x or ""))
         return _Written(name if sink else None, stats)
 
     def commit(self, messages: list) -> None:
-        os.makedirs(self.folder, exist_ok=True)
-        index = {"replaces": _indexes(self.folder) if self.overwrite else [], "files": [m.stats for m in messages if m and m.path]}
-        path = os.path.join(self.folder, f"_index-{uuid.uuid4().hex}.json")
-        with open(path + ".tmp", "w") as f:
-            json.dump(index, f)
-        os.replace(path + ".tmp", path)
+        store, folder = _store(self.path)
+        store.create_dir(folder)
+        index = {"replaces": _indexes(_names(store, folder)) if self.overwrite else [], "files": [m.stats for m in messages if m and m.path]}
+        name = f"{folder}/_index-{uuid.uuid4().hex}.json"
+        with store.open_output_stream(f"{name}.tmp") as f:
+            f.write(json.dumps(index).encode())
+        store.move(f"{name}.tmp", name)
 
     def abort(self, messages: list) -> None:
+        store, folder = _store(self.path)
         for m in messages:
             if m and m.path:
-                os.remove(os.path.join(self.folder, m.path))
+                store.delete_file(f"{folder}/{m.path}")
 
 
 class ChunkSource(DataSource):

@@ -44,15 +44,17 @@ def test_appends_keep_each_other_and_overwrites_replace(spark, tmp_path):
     a, b = source.ChunkWriter({"path": folder}, False), source.ChunkWriter({"path": folder}, False)
     a.commit([])
     b.commit([])
-    assert len(source._indexes(folder)) == 2 and count() == {}
+    assert len(source._indexes(os.listdir(folder))) == 2 and count() == {}
     put("a", "append")
     put("b", "append")
     assert count() == {"a": 1000, "b": 1000}
+    folder = f"file://{folder}"  # an address of the same place
+    assert count() == {"a": 1000, "b": 1000}
     put("c", "overwrite")
     assert count() == {"c": 1000}
     assert source.vacuum(folder) == []  # all files are young
-    files = len(os.listdir(folder))
-    assert source.vacuum(folder, 0) and len(os.listdir(folder)) < files
+    files = len(os.listdir(tmp_path / "t"))
+    assert source.vacuum(folder, 0) and len(os.listdir(tmp_path / "t")) < files
     assert count() == {"c": 1000}
 
 
