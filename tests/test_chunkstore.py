@@ -1,3 +1,5 @@
+import time
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -88,3 +90,20 @@ def test_positions_two_pass_equal_window(spark, sf_dir):
     assert a.exceptAll(b).isEmpty()
     tied = spark.range(1000).select(F.lit(1).alias("value"))
     assert with_position(tied, ["value"]).select("pos").distinct().count() == 1000
+
+
+def _numbers(spark, n):
+    return spark.range(0, n, 1, 4).select(F.lit("s").alias("seq_id"), F.col("id").alias("pos"), (F.col("id") * 7919 % 900_000).alias("value"))
+
+
+def _decoded_in_time(spark, codec):
+    df = _numbers(spark, 20_000)
+    chunks = C.encode(df, codec, chunk_values=16_384).localCheckpoint()
+    began = time.monotonic()
+    back = C.decode(chunks, "catalyst").localCheckpoint()
+    assert time.monotonic() - began < 60  # the text of a chunk was made anew for every value: hours
+    assert back.exceptAll(df).isEmpty() and back.count() == 20_000
+
+
+def test_catalyst_decodes_long_chunks_of_shared_gamma(spark):
+    _decoded_in_time(spark, Codec("shared_gamma"))
