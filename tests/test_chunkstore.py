@@ -107,3 +107,7 @@ def _decoded_in_time(spark, codec):
 
 def test_catalyst_decodes_long_chunks_of_shared_gamma(spark):
     _decoded_in_time(spark, Codec("shared_gamma"))
+
+
+def test_catalyst_decodes_long_chunks_of_shared_gamma0(spark):
+    _decoded_in_time(spark, Codec("shared_gamma0"))
