@@ -111,3 +111,21 @@ def test_catalyst_decodes_long_chunks_of_shared_gamma(spark):
 
 def test_catalyst_decodes_long_chunks_of_shared_gamma0(spark):
     _decoded_in_time(spark, Codec("shared_gamma0"))
+
+
+def _encoded_in_time(spark, codec):
+    df = _numbers(spark, 65_541)
+    began = time.monotonic()
+    rows = sorted(map(tuple, C.encode(df, codec, "catalyst", 65_536).collect()))
+    assert time.monotonic() - began < 60  # places in a chunk's text were searched from its start
+    assert rows == sorted(map(tuple, C.encode(df, codec, "vector", 65_536).collect()))
+
+
+def test_catalyst_encodes_long_chunks_of_shared_gamma(spark):
+    _encoded_in_time(spark, Codec("shared_gamma"))
+
+
+def test_catalyst_rejects_nulls_and_gaps(spark):
+    for rows, message in (([("s", 0, None)], "no nulls"), ([("s", 0, 1), ("s", 2, 1)], "gaps"), ([("s", 0, 1), ("s", 0, 1)], "gaps")):
+        with pytest.raises(Exception, match=message):
+            C.encode(spark.createDataFrame(rows, "seq_id string, pos long, value long"), Codec("shared_gamma"), "catalyst").collect()
