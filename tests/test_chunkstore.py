@@ -129,3 +129,7 @@ def test_catalyst_rejects_nulls_and_gaps(spark):
     for rows, message in (([("s", 0, None)], "no nulls"), ([("s", 0, 1), ("s", 2, 1)], "gaps"), ([("s", 0, 1), ("s", 0, 1)], "gaps")):
         with pytest.raises(Exception, match=message):
             C.encode(spark.createDataFrame(rows, "seq_id string, pos long, value long"), Codec("shared_gamma"), "catalyst").collect()
+
+
+def test_catalyst_encodes_long_chunks_of_shared_gamma0(spark):
+    _encoded_in_time(spark, Codec("shared_gamma0"))
