@@ -133,3 +133,15 @@ def test_catalyst_rejects_nulls_and_gaps(spark):
 
 def test_catalyst_encodes_long_chunks_of_shared_gamma0(spark):
     _encoded_in_time(spark, Codec("shared_gamma0"))
+
+
+def _summed_in_time(spark, codec):
+    df = _numbers(spark, 20_000)
+    began = time.monotonic()
+    got = C.sum_encoded(C.encode(df, codec, "catalyst", 16_384), "catalyst").first()
+    assert time.monotonic() - began < 60
+    assert (got.n, int(got.total)) == tuple(df.agg(F.count("value"), F.sum("value")).first())
+
+
+def test_catalyst_sums_long_chunks_of_shared_gamma(spark):
+    _summed_in_time(spark, Codec("shared_gamma"))
