@@ -145,3 +145,7 @@ def _summed_in_time(spark, codec):
 
 def test_catalyst_sums_long_chunks_of_shared_gamma(spark):
     _summed_in_time(spark, Codec("shared_gamma"))
+
+
+def test_catalyst_sums_long_chunks_of_shared_gamma0(spark):
+    _summed_in_time(spark, Codec("shared_gamma0"))
