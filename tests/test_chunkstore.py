@@ -149,3 +149,7 @@ def test_catalyst_sums_long_chunks_of_shared_gamma(spark):
 
 def test_catalyst_sums_long_chunks_of_shared_gamma0(spark):
     _summed_in_time(spark, Codec("shared_gamma0"))
+
+
+def test_catalyst_encodes_long_chunks_of_elias_gamma(spark):
+    _encoded_in_time(spark, Codec("elias_gamma", transform="plus_one"))
