@@ -6,6 +6,7 @@ import pytest
 sys.path.insert(0, str(Path(__file__).parent))
 from compare import assert_same  # noqa: E402
 
+from lanecodec.codec import NAMES  # noqa: E402
 from lanecodec.queries import ORACLE_SQL, QUERIES  # noqa: E402
 
 
@@ -35,3 +36,12 @@ def test_entry_points():
 
     assert set(__spark_entry__.oracle_sql()) <= set(__spark_entry__.queries())
     assert set(QUERIES) <= set(__spark_entry__.queries())
+
+
+@pytest.mark.parametrize("name", NAMES)
+def test_domain_trips_carry_the_rows_of_the_given_table(spark, sf_dir, tmp_path, name):
+    spark.read.parquet(f"{sf_dir}/customer.parquet").where("c_custkey < 12").write.parquet(f"{tmp_path}/customer.parquet")
+    rows = QUERIES[f"roundtrip_domain_{name}"](spark, str(tmp_path)).collect()
+    assert len(rows) == 12 * (8 if name == "elias_gamma" else 28)
+    assert {r.value for r in rows if r.seq_id == "64 mixed"} == {r.value for r in rows if r.seq_id == "64 ascending"}
+    assert max(r.value for r in rows) > 2**63 - 26 and min(r.value for r in rows) < 25
