@@ -3,6 +3,8 @@ import pytest
 
 from lanecodec.codec import Codec
 from lanecodec.operators import cost
+from lanecodec.queries import QUERIES
+from lanecodec.sources.tables import SCHEMAS
 from lanecodec.synth import exact_ranks, thresholds, zipf
 from pyspark.sql import functions as F
 
@@ -53,3 +55,28 @@ def test_generated_values_follow_the_model(spark):
 def test_exact_samples_are_the_same_for_any_partitioning(spark):
     values = [sorted((r.pos, r.value) for r in zipf(spark, 10_000, 1.1, method="exact", partitions=n).collect()) for n in (1, 3, 8)]
     assert values[0] == values[1] == values[2] and len(values[0]) == 10_000
+
+
+def test_curve_over_a_table_of_all_ranks_equals_the_model(spark):
+    for z in (0.0, 0.8, 1.75):
+        weights = cost.class_weights(spark.range(0, 2**12 - 1).select(F.col("id").alias("value")), [z]).collect()
+        for base in (0, 1):
+            w = np.zeros(13)
+            for r in weights:
+                if r.base == base:
+                    w[r.b] = r.w
+            assert np.allclose(w / w.sum(), cost.class_masses(z, base, 12), atol=1e-12)
+
+
+def test_curve_follows_the_given_table(spark, tmp_path):
+    """Totals of 0 and 4 cents: ranks 1 and 5, of 1 and 3 bits; values of 0 and 3 bits."""
+    _orders(spark, tmp_path, [0.0, 0.04, None])
+    rows = {(r.codec, r.k, r.z, r.in_order): r.bits for r in QUERIES["expected_bits_curve"](spark, str(tmp_path)).collect()}
+    assert rows["elias_gamma", 4, 0.0, False] == 3.0 and rows["elias_gamma", 4, 1.0, True] == round((1 + 5 / 5) / 1.2, 6)
+    assert rows["shared_gamma", 2, 0.0, False] == 0.75 * 4.5 + 0.25 * 1.5 and rows["shared_gamma", 2, 0.0, True] == 3.0
+    assert rows["shared_gamma0", 4, 0.0, True] == (16 / 4 + 1 / 4) / 2
+
+
+def _orders(spark, folder, totals):
+    rows = [(i, i, "O", t, None, "1") for i, t in enumerate(totals)]
+    spark.createDataFrame(rows, SCHEMAS["orders"]).write.parquet(f"{folder}/orders.parquet")
