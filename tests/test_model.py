@@ -80,3 +80,13 @@ def test_curve_follows_the_given_table(spark, tmp_path):
 def _orders(spark, folder, totals):
     rows = [(i, i, "O", t, None, "1") for i, t in enumerate(totals)]
     spark.createDataFrame(rows, SCHEMAS["orders"]).write.parquet(f"{folder}/orders.parquet")
+
+
+def test_break_even_of_a_table(spark, tmp_path):
+    """Byte code, half the totals of 4 bytes and half of 1: pays where the mean of 34 and 10 bits falls below 32."""
+    _orders(spark, tmp_path, [0.0, 2**31 / 100, 2**31 / 100 + 1])
+    z = {(r.codec, r.k): r.z for r in QUERIES["break_even"](spark, str(tmp_path)).collect()}
+    assert len(z) == 6 and z["byte_trim", 4] == next(i / 100 for i in range(-200, 301) if 10 + 34 * 2 * 2**(-31 * i / 100) < 32 * (1 + 2 * 2**(-31 * i / 100)))
+    _orders(spark, tmp_path / "large", [2.0**31 / 100])
+    none = {(r.codec, r.k): r.z for r in QUERIES["break_even"](spark, str(tmp_path / "large")).collect()}
+    assert len(none) == 6 and set(none.values()) == {None}
