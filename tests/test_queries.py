@@ -8,6 +8,7 @@ from compare import assert_same  # noqa: E402
 
 from lanecodec.codec import NAMES  # noqa: E402
 from lanecodec.queries import ORACLE_SQL, QUERIES  # noqa: E402
+from lanecodec.sources.tables import SCHEMAS  # noqa: E402
 
 
 @pytest.mark.parametrize("name", sorted(ORACLE_SQL))
@@ -45,3 +46,12 @@ def test_domain_trips_carry_the_rows_of_the_given_table(spark, sf_dir, tmp_path,
     assert len(rows) == 12 * (8 if name == "elias_gamma" else 28)
     assert {r.value for r in rows if r.seq_id == "64 mixed"} == {r.value for r in rows if r.seq_id == "64 ascending"}
     assert max(r.value for r in rows) > 2**63 - 26 and min(r.value for r in rows) < 25
+
+
+def test_permutation_table_packs_the_rows_of_the_given_table(spark, tmp_path):
+    rows = [(i, key, "O", 0.0, None, "1") for i, key in enumerate((1, 2**8, 2**16 + 2, 2**24 + 3, 7))]
+    spark.createDataFrame(rows, SCHEMAS["orders"]).write.parquet(f"{tmp_path}/orders.parquet")
+    used = {r.trim_mask: (r.n_blocks, r.first_payload, r.last_payload, r.total) for r in QUERIES["perm_lut_k4"](spark, str(tmp_path)).collect()}
+    assert len(used) == 256 and sum(u[0] for u in used.values()) == 4
+    assert used[0b11100100] == (1, "01010001000201000003", "01010001000201000003", 1 + 2**8 + 2**16 + 2 + 2**24 + 3)
+    assert used[0b11111111] == (3, "00000000", "07000000", 7) and used[0] == (0, None, None, None)
