@@ -118,24 +118,29 @@ def _context(codes: np.ndarray, bounds: np.ndarray, at: np.ndarray, size: int) -
 
 
 def _hidden(model: dict, context: np.ndarray) -> np.ndarray:
-    total = model["embed"][0][context[:, 0]]
+    total = model["embed"][0].take(context[:, 0], 0)  # takes of whole rows cost less than indexing
     for i in range(1, len(PLACES)):
-        total = total + model["embed"][i][context[:, i]]
-    return np.tanh(total)
+        total += model["embed"][i].take(context[:, i], 0)
+    return np.tanh(total, out=total)
 
 
 def _logits(model: dict, h: np.ndarray, node: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """(logits at the nodes of each token, vectors of the nodes below the top levels)."""
     top = min(TOP, node.shape[1])
     upper = np.take_along_axis(h @ model["node"][: (1 << top) - 1].T, node[:, :top], 1)
-    w = model["node"][node[:, top:]]
-    return np.concatenate([upper, np.einsum("td,tkd->tk", h, w)], 1) + model["bias"][node], w
+    w = model["node"].take(node[:, top:], 0)
+    z = model["bias"].take(node)
+    z[:, :top] += upper
+    z[:, top:] += np.einsum("td,tkd->tk", h, w)
+    return z, w
 
 
 def log_probabilities(model: dict, codes: np.ndarray, context: np.ndarray) -> np.ndarray:
     node, turn = _nodes(codes, len(model["node"]))
     z = _logits(model, _hidden(model, context), node)[0] * turn
-    return -(np.log1p(np.exp(-np.abs(z))) + np.maximum(-z, 0)).sum(1)
+    less = np.minimum(z, 0).sum(1, dtype=np.float64)
+    near = np.exp(-np.abs(z, out=z), out=z)
+    return less - np.log(np.prod(np.add(near, 1, dtype=np.float64), 1))  # one logarithm a token: the factors are at most 2
 
 
 def train_step(model: dict, memory: dict, codes: np.ndarray, context: np.ndarray, rate: float = 0.1, uses: dict | None = None) -> None:
@@ -153,9 +158,12 @@ def train_step(model: dict, memory: dict, codes: np.ndarray, context: np.ndarray
 
     def step(k: str, rows, g: np.ndarray) -> None:
         m, v = memory[k].reshape(-1, *g.shape[1:]), model[k].reshape(-1, *g.shape[1:])
-        grown = m[rows] + g * g
+        grown = g * g
+        grown += m[rows] if isinstance(rows, slice) else m.take(rows, 0)
         m[rows] = grown
-        v[rows] += rate * g / (np.sqrt(grown) + 1e-6)
+        change = rate * g
+        change /= np.add(np.sqrt(grown, out=grown), 1e-6, out=grown)
+        v[rows] += change
 
     def grouped(index: np.ndarray, most: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
         order = np.argsort(index.astype(np.uint16) if most <= 1 << 16 else index, kind="stable")  # 16 bits are sorted by digits
@@ -170,12 +178,14 @@ def train_step(model: dict, memory: dict, codes: np.ndarray, context: np.ndarray
     if top < node.shape[1]:
         flat = np.ascontiguousarray(pull[:, top:]).ravel()
         order, rows, begin, n = grouped(node[:, top:].ravel(), size)
-        step("node", rows, np.add.reduceat(h[order // (node.shape[1] - top)] * flat[order, None], begin, axis=0))
-        step("bias", rows, np.add.reduceat(flat[order], begin))
+        scaled = h.take(order // (node.shape[1] - top), 0)
+        scaled *= flat.take(order)[:, None]
+        step("node", rows, np.add.reduceat(scaled, begin, axis=0))
+        step("bias", rows, np.add.reduceat(flat.take(order), begin))
         if uses is not None:
             uses["node"][rows] += n
     order, rows, begin, n = grouped((context + np.arange(len(PLACES)) * (size + 1)).ravel(), len(PLACES) * (size + 1))
-    step("embed", rows, np.add.reduceat(back[order // len(PLACES)], begin, axis=0))
+    step("embed", rows, np.add.reduceat(back.take(order // len(PLACES), 0), begin, axis=0))
     if uses is not None:
         uses["embed"][rows] += n
 

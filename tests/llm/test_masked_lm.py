@@ -121,3 +121,12 @@ def test_scores_equal_brute_force(spark):
                 node = parent
             total += float(shares[t])
         assert got[r.doc_id].n_tokens == len(codes) and abs(got[r.doc_id].log_probability - total) < 1e-3
+
+
+def test_log_probabilities_take_one_logarithm_a_token_and_stay_exact():
+    rng, size = np.random.default_rng(2), 1024
+    model = {"embed": np.zeros((4, size + 1, masked_lm.WIDTH), np.float32), "node": np.zeros((size, masked_lm.WIDTH), np.float32), "bias": (4 * rng.standard_normal(size)).astype(np.float32)}
+    codes = np.arange(size)
+    got = masked_lm.log_probabilities(model, codes, np.zeros((size, 4), np.int64))
+    node, turn = masked_lm._nodes(codes, size)
+    assert abs(got + np.log1p(np.exp(-model["bias"].astype(float)[node] * turn)).sum(1)).max() < 1e-6  # 32-bit sums of logarithms were off by more
