@@ -1,3 +1,4 @@
+import re
 import time
 
 import pytest
@@ -6,6 +7,7 @@ from pyspark.sql import functions as F
 from lanecodec.codec import Codec
 from lanecodec.operators import chunkstore as C
 from lanecodec.operators.order import with_position
+from lanecodec.queries import sequences
 
 
 @pytest.fixture(scope="module")
@@ -113,6 +115,29 @@ def test_catalyst_decodes_long_chunks_of_shared_gamma0(spark):
     _decoded_in_time(spark, Codec("shared_gamma0"))
 
 
+def test_catalyst_takes_values_in_generated_code(spark):
+    rows = C.decode(C.encode(_numbers(spark, 1000), Codec("shared_gamma0"), chunk_values=256).localCheckpoint(), "catalyst")
+    plan = rows._jdf.queryExecution().executedPlan().toString()
+    assert re.search(r"\*\(\d+\) Generate explode", plan)  # every value came with a copy of its chunk's arrays
+
+
+def test_placed_sequences_are_not_dealt_out_again(spark, sf_dir):
+    rows = sequences(spark, sf_dir, ("custkey", "turn", "toxic"))
+    plan = rows._jdf.queryExecution().executedPlan().toString()
+    assert "SortMergeJoin" not in plan and "BroadcastHashJoin" in plan
+    chunks = C.encode(rows, Codec("shared_gamma0"), chunk_values=256, presorted=True)
+    assert C.decode(chunks, "catalyst").exceptAll(rows).isEmpty() and chunks.agg(F.sum("n")).first()[0] == rows.count()
+
+
+def test_positions_of_few_sequences_with_some_columns(spark):
+    df = spark.range(0, 5000, 1, 7).select((F.col("id") % 3).alias("s"), (F.col("id") * 7919 % 1000).alias("v"), F.col("id").alias("other"))
+    df = df.withColumn("s", F.when(F.col("s") > 0, F.col("s")))  # a null sequence too
+    want = with_position(df, ["v"], ["s"], "window", keep=["v"])
+    got = with_position(df, ["v"], ["s"], keep=["v"], few_sequences=True)
+    assert got.columns == want.columns == ["v", "pos"]
+    assert got.exceptAll(want).isEmpty() and got.count() == 5000
+
+
 def _encoded_in_time(spark, codec):
     df = _numbers(spark, 65_541)
     began = time.monotonic()
