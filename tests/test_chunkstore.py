@@ -178,3 +178,12 @@ def test_catalyst_sums_long_chunks_of_shared_gamma0(spark):
 
 def test_catalyst_encodes_long_chunks_of_elias_gamma(spark):
     _encoded_in_time(spark, Codec("elias_gamma", transform="plus_one"))
+
+
+def _plan(df):
+    return df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_catalyst_gathers_chunks_as_numbers(spark):
+    chunks = C.encode(_numbers(spark, 1000), Codec("shared_gamma0"), "catalyst", 256)
+    assert "collect_list(" in _plan(chunks) and "collect_list(struct" not in _plan(chunks)
