@@ -187,3 +187,10 @@ def _plan(df):
 def test_catalyst_gathers_chunks_as_numbers(spark):
     chunks = C.encode(_numbers(spark, 1000), Codec("shared_gamma0"), "catalyst", 256)
     assert "collect_list(" in _plan(chunks) and "collect_list(struct" not in _plan(chunks)
+
+
+def test_catalyst_sums_large_values_without_decimals(spark):
+    df = spark.range(0, 70_000, 1, 4).select(F.lit("s").alias("seq_id"), F.col("id").alias("pos"), F.lit(2**32 - 1).alias("value"))
+    sums = C.sum_encoded(C.encode(df, Codec("shared_gamma"), "catalyst", 4096), "catalyst")
+    assert "as decimal(20,0)" not in _plan(sums)
+    assert [tuple(r) for r in sums.collect()] == [("s", 70_000, 70_000 * (2**32 - 1))]
