@@ -194,3 +194,12 @@ def test_catalyst_sums_large_values_without_decimals(spark):
     sums = C.sum_encoded(C.encode(df, Codec("shared_gamma"), "catalyst", 4096), "catalyst")
     assert "as decimal(20,0)" not in _plan(sums)
     assert [tuple(r) for r in sums.collect()] == [("s", 70_000, 70_000 * (2**32 - 1))]
+
+
+def test_catalyst_sum_of_shared_gamma0_is_put_together_in_few_calls(spark, monkeypatch):
+    from py4j.clientserver import ClientServerConnection
+
+    calls, send = [], ClientServerConnection.send_command
+    monkeypatch.setattr(ClientServerConnection, "send_command", lambda self, command: calls.append(1) or send(self, command))
+    C.sum_encoded(C.encode(_numbers(spark, 10), Codec("shared_gamma0"), "catalyst", 256), "catalyst")
+    assert 0 < len(calls) < 4000  # each column function is many calls to the JVM, which took seconds
