@@ -203,3 +203,10 @@ def test_catalyst_sum_of_shared_gamma0_is_put_together_in_few_calls(spark, monke
     monkeypatch.setattr(ClientServerConnection, "send_command", lambda self, command: calls.append(1) or send(self, command))
     C.sum_encoded(C.encode(_numbers(spark, 10), Codec("shared_gamma0"), "catalyst", 256), "catalyst")
     assert 0 < len(calls) < 4000  # each column function is many calls to the JVM, which took seconds
+
+
+def test_catalyst_elias_gamma_checks_zeros_once_a_chunk(spark):
+    plan = _plan(C.encode(_numbers(spark, 10), Codec("elias_gamma", transform="plus_one"), "catalyst", 256))
+    assert "no codeword" not in plan  # of x + 1 no value can be 0
+    with pytest.raises(Exception, match="no codeword for 0"):
+        C.encode(_numbers(spark, 10), Codec("elias_gamma"), "catalyst", 256).collect()
