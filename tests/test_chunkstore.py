@@ -1,13 +1,14 @@
 import re
 import time
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from lanecodec.codec import Codec
 from lanecodec.operators import chunkstore as C
-from lanecodec.operators.order import with_position
-from lanecodec.queries import sequences
+from lanecodec.operators.order import with_position, with_position_in_parts
+from lanecodec.queries import QUERIES, sequences, sequences_in_parts
 
 
 @pytest.fixture(scope="module")
@@ -210,3 +211,53 @@ def test_catalyst_elias_gamma_checks_zeros_once_a_chunk(spark):
     assert "no codeword" not in plan  # of x + 1 no value can be 0
     with pytest.raises(Exception, match="no codeword for 0"):
         C.encode(_numbers(spark, 10), Codec("elias_gamma"), "catalyst", 256).collect()
+
+
+@pytest.mark.parametrize("uneven", [False, True])
+def test_positions_in_parts(spark, uneven):
+    df = spark.range(0, 6000, 1, 7).select(F.when(F.col("id") < 50, 2).when(F.col("id") < 60, 0).otherwise(1).alias("s"), (F.col("id") * 7919 % 5000).alias("k"), "id")
+    df = df.withColumn("k", F.when(F.lit(uneven) & (F.col("k") > 3), 2**62).when((F.col("k") % 50 == 0) | (F.col("s") == 0), None).otherwise(F.col("k") - 2500))  # keys below 0, null keys, a sequence of null keys only
+    want = with_position(df, ["k", "id"], ["s"], "window", keep=["s", "id"])
+    got = with_position_in_parts(df, ["k", "id"], "s", ["s", "id"], 256).withColumn("_in", F.spark_partition_id()).localCheckpoint()
+    assert got.drop("part", "_in").exceptAll(want).isEmpty() and got.count() == 6000
+    parts = got.groupBy("part").agg(F.countDistinct("_in", "s"), F.count("s"), F.max("pos") - F.min("pos") + 1).collect()
+    assert len(parts) == 1 if uneven else len(parts) > 20 and all(p[1] == 1 and p[2] == p[3] <= 4 * 256 for p in parts)
+    assert with_position_in_parts(df.where("id < 0"), ["k", "id"], "s", ["s", "id"]).isEmpty()
+
+
+def test_parts_are_encoded_where_they_lie(spark, sf_dir):
+    rows = sequences_in_parts(spark, sf_dir, ("custkey", "turn", "toxic"))
+    for codec in (Codec("elias_gamma", transform="plus_one"), Codec("shared_gamma0")):
+        chunks = C.encode(rows, codec, "catalyst", 256, part="part")
+        assert "hashpartitioning" not in _plan(chunks)
+        assert C.decode(chunks).exceptAll(rows.drop("part")).isEmpty() and chunks.agg(F.sum("n")).first()[0] == rows.count()
+        # Parts of several chunks, cut inside a chunk: the same values, extremes and bytes as the kernel's.
+        cut = _numbers(spark, 40_000).withColumn("part", F.expr("pos div 20011"))
+        for values in (64, 32_768):
+            mine, theirs = (C.encode(x, codec, e, values, **more).where(f"pmod(first_pos, {values}) = 0 and n = {values}") for x, e, more in ((cut, "catalyst", {"part": "part"}), (cut, "vector", {})))
+            whole = mine.count()
+            assert mine.exceptAll(theirs).isEmpty() and whole >= 40_000 // values - 1
+            assert C.decode(C.encode(cut, codec, "catalyst", values, part="part")).exceptAll(_numbers(spark, 40_000)).isEmpty()
+    with pytest.raises(Exception, match="gaps"):
+        C.encode(cut.where("pos <> 300"), codec, "catalyst", 64, part="part").collect()
+    with pytest.raises(ValueError, match="catalyst"):
+        C.encode(cut, codec, "vector", 64, part="part")
+
+
+@pytest.mark.parametrize("name", ["encode_catalyst_elias_gamma"])
+def test_catalyst_queries_write_no_copy_of_the_sequences(spark, sf_dir, name):
+    plan = _plan(QUERIES[name](spark, sf_dir))
+    assert "ExistingRDD" not in plan and plan.count("Exchange") == 1 + name.startswith("sum")  # rows were written, read twice and dealt out again
+
+
+def test_short_chunks_of_elias_gamma_are_followed_side_by_side(monkeypatch):
+    rng = np.random.default_rng(3)
+    codec = Codec("elias_gamma", transform="plus_one")
+    values = [rng.integers(0, 2 ** int(rng.integers(1, 33)), int(rng.integers(0, 80))) for _ in range(60)] + [np.array([0, 2**32 - 1]), np.zeros(0, np.int64)]
+    rows = [dict(zip(C._ARROW.names, C.encode_chunk("s", i, 0, v, None, codec))) for i, v in enumerate(values)]
+    want = [C.decode_chunk(row)[0] for row in rows]
+    monkeypatch.setattr(C.kernels, "_elias_decode", None)  # one chunk after the other, a step of Python a value
+    assert all(np.array_equal(a, b) and np.array_equal(a, v) for (a, _), b, v in zip(C.decode_many(rows), want, values))
+    for bad in ([b"", b"\0"], [b"\x20", b"\x80"]):
+        with pytest.raises(ValueError, match="inside a codeword"):
+            C.kernels.elias_decode_many(bad, [1, 2])
