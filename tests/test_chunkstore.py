@@ -244,7 +244,7 @@ def test_parts_are_encoded_where_they_lie(spark, sf_dir):
         C.encode(cut, codec, "vector", 64, part="part")
 
 
-@pytest.mark.parametrize("name", ["encode_catalyst_elias_gamma"])
+@pytest.mark.parametrize("name", ["encode_catalyst_elias_gamma", "sum_catalyst_shared_gamma0"])
 def test_catalyst_queries_write_no_copy_of_the_sequences(spark, sf_dir, name):
     plan = _plan(QUERIES[name](spark, sf_dir))
     assert "ExistingRDD" not in plan and plan.count("Exchange") == 1 + name.startswith("sum")  # rows were written, read twice and dealt out again
